@@ -4,17 +4,34 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .neardup import classes
+from .packing import pack
 from .quality import quality
 from .runtime import table
 
 
+def tokenizer_path(name: str) -> str:
+    """Where a public tokenizer's file lies on this machine and on the executors."""
+    from walkcover import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = quality(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
     return got.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "ratio_score")
 
 
+def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classes(spark, table(spark, sf_dir, "documents"))
+
+
+def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(spark, table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op10_quality,)}
+    return {f.__name__: f for f in (op1_packing, op6_minhash, op10_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
