@@ -3,11 +3,14 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .neardup import classes
 from .packing import pack
 from .quality import quality
 from .runtime import table
+from .sharding import shard
+from . import toxicity
 
 
 def tokenizer_path(name: str) -> str:
@@ -30,8 +33,20 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(spark, table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
 
+def op2_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = shard(spark, table(spark, sf_dir, "documents"))
+    return got.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = toxicity.fit(docs, labels.where(~toxicity.held_out()))
+    got = toxicity.score(docs, model)
+    return got.select("doc_id", toxicity.held_out().alias("held_out"), F.col("toxic_score").alias("score"), (F.col("toxic_score") >= toxicity.THRESHOLD).cast("int").alias("predicted"), F.size("passages").alias("n_passages"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_packing, op6_minhash, op10_quality)}
+    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op10_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
