@@ -10,7 +10,7 @@ from .packing import pack
 from .quality import quality
 from .runtime import table
 from .sharding import shard
-from . import toxicity
+from . import langmix, media, toxicity
 
 
 def tokenizer_path(name: str) -> str:
@@ -45,8 +45,19 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", toxicity.held_out().alias("held_out"), F.col("toxic_score").alias("score"), (F.col("toxic_score") >= toxicity.THRESHOLD).cast("int").alias("predicted"), F.size("passages").alias("n_passages"))
 
 
+def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = media.encode(table(spark, sf_dir, "documents"))
+    feature = F.concat_ws(":", F.size("pairs").cast("string"), F.sha1(F.concat_ws(",", F.transform(F.arrays_zip("times", "pairs"), lambda x: F.concat_ws("@", x["pairs"].cast("string"), x["times"].cast("string"))))))
+    return got.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"))
+
+
+def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = langmix.identify(table(spark, sf_dir, "documents"))
+    return got.select("doc_id", toxicity.held_out().alias("held_out"), "lang_pred", "score", F.size("mixture").alias("n_languages"))
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op10_quality)}
+    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op8_media, op9_language, op10_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
