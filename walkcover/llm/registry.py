@@ -10,7 +10,7 @@ from .packing import pack
 from .quality import quality
 from .runtime import table
 from .sharding import shard
-from . import langmix, media, toxicity
+from . import langmix, media, toxicity, urlfilter
 
 
 def tokenizer_path(name: str) -> str:
@@ -56,8 +56,12 @@ def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("doc_id", toxicity.held_out().alias("held_out"), "lang_pred", "score", F.size("mixture").alias("n_languages"))
 
 
+def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlfilter.judge(spark, table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op8_media, op9_language, op10_quality)}
+    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op7_url_filter, op8_media, op9_language, op10_quality)}
 
 
 def oracle_sql() -> dict[str, str]:
