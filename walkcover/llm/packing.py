@@ -22,6 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .runtime import cut, ship, with_columns
+from .wordcache import WordCache
 
 SEQUENCE = 2048
 END_ID = 1
@@ -37,31 +38,29 @@ _LATIN = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff]
 _ODD_LATIN = re.compile("[\x80-\xa9\xab-\xb4\xb6-\xb9\xbb-\xbf]")
 
 
-class WordIds:
-    """Ids of whole words, remembered; a text's ids are those of its words, as no token of this vocabulary holds white space."""
+class WordIds(WordCache):
+    """A text's ids are those of its words, as no token of this vocabulary holds white space."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        super().__init__(CACHE_WORDS)
         self.tokenizer = Tokenizer.from_file(path)
         printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in printable]
         self.byte_char = {b: chr(b) for b in printable} | {b: chr(256 + n) for n, b in enumerate(rest)}
-        self.clear()
-
-    def clear(self) -> None:
-        self.number: dict[str, int] = {}
         self.parts: dict[str, list[int]] = {}
-        self.flat, self.first = [np.zeros(0, dtype=np.uint32)], [np.zeros(1, dtype=np.int64)]
 
     def _part(self, part: str) -> list[int]:
         got = self.parts.get(part)
         if got is None:
+            if len(self.parts) > CACHE_WORDS:
+                self.parts.clear()
             spelled = part if part.isascii() else "".join(self.byte_char[b] for b in part.encode())
             got = self.parts[part] = [t.id for t in self.tokenizer.model.tokenize(spelled)]
         return got
 
-    def _word(self, word: str) -> list[int]:
+    def spell(self, word: str) -> list[int]:
         if "<|" in word or not (word.isascii() or (max(word) < "Ā" and not _ODD_LATIN.search(word))):
             return self.tokenizer.encode(word, add_special_tokens=False).ids
         out: list[int] = []
@@ -69,45 +68,11 @@ class WordIds:
             out += self._part(part)
         return out
 
-    def learn(self, words: list[str]) -> None:
-        fresh = [w for w in dict.fromkeys(words) if w not in self.number]
-        if len(self.number) + len(fresh) > CACHE_WORDS:
-            self.clear()
-            fresh = list(dict.fromkeys(words))
-        if not fresh:
-            return
-        ids = [self._word(w) for w in fresh]
-        n = len(self.number)
-        self.number.update(zip(fresh, range(n, n + len(fresh)), strict=True))
-        if len(self.parts) > CACHE_WORDS:
-            self.parts = {}
-        flat = self._joined(self.flat)
-        first = self._joined(self.first)
-        sizes = np.fromiter(map(len, ids), dtype=np.int64, count=len(ids))
-        self.flat = [flat, np.fromiter((x for i in ids for x in i), dtype=np.uint32, count=int(sizes.sum()))]
-        self.first = [first, first[-1] + np.cumsum(sizes)]
-
-    @staticmethod
-    def _joined(parts: list[np.ndarray]) -> np.ndarray:
-        if len(parts) > 1:
-            parts[:] = [np.concatenate(parts)]
-        return parts[0]
-
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """The ids of each text."""
-        odd = {n for n, t in enumerate(texts) if _ODD_SPACE.search(t)}
-        words = [[] if n in odd else t.split() for n, t in enumerate(texts)]
-        everything = [w for ws in words for w in ws]
-        self.learn(everything)
-        number = self.number
-        code = np.fromiter(map(number.__getitem__, everything), dtype=np.int64, count=len(everything))
-        flat, first = self._joined(self.flat), self._joined(self.first)
-        size = first[code + 1] - first[code]
-        total = np.concatenate([[0], np.cumsum(size)])
-        at = np.arange(total[-1]) + np.repeat(first[code] - total[:-1], size)
-        ids = flat[at]
-        bound = total[np.cumsum([0, *map(len, words)])]
-        return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype=np.uint32) if n in odd else ids[bound[n] : bound[n + 1]] for n, t in enumerate(texts)]
+        odd = [_ODD_SPACE.search(t) is not None for t in texts]
+        got = self.ids_of([[] if o else t.split() for t, o in zip(texts, odd, strict=True)])
+        return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype=np.uint32) if o else x for t, o, x in zip(texts, odd, got, strict=True)]
 
 
 def word_ids(path: str) -> WordIds:

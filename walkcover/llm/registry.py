@@ -10,7 +10,7 @@ from .packing import pack
 from .quality import quality
 from .runtime import table
 from .sharding import shard
-from . import langmix, media, toxicity, urlfilter
+from . import langmix, media, personal, pieces, toxicity, urlfilter
 
 
 def tokenizer_path(name: str) -> str:
@@ -60,8 +60,23 @@ def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(spark, table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pieces.encode(table(spark, sf_dir, "documents"), tokenizer_path("piece_bpe_32k.model"))
+
+
+def op5_personal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = personal.scan(table(spark, sf_dir, "documents"))
+    return got.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "n_secret", "n_identity", "base_sha256", "spans")
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_packing, op2_sharding, op4_toxicity, op6_minhash, op7_url_filter, op8_media, op9_language, op10_quality)}
+    return {f.__name__: f for f in (op1_packing, op2_sharding, op3_sentencepiece, op4_toxicity, op5_personal, op6_minhash, op7_url_filter, op8_media, op9_language, op10_quality, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
