@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .runtime import cut, ship
+from .worker import tidy
 
 EDGE = "a long, b long"
 
@@ -59,7 +60,7 @@ def components(spark: SparkSession, edges: DataFrame, max_rounds: int = 60) -> D
     joined with one row of minima, which adaptive execution can split, and minima are aggregated before they are shuffled.
     """
     ship(spark)
-    e = cut(spark, edges.select("a", "b").where("a <> b").mapInArrow(_contract, EDGE).distinct())
+    e = cut(spark, edges.select("a", "b").where("a <> b").mapInArrow(tidy(_contract), EDGE).distinct())
     if e.isEmpty():
         return e.select(F.col("a").alias("id"), F.col("b").alias("root"))
     seen = None

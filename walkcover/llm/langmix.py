@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 from . import bytescan as bs
 from .runtime import ship, with_columns
 from .toxicity import held_out
+from .worker import tidy
 
 CELL_BITS = 13
 CELLS = 1 << CELL_BITS
@@ -70,7 +71,7 @@ def fit(docs: DataFrame) -> tuple[list[str], np.ndarray]:
     """The languages in order, and each one's distribution over the cells. The table has a row for each language and cell, however many texts."""
     ship(docs.sparkSession)
     own = docs.where("lang is not null and text is not null").select("lang", "text")
-    rows = own.mapInArrow(_count, "lang string, cell long, n long").groupBy("lang", "cell").agg(F.sum("n").alias("n")).toPandas()
+    rows = own.mapInArrow(tidy(_count), "lang string, cell long, n long").groupBy("lang", "cell").agg(F.sum("n").alias("n")).toPandas()
     names = sorted(set(rows["lang"]))
     table = np.full((len(names), CELLS), SMOOTH)
     place = {n: k for k, n in enumerate(names)}
@@ -147,7 +148,7 @@ MIX = pa.list_(pa.struct([("lang", pa.string()), ("share", pa.float64())]))
 def predict(docs: DataFrame, model: tuple[list[str], np.ndarray]) -> DataFrame:
     """doc_id, lang_pred, score (the predicted language's share of the free mixture) and the selected mixture."""
     ship(docs.sparkSession)
-    return with_columns(docs, ["doc_id", "text"]).mapInArrow(_predict(*model), "doc_id long, lang_pred string, score double, mixture array<struct<lang:string,share:double>>")
+    return with_columns(docs, ["doc_id", "text"]).mapInArrow(tidy(_predict(*model)), "doc_id long, lang_pred string, score double, mixture array<struct<lang:string,share:double>>")
 
 
 def identify(docs: DataFrame) -> DataFrame:

@@ -22,6 +22,7 @@ from pyspark.sql import DataFrame
 
 from . import bytescan as bs
 from .runtime import ship, with_columns
+from .worker import tidy
 
 BLOCK = 64
 SAMPLE_RATE = 8000
@@ -127,4 +128,4 @@ def encode(docs: DataFrame, with_media: bool = False) -> DataFrame:
     """The stored form's measures and time-coded fingerprints of every document; ``with_media`` adds the WAV bytes themselves."""
     ship(docs.sparkSession)
     own = with_columns(docs, ["doc_id", "text"])
-    return own.mapInArrow(_encode(with_media), SCHEMA + ", media binary" * with_media)
+    return own.mapInArrow(tidy(_encode(with_media)), SCHEMA + ", media binary" * with_media)

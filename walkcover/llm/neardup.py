@@ -29,6 +29,7 @@ from pyspark.sql import Window
 from . import bytescan as bs
 from .components import EDGE, components
 from .runtime import cut, ship, with_columns
+from .worker import tidy
 
 WORDS = 5
 PERMUTATIONS = 96
@@ -274,7 +275,7 @@ def classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every document."""
     ship(spark)
     own = with_columns(docs, ["doc_id", "text"])
-    sketched = cut(spark, own.mapInArrow(_sketch, SKETCHED).withColumn("line", F.monotonically_increasing_id()))
+    sketched = cut(spark, own.mapInArrow(tidy(_sketch), SKETCHED).withColumn("line", F.monotonically_increasing_id()))
     full = sketched.where("n_shingles > 0 and doc_id is not null")
     same = cut(spark, full.groupBy("hi", "lo", "n_shingles").agg(F.min(F.struct("doc_id", "line")).alias("rep")).select("hi", "lo", "n_shingles", "rep.doc_id", "rep.line"))
     reps = full.select("line", "doc_id", "bands", "bits").join(same.select("line"), "line", "left_semi")
@@ -283,13 +284,13 @@ def classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     shared = keys.withColumn("n", F.count("*").over(Window.partitionBy("key"))).where("n > 1")
     shared = shared.select("doc_id", "key", F.ceil(F.col("n") / CHUNK_ROWS).cast("long").alias("chunks"))
     buckets = _cells(shared.join(reps.select("doc_id", "bits"), "doc_id"), "key").select("key", "x", "y", "doc_id", "bits")
-    guess = components(spark, buckets.mapInArrow(_link_buckets, EDGE))
+    guess = components(spark, buckets.mapInArrow(tidy(_link_buckets), EDGE))
 
     weight = guess.join(same.groupBy("doc_id").agg(F.sum("n_shingles").alias("n")), guess["id"] == F.col("doc_id")).groupBy("root").agg(F.count("*").alias("members"), (F.sum("n") * 8).alias("bytes"))
     weight = weight.select("root", F.greatest(F.ceil(F.col("members") / CHUNK_ROWS), F.ceil(F.col("bytes") / CHUNK_BYTES)).cast("long").alias("chunks"))
     member = cut(spark, guess.join(weight, "root").select(F.col("id").alias("doc_id"), "root", "chunks"))
-    sets = own.where("text is not null").join(member, "doc_id").select("doc_id", "root", "chunks", "text").mapInArrow(_full_sets, "doc_id long, root long, chunks long, shingles binary")
-    confirmed = _cells(sets, "root").select("root", "x", "y", "doc_id", "shingles").mapInArrow(_confirm, EDGE)
+    sets = own.where("text is not null").join(member, "doc_id").select("doc_id", "root", "chunks", "text").mapInArrow(tidy(_full_sets), "doc_id long, root long, chunks long, shingles binary")
+    confirmed = _cells(sets, "root").select("root", "x", "y", "doc_id", "shingles").mapInArrow(tidy(_confirm), EDGE)
     linked = components(spark, confirmed)
 
     named = same.join(linked, same["doc_id"] == linked["id"], "left").select("hi", "lo", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))

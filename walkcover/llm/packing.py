@@ -23,13 +23,13 @@ from pyspark.sql import functions as F
 
 from .runtime import cut, ship, with_columns
 from .wordcache import WordCache
+from .worker import coder, tidy
 
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
 #: Words whose ids a worker remembers; when there are more, it starts anew.
-CACHE_WORDS = 1_000_000
-_CACHE: dict[str, "WordIds"] = {}
+CACHE_WORDS = 800_000
 #: White space for Python that the tokenizer's own pattern may not take for it.
 _ODD_SPACE = re.compile("[\x1c-\x1f\x85]")
 #: The letters, digits and marks of Latin-1 in the classes of the tokenizer's pattern.
@@ -77,9 +77,7 @@ class WordIds(WordCache):
 
 def word_ids(path: str) -> WordIds:
     """One for each worker process and file; it lives from task to task."""
-    if path not in _CACHE:
-        _CACHE[path] = WordIds(path)
-    return _CACHE[path]
+    return coder("words", path, WordIds)
 
 
 class RoomTree:
@@ -125,7 +123,7 @@ def _measure(path: str):
     """Columns doc_id and text in; each document's number of ids and the checksums of its pieces out."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = word_ids(path)
+        ids = word_ids(path)
         for batch in batches:
             n = 0
             while n < batch.num_rows:
@@ -134,7 +132,7 @@ def _measure(path: str):
                 while k < len(some) and size + len(some[k]) <= 2_000_000:
                     size += len(some[k])
                     k += 1
-                got = [np.append(x, np.uint32(END_ID)).astype("<u4") for x in coder.encode(some[:k])]
+                got = [np.append(x, np.uint32(END_ID)).astype("<u4") for x in ids.encode(some[:k])]
                 crcs = [[zlib.crc32(x[i : i + SEQUENCE]) for i in range(0, len(x), SEQUENCE)] for x in got]
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(n, k), pa.array([len(x) for x in got], type=pa.int64()), pa.array(crcs, type=pa.list_(pa.int64()))],
@@ -148,7 +146,7 @@ def _measure(path: str):
 def measure(docs: DataFrame, path: str) -> DataFrame:
     """doc_id, doc_tokens (the end id included) and the checksums of the pieces of every document."""
     ship(docs.sparkSession)
-    return with_columns(docs, ["doc_id", "text"]).mapInArrow(_measure(path), MEASURED)
+    return with_columns(docs, ["doc_id", "text"]).mapInArrow(tidy(_measure(path), "words"), MEASURED)
 
 
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"

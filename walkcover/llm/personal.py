@@ -25,6 +25,7 @@ from pyspark.sql import functions as F
 
 from . import bytescan as bs
 from .runtime import ship, with_columns
+from .worker import tidy
 
 KINDS = ("email", "ip", "card", "phone", "secret", "identity")
 #: The patterns of the first four kinds.
@@ -315,7 +316,7 @@ def scan(docs: DataFrame) -> DataFrame:
     """doc_id, a count for each kind, base_sha256 and spans of every document."""
     ship(docs.sparkSession)
     counts = ", ".join(f"n_{k} long" for k in KINDS)
-    return with_columns(docs, ["doc_id", "text"]).mapInArrow(_scan(trained()), f"doc_id long, {counts}, base_sha256 string, spans string")
+    return with_columns(docs, ["doc_id", "text"]).mapInArrow(tidy(_scan(trained())), f"doc_id long, {counts}, base_sha256 string, spans string")
 
 
 def masked(text: str, spans: list[tuple[int, int, int]]) -> str:
@@ -345,7 +346,7 @@ def _mask(field: Field):
 def mask(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """The documents with all found spans masked; n_chars, where there is one, is counted anew."""
     ship(spark)
-    out = docs.mapInArrow(_mask(trained()), docs.schema)
+    out = docs.mapInArrow(tidy(_mask(trained())), docs.schema)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)

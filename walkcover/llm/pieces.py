@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 
 from .runtime import ship, with_columns
 from .wordcache import WordCache
+from .worker import coder, tidy
 
 MARK = "▁"
 _WORD = re.compile("▁+[^▁]*|^[^▁]+")
@@ -34,7 +35,6 @@ _WORD = re.compile("▁+[^▁]*|^[^▁]+")
 CACHE_ENTRIES = 600_000
 #: Texts that are encoded at once.
 STEP = 256
-_CODERS: dict[str, "Transducer"] = {}
 UNIGRAM, PAIRS = 1, 2
 
 
@@ -144,9 +144,7 @@ class Transducer(WordCache):
 
 def transducer(path: str) -> Transducer:
     """One for each worker process and file; it lives from task to task."""
-    if path not in _CODERS:
-        _CODERS[path] = Transducer(path)
-    return _CODERS[path]
+    return coder("pieces", path, Transducer)
 
 
 SCHEMA = "doc_id long, n_pieces long, n_fallback long, ids_crc32 long, round_trip boolean"
@@ -154,18 +152,18 @@ SCHEMA = "doc_id long, n_pieces long, n_fallback long, ids_crc32 long, round_tri
 
 def _encode(path: str, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = transducer(path)
-        low = np.array(sorted(coder.byte_ids.values()), dtype=np.int32)
+        fst = transducer(path)
+        low = np.array(sorted(fst.byte_ids.values()), dtype=np.int32)
         for batch in batches:
             for k in range(0, batch.num_rows, STEP):
                 texts = ["" if t is None else t for t in batch.column(1).slice(k, STEP).to_pylist()]
-                ids = coder.encode(texts)
+                ids = fst.encode(texts)
                 values = [
                     pa.array([len(x) for x in ids], type=pa.int64()),
                     pa.array([int(((x >= low[0]) & (x <= low[-1])).sum()) if len(low) else 0 for x in ids], type=pa.int64()),
                     pa.array([zlib.crc32(x.astype("<u4").tobytes()) for x in ids], type=pa.int64()),
                     # The mark itself, where a text holds it, comes back as a space.
-                    pa.array([coder.decode(x) == t.replace(MARK, " ") for x, t in zip(ids, texts, strict=True)]),
+                    pa.array([fst.decode(x) == t.replace(MARK, " ") for x, t in zip(ids, texts, strict=True)]),
                 ]
                 names = ["doc_id", "n_pieces", "n_fallback", "ids_crc32", "round_trip"]
                 if with_ids:
@@ -179,7 +177,7 @@ def _encode(path: str, with_ids: bool):
 def encode(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
     """Each document's number of pieces, of bytes by fallback, its ids' checksum and whether decoding gives the text; ids on demand."""
     ship(docs.sparkSession)
-    return with_columns(docs, ["doc_id", "text"]).mapInArrow(_encode(path, with_ids), SCHEMA + ", ids array<int>" * with_ids)
+    return with_columns(docs, ["doc_id", "text"]).mapInArrow(tidy(_encode(path, with_ids), "pieces"), SCHEMA + ", ids array<int>" * with_ids)
 
 
 def decode(encoded: DataFrame, path: str) -> DataFrame:
@@ -187,9 +185,9 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     ship(encoded.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = transducer(path)
+        fst = transducer(path)
         for batch in batches:
-            texts = [None if x is None else coder.decode(np.array(x, dtype=np.int32)) for x in batch.column(1).to_pylist()]
+            texts = [None if x is None else fst.decode(np.array(x, dtype=np.int32)) for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, type=pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(tidy(run, "pieces"), "doc_id long, text string")

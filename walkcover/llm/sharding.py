@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .runtime import cut, ship, with_columns
+from .worker import tidy
 
 SHARDS = 24
 OVERHEAD = 8
@@ -83,10 +84,10 @@ def shard(spark: SparkSession, docs: DataFrame, shards: int = SHARDS) -> DataFra
     start, total = {}, 0
     for part, own in sorted(map(tuple, ordered.groupBy("part").agg(F.sum("size")).collect())):
         start[part], total = total, total + own
-    placed = ordered.mapInArrow(_assign(start, total, shards), SIZED + ", part int, shard int")
+    placed = ordered.mapInArrow(tidy(_assign(start, total, shards)), SIZED + ", part int, shard int")
     base: dict[tuple[int, int], int] = {}
     count: dict[int, int] = {}
     for part, s, n in sorted(map(tuple, placed.groupBy("part", "shard").count().collect())):
         base[part, s] = count.get(s, 0)
         count[s] = base[part, s] + n
-    return placed.mapInArrow(_slots(base), SIZED + ", shard int, slot long")
+    return placed.mapInArrow(tidy(_slots(base)), SIZED + ", shard int, slot long")

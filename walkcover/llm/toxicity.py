@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from . import bytescan as bs
 from .runtime import cut, hash_sample, ship, with_columns
+from .worker import tidy
 
 #: Labelled documents that are learned from at most, and tokens that are kept at most.
 SAMPLE_BOUND = 40_000
@@ -219,7 +220,7 @@ def fit(docs: DataFrame, labels: DataFrame) -> Model:
     own = with_columns(docs, ["doc_id", "text"]).where("text is not null").join(label, "doc_id").select("toxic", "text")
     # Copies of one text are one document; the sample's bound holds for this shuffle too.
     own = cut(docs.sparkSession, own.groupBy("text").agg(F.max("toxic").alias("toxic")).select("toxic", "text"))
-    counts = own.mapInArrow(_count_tokens, "token long, toxic long, clean long").groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    counts = own.mapInArrow(tidy(_count_tokens), "token long, toxic long, clean long").groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     whole = counts.where("token = 0").first()
     if whole is None or not whole["toxic"] or not whole["clean"]:
         return Model()
@@ -234,7 +235,7 @@ def fit(docs: DataFrame, labels: DataFrame) -> Model:
     token = best["token"].to_numpy(dtype=np.int64).view(_U)
     order = np.argsort(token)
     model = Model(token[order], best["delta"].to_numpy()[order] - DRIFT)
-    seen = own.mapInArrow(_measure(model), "toxic long, tokens long, greatest double, total double").toPandas()
+    seen = own.mapInArrow(tidy(_measure(model)), "toxic long, tokens long, greatest double, total double").toPandas()
     toxic = seen["toxic"].to_numpy()
     tokens, greatest, total = (seen[c].to_numpy(dtype=float) for c in ("tokens", "greatest", "total"))
     clean = best["clean"].to_numpy(dtype=float)
@@ -279,7 +280,7 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
     keep = keep or ["doc_id"]
     own = docs.select(*dict.fromkeys([*keep, "text"]))
     schema = ", ".join(f"`{n}` {own.schema[n].dataType.simpleString()}" for n in keep)
-    return own.mapInArrow(_score(model, keep), f"{schema}, toxic_score double, passages array<struct<start:long,end:long,nats:double>>")
+    return own.mapInArrow(tidy(_score(model, keep)), f"{schema}, toxic_score double, passages array<struct<start:long,end:long,nats:double>>")
 
 
 def held_out(key: str = "doc_id"):
