@@ -290,6 +290,13 @@ def held_out(key: str = "doc_id"):
 
 def keep_clean(spark: SparkSession, docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The documents that score below the threshold, with all their columns; learned from all labels given but the held-out ones."""
-    names = docs.columns
     model = fit(docs, labels.where(~held_out()))
-    return score(docs, model, names).where(F.col("toxic_score") < THRESHOLD).select(*names)
+    inner = _score(model, [])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text = pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index("text"))], ["text"])
+            scores = np.concatenate([np.zeros(0), *(np.asarray(x.column(0)) for x in inner(iter([text])))])
+            yield batch.filter(pa.array(scores < THRESHOLD))
+
+    return docs.mapInArrow(tidy(run), docs.schema)
