@@ -37,7 +37,9 @@ def nation(spark: SparkSession, d: str, model: str = "probability") -> Graph:
 
 
 def prepared(spark: SparkSession, d: str, model: str = "probability") -> tuple[DataFrame, DataFrame]:
-    return greedy.prepare(nation(spark, d, model), B, model)
+    """Transitions are read by every sweep, so they are built once and written, as arcs of any size would be."""
+    trans, nodes = greedy.prepare(nation(spark, d, model), B, model)
+    return cut(trans), nodes
 
 
 def r6(*names: str) -> list:
@@ -116,7 +118,7 @@ def _(spark, d):
 for _g in ("user", "vec", "word", "part_r"):
     _seeds = [1, 2]
     query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v, 6) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
-        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(models.transitions(x), s, B, x.nodes, lagged=False).select("id", *r6("cost")))(graphs.GRAPHS[g](spark, d))
+        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", *r6("cost")))(graphs.GRAPHS[g](spark, d))
     )
 
 
