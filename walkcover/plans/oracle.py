@@ -58,7 +58,7 @@ def _past(name: str, b: int, cols: str) -> str:
 
 
 def cost_chain(seeds: list[int] | str, budget: int, name: str = "c") -> str:
-    """Tables name0..nameB (id, v): expected costs for each budget; ``seeds`` are ids or a subquery."""
+    """Tables (id, v), one for each budget or time, numbered after the prefix: expected costs for each budget; ``seeds`` are ids or a subquery."""
     inside = seeds if isinstance(seeds, str) else ", ".join(map(str, seeds)) or "NULL"
     out = [f"{name}0 AS MATERIALIZED (SELECT id, 0.0::DOUBLE v FROM nodes)"]
     for b in range(1, budget + 1):
@@ -67,7 +67,7 @@ def cost_chain(seeds: list[int] | str, budget: int, name: str = "c") -> str:
 
 
 def gain_chain(seeds: str, budget: int, name: str, cands: str = "SELECT id FROM nodes") -> str:
-    """Table name_gain (cand, gain) of the seeds (a subquery of ids) with each candidate added."""
+    """A table (cand, gain) named by the prefix and _gain, of the seeds (a subquery of ids) with each candidate added."""
     out = [f"{name}_s AS MATERIALIZED ({seeds})", f"{name}_0 AS MATERIALIZED (SELECT c.id cand, nodes.id, 0.0::DOUBLE v FROM ({cands}) c CROSS JOIN nodes WHERE c.id NOT IN (SELECT id FROM {name}_s))"]
     for b in range(1, budget + 1):
         past = _past(f"{name}_", b, "cand, id, v")
@@ -98,7 +98,7 @@ def rescored(graph: str, model: str, picks: str, k: int, budget: int, **cost) ->
 
 
 def arrival_chain(budget: int, seeds: list[int] | None = None, name: str = "f") -> str:
-    """Tables name0..nameB (id, v): expected arrivals, starts outside the seeds."""
+    """Tables (id, v), one for each budget or time, numbered after the prefix: expected arrivals, starts outside the seeds."""
     inside = ", ".join(map(str, seeds or [])) or "NULL"
     skip = f"src NOT IN ({inside})" if seeds else "true"
     start = f"CASE WHEN id IN ({inside}) THEN 0.0 ELSE 1.0 END" if seeds else "1.0"
