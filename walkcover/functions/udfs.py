@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import bisect
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -78,22 +81,62 @@ def greedy_on_arcs(arcs: pd.DataFrame, k: int, budget: int) -> pd.DataFrame:
     return pd.DataFrame(rows, columns=["rank", "id", "margin", "gain"])
 
 
-def greedy_per_group(arcs: DataFrame, group: str, k: int, budget: int) -> DataFrame:
+def greedy_per_group(arcs: DataFrame, group: str, k: int, budget: int, arrow: bool = False) -> DataFrame:
     """Seeds of many small graphs, one for each value of ``group``; each graph must fit into a task's memory as a dense matrix."""
     kind = arcs.schema[group].dataType.simpleString()
+    schema = f"{group} {kind}, rank int, id bigint, margin double, gain double"
 
     def run(key: tuple, own: pd.DataFrame) -> pd.DataFrame:
         out = greedy_on_arcs(own, k, budget)
         out.insert(0, group, key[0])
         return out
 
-    return arcs.groupBy(group).applyInPandas(run, f"{group} {kind}, rank int, id bigint, margin double, gain double")
+    def run_arrow(key: tuple[pa.Scalar, ...], own: pa.Table) -> pa.Table:
+        out = greedy_on_arcs(own.to_pandas(), k, budget)
+        own_key = pa.array([key[0].as_py()] * len(out), type=key[0].type)
+        return pa.table({group: own_key, "rank": pa.array(out["rank"], pa.int32()), "id": pa.array(out["id"], pa.int64()), "margin": pa.array(out["margin"], pa.float64()), "gain": pa.array(out["gain"], pa.float64())})
+
+    grouped = arcs.groupBy(group)
+    return grouped.applyInArrow(run_arrow, schema) if arrow else grouped.applyInPandas(run, schema)
+
+
+@F.arrow_udf(T.DoubleType())
+def spent_arrow(step: pa.Array, beyond: pa.Array, budget: pa.Array) -> pa.Array:
+    """What an arc and the walk beyond it use up, at most the budget; null if any of them is null."""
+    return pc.min_element_wise(pc.add(pc.cast(step, pa.float64()), beyond), pc.cast(budget, pa.float64()), skip_nulls=False)
+
+
+@F.udtf(returnType=T.StructType([T.StructField("walk", T.IntegerType()), T.StructField("dst", T.LongType())]))
+class WalkHop:
+    """Where each of a node's walks goes next, from the node's adjacency row: its ends in order, and where each one's share of the draws stops."""
+
+    def eval(self, node: int, walks: int, hop: int, ends: list, his: list, seed: int):
+        for w in range(walks):
+            key = f"{node}|{w}|{hop}|{seed}"
+            draw = int(hashlib.md5(key.encode()).hexdigest()[:8], 16) / 2**32
+            yield w, ends[min(bisect.bisect_right(his, draw), len(ends) - 1)]
+
+
+@F.udtf(returnType=T.StructType([T.StructField("rank", T.IntegerType()), T.StructField("id", T.LongType()), T.StructField("margin", T.DoubleType()), T.StructField("gain", T.DoubleType())]))
+class SeedsOf:
+    """Seeds of the arcs of a TABLE argument's partition, which must be a small graph: all of it is held as a dense matrix."""
+
+    def __init__(self):
+        self.arcs: list[tuple] = []
+        self.how = (1, 1)
+
+    def eval(self, row, k: int, budget: int):
+        self.how = (k, budget)
+        self.arcs.append((row["src"], row["dst"], row["weight"]))
+
+    def terminate(self):
+        if self.arcs:
+            for r in greedy_on_arcs(pd.DataFrame(self.arcs, columns=["src", "dst", "weight"]), *self.how).itertuples(index=False):
+                yield int(r.rank), int(r.id), float(r.margin), float(r.gain)
 
 
 def map_draws(df: DataFrame, key: str, seed: int = 42) -> DataFrame:
     """The portable draw for each key by Arrow batches."""
-    import hashlib
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids = b.column(0).to_pylist()

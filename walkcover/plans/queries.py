@@ -117,8 +117,8 @@ def _(spark, d):
 
 for _g in ("user", "vec", "word", "part_r"):
     _seeds = [1, 2]
-    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v, 6) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
-        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", *r6("cost")))(graphs.GRAPHS[g](spark, d))
+    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v, 9) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
+        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", F.round("cost", 9).alias("cost")))(graphs.GRAPHS[g](spark, d))
     )
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,8 +11,9 @@ from pyspark.sql import Window
 
 from ..functions.draws import unit_draw, unit_draw_sql
 from ..operators import graphs
+from ..operators.measures import observe_counts
 from ..session import cut
-from ..sources.tables import table
+from ..sources.tables import table, write_arcs
 from . import oracle as O
 from .queries import nation, prepared, r6
 
@@ -215,3 +217,25 @@ def _(spark, d):
     arcs.write.parquet(home)
     back = spark.read.schema(arcs.schema).parquet(home)
     return back.agg(F.count("*").alias("arcs")).crossJoin(arcs.exceptAll(back).union(back.exceptAll(arcs)).agg(F.count("*").alias("lost")))
+
+
+@query("rel_observe", "SELECT count(*) AS rows FROM lineitem WHERE l_returnflag = 'R'")
+def _(spark, d):
+    """Rows counted while a frame is being written, without a pass of their own."""
+    seen, watch = observe_counts(table(spark, d, "lineitem").where("l_returnflag = 'R'").select("l_orderkey"))
+    seen.write.format("noop").mode("overwrite").save()
+    return spark.createDataFrame([(int(watch.get["rows"]),)], "rows bigint")
+
+
+@query("rel_bucketed_arcs", O.base("nation") + "\nSELECT a.src, b.dst, count(*) AS ways FROM arcs a JOIN arcs b ON a.dst = b.src WHERE a.src < 5 GROUP BY 1, 2")
+def _(spark, d):
+    """Walks of two steps over two stored copies of the arcs, bucketed on the ends that meet, so that the join moves neither."""
+    arcs = nation(spark, d).arcs.select("src", "dst", "weight")
+    pull, push = (f"walkcover_{side}_{uuid.uuid4().hex}" for side in ("pull", "push"))
+    write_arcs(arcs, pull, "dst", 4)
+    write_arcs(arcs, push, "src", 4)
+    a, b = spark.table(pull).alias("a"), spark.table(push).alias("b")
+    ways = cut(a.where("src < 5").join(b, F.col("a.dst") == F.col("b.src")).groupBy("a.src", "b.dst").agg(F.count("*").alias("ways")))
+    for name in (pull, push):
+        spark.sql(f"DROP TABLE {name}")
+    return ways

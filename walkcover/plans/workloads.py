@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.draws import hash_weights
-from ..operators import bounds, expand, graphs, greedy, rankers, sampling
+from ..operators import bounds, expand, graphs, greedy, measures, rankers, sampling
 from ..operators.graphs import Graph
 from ..operators.hitting import cost_vector, _is_lagged
 from ..operators.models import transitions
@@ -19,7 +19,11 @@ from .queries import B, nation, r6
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 
-RESULT = "workload string, graph string, model string, method string, k int, b int, gain_avg double, evaluations bigint"
+RESULT = "workload string, graph string, model string, method string, k int, b int, delta double, m_arcs bigint, n bigint, gain_avg double, evaluations bigint, arcs_touched bigint, rows_state bigint"
+#: What the gain curves are compared by; the rest of a row is work and size.
+CURVE = ("workload", "graph", "model", "method", "k", "b", "gain_avg")
+#: Walks from each node in registered queries; the paper's own number is ``sampling.WALKS``.
+SAMPLED = 30
 #: Scaled-down grids; the paper's own are k = 20..100 and B = 2..10.
 KS, BS = (2, 4), (2, 4, 6)
 
@@ -51,25 +55,39 @@ def seeds_by(method: str, g: Graph, k: int, budget: int, model: str) -> DataFram
     if method == "random":
         return greedy.rescore(g, rankers.ids(rankers.random_rank(g, k)), budget, model)
     if method == "sampled":
-        return sampling.sampled_greedy(g, k, budget, model, walks=30)
+        return sampling.sampled_greedy(g, k, budget, model, walks=SAMPLED)
     fn = {"recursive": greedy.recursive_greedy, "vector": greedy.vector_greedy, "lazy": greedy.lazy_greedy, "bounded": greedy.bounded_greedy}[method]
     return fn(g, k, budget, model, **({"batch": 32} if method in ("lazy", "bounded") else {}))
 
 
+def work(method: str, n: int, m: int, k: int, budget: int, evaluations: int, lagged: bool) -> tuple[int, int]:
+    """(arcs touched, rows of state). The sampler touches an arc for each hop and holds every visit; rankings read the arcs once."""
+    if method == "sampled":
+        return n * SAMPLED * budget, n * SAMPLED * budget
+    if method in ("degree", "random", "pagerank"):
+        return m * (20 if method == "pagerank" else 1), n
+    return measures.work_counters(method, n, m, k, budget, evaluations)["arcs_touched"], n * (budget + 1 if lagged else 2)
+
+
 def gain_rows(spark: SparkSession, workload: str, name: str, g: Graph, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> DataFrame:
     """A row for each method, k and B. Greedy choices for the greatest k hold those for every smaller one."""
     g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
-    n = g.nodes.count()
+    n, size = g.nodes.count(), g.arcs.agg(F.count("*").alias("m"), F.avg("cost" if "cost" in g.arcs.columns else F.lit(1.0)).alias("delta")).first()
     out = []
     for budget in bs:
         for m in methods:
             rows = seeds_by(m, g, max(ks), budget, model).orderBy("rank").collect()
             for k in ks:
                 have = rows[: min(k, len(rows))]
-                out.append((workload, name, model, m, k, budget, round(have[-1]["gain"] / n, 6) if have else 0.0, sum(r["evaluations"] for r in have)))
+                asked = sum(r["evaluations"] for r in have)
+                out.append((workload, name, model, m, k, budget, size["delta"], size["m"], n, round(have[-1]["gain"] / n, 6) if have else 0.0, asked, *work(m, n, size["m"], k, budget, asked, model == "cost")))
     return spark.createDataFrame(out, RESULT)
 
 
+def workload(name: str, label: str, graph: str, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> None:
+    query(name)(lambda spark, d: gain_rows(spark, label, graph, graph_of(spark, d, graph, model), model, methods, ks, bs))
+
+
 def gains_sql(workload: str, graph: str, model: str, method: str, ks: tuple[int, ...], budget: int) -> str:
     """Greedy gains for several k in one chain."""
     text = O.greedy(graph, model, max(ks), budget)
@@ -78,15 +96,60 @@ def gains_sql(workload: str, graph: str, model: str, method: str, ks: tuple[int,
 
 
 for _m in ("probability", "cost", "uniform"):
-    query(f"w02_gain_k_{_m}", gains_sql("gain_k", "nation", _m, "bounded", KS, B))(lambda spark, d, m=_m: gain_rows(spark, "gain_k", "nation", graph_of(spark, d, "nation", m), m, ("bounded",), KS, (B,)).drop("evaluations"))
-query("w02_methods_probability")(lambda spark, d: gain_rows(spark, "gain_k", "nation", graph_of(spark, d, "nation", "probability"), "probability", ("degree", "pagerank", "random", "vector", "bounded"), (1, 3), (B,)))
-query("w03_methods_cost")(lambda spark, d: gain_rows(spark, "gain_k", "nation", graph_of(spark, d, "nation", "cost"), "cost", ("degree", "vector"), (1, 3), (B,)))
-query("w04_gain_b_probability")(lambda spark, d: gain_rows(spark, "gain_b", "nation", graph_of(spark, d, "nation", "probability"), "probability", ("degree", "vector"), (2,), BS))
-query("w05_gain_b_cost")(lambda spark, d: gain_rows(spark, "gain_b", "nation", graph_of(spark, d, "nation", "cost"), "cost", ("vector",), (2,), (2, 4)))
-query("w06_evaluations_k")(lambda spark, d: gain_rows(spark, "time_k", "nation", graph_of(spark, d, "nation", "probability"), "probability", ("vector", "lazy", "bounded"), (1, 2, 3), (B,)))
-query("w12_uniform_gain")(lambda spark, d: gain_rows(spark, "uniform_gain", "user", graph_of(spark, d, "user", "uniform"), "uniform", ("degree", "bounded", "sampled"), (2,), (B,)))
-query("w20_adverts")(lambda spark, d: gain_rows(spark, "adverts", "page", graph_of(spark, d, "page", "probability"), "probability", ("degree", "bounded"), (2,), (B,)))
-query("w19_base_stations")(lambda spark, d: gain_rows(spark, "stations", "vec", graph_of(spark, d, "vec", "cost"), "cost", ("bounded",), (1,), (B,)))
+    query(f"w02_gain_k_{_m}", gains_sql("gain_k", "nation", _m, "bounded", KS, B))(lambda spark, d, m=_m: gain_rows(spark, "gain_k", "nation", graph_of(spark, d, "nation", m), m, ("bounded",), KS, (B,)).select(*CURVE))
+
+_EXACT = ("vector", "lazy", "bounded")
+workload("w02_methods_probability", "gain_k", "nation", "probability", ("degree", "pagerank", "random", "sampled", "vector", "bounded"), (1, 3), (B,))
+workload("w02_methods_user", "gain_k", "user", "probability", ("degree", "pagerank", "sampled", "bounded"), (1, 3), (B,))
+workload("w03_methods_cost", "gain_k", "nation", "cost", ("degree", "sampled", "vector", "bounded"), (1, 3), (B,))
+workload("w04_gain_b_probability", "gain_b", "nation", "probability", ("degree", "pagerank", "vector"), (2,), BS)
+workload("w05_gain_b_cost", "gain_b", "nation", "cost", ("degree", "vector"), (2,), (2, 4))
+workload("w06_evaluations_k", "time_k", "nation", "probability", _EXACT, (1, 2, 3), (B,))
+workload("w07_evaluations_k_cost", "time_k", "nation", "cost", _EXACT, (1, 2), (B,))
+workload("w08_evaluations_b", "time_b", "nation", "probability", ("vector", "bounded"), (2,), BS)
+workload("w09_evaluations_b_cost", "time_b", "nation", "cost", ("vector", "bounded"), (2,), (2, 4))
+workload("w12_uniform_gain", "uniform_gain_k", "user", "uniform", ("degree", "bounded", "sampled"), (1, 2), (B,))
+workload("w13_uniform_gain_b", "uniform_gain_b", "user", "uniform", ("degree", "bounded", "sampled"), (2,), (2, 4))
+workload("w14_uniform_evaluations_k", "uniform_time_k", "nation", "uniform", ("vector", "bounded", "sampled"), (1, 2, 3), (B,))
+workload("w15_uniform_evaluations_b", "uniform_time_b", "nation", "uniform", ("vector", "bounded", "sampled"), (2,), (2, 4))
+workload("w20_adverts", "adverts", "page", "probability", ("degree", "bounded"), (2,), (B,))
+workload("w19_base_stations", "stations", "vec", "cost", ("bounded",), (1,), (B,))
+
+
+@query("a2_improvement")
+def _(spark, d):
+    """How much more the bounded greedy saves than each ranking, by k."""
+    g = graph_of(spark, d, "nation", "probability")
+    rows = gain_rows(spark, "improvement", "nation", g, "probability", ("degree", "pagerank", "random", "bounded"), (1, 3), (B,)).collect()
+    own = {r["k"]: r["gain_avg"] for r in rows if r["method"] == "bounded"}
+    return spark.createDataFrame([(r["method"], r["k"], round(measures.improvement(own[r["k"]], r["gain_avg"]), 6)) for r in rows if r["method"] != "bounded"], "base string, k int, improvement double")
+
+
+@query("a7_speedup")
+def _(spark, d):
+    """Work of the slower methods over that of the bounded greedy, in arcs touched; recursion pays once for each start."""
+    g = graph_of(spark, d, "nation", "probability")
+    rows = {r["method"]: r["arcs_touched"] for r in gain_rows(spark, "speedup", "nation", g, "probability", ("recursive", "vector", "bounded"), (2,), (B,)).collect()}
+    return spark.createDataFrame([(m, rows[m], round(measures.speedup(rows[m], rows["bounded"]), 6)) for m in ("recursive", "vector", "bounded")], "method string, arcs_touched bigint, ratio double")
+
+
+@query("a8_linear_fit", O.base("part_r") + ",\npts AS (" + " UNION ALL ".join(f"SELECT {x} AS delta, sum(c) AS arcs FROM (SELECT {O.costs_sql(1, 2 * x - 1)} AS c FROM arcs)" for x in (3, 5, 7, 9)) + ")\nSELECT round(regr_slope(arcs, delta) / (SELECT count(*) FROM arcs), 6) AS slope_per_arc, round(regr_r2(arcs, delta), 6) AS r2 FROM pts")
+def _(spark, d):
+    """Arcs of the expansion against the mean cost: a straight line whose slope is the number of arcs."""
+    g = graphs.g_part_r(spark, d)
+    arcs = cut(g.arcs)
+    points = reduce(DataFrame.union, [hash_weights(arcs, 1, 2 * x - 1).agg(F.lit(float(x)).alias("delta"), F.sum("cost").cast("double").alias("arcs")) for x in (3, 5, 7, 9)])
+    m = arcs.agg(F.count("*").alias("m"))
+    return measures.fit_linear(points, "delta", "arcs").crossJoin(m).select(F.round(F.col("slope") / F.col("m"), 6).alias("slope_per_arc"), F.round("r2", 6).alias("r2"))
+
+
+@query("a4_footprint")
+def _(spark, d):
+    """Rows that each method materialises on the nation graph: transitions, a cost vector, and the sampler's visits."""
+    g = graph_of(spark, d, "nation", "probability")
+    trans, nodes = cut(transitions(g)), cut(g.nodes)
+    frames = {"transitions": trans, "cost_vector": cost_vector(trans, [3, 8], B, nodes, lagged=False), "visits": sampling.visit_index(sampling.simulate_walks(trans, nodes, SAMPLED, B))}
+    return spark.createDataFrame([(k, int(measures.footprint(v)["rows"])) for k, v in frames.items()], "frame string, rows bigint")
 
 
 @query("w08_ceiling_tightness")

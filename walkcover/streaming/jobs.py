@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -25,6 +26,19 @@ def shared(spark: SparkSession, name: str) -> str:
     return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}-{uuid.uuid4()}"
 
 
+def late_batches(spark: SparkSession, events: DataFrame, since: str, newest: str) -> DataFrame:
+    """A stream of three micro-batches: events from ``newest`` on, those from ``since`` (SQL expressions) to it, and the older ones, which come too late.
+
+    A batch drops what lies behind the watermark that the batch before it ran under, so the second one still counts and the third does not.
+    """
+    home = shared(spark, "late")
+    late, new = F.col("ts") < F.expr(since), F.col("ts") >= F.expr(newest)
+    for part in (new, ~late & ~new, late):
+        events.where(part).coalesce(1).write.mode("append").parquet(f"{home}/events")
+        time.sleep(1.1)  # files are taken in order of their times, which may be whole seconds
+    return spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{home}/events")
+
+
 def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(TABLES["events"]).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
 

@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions import udfs
 from ..functions.draws import unit_draw_sql
-from ..operators import bounds
+from ..operators import bounds, sampling
 from ..plans import oracle as O
-from ..plans.queries import B, nation, prepared, r6
+from ..plans.queries import B, R, _walks_sql, nation, prepared, r6
 from ..sources.connector import AdjacencyText
 from ..sources.tables import table
 from . import jobs
@@ -38,6 +38,17 @@ query("st_session", "WITH m AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER
 query("st_dedup", "SELECT event_id, user_id FROM events")(lambda spark, d: jobs.drain(jobs.deduplicated(jobs.stream(spark, d))))
 
 
+query("st_update", _HOUR)(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d)), "update", "memory"))
+
+
+@query("st_late", "SELECT * FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, user_id, count(*) AS events FROM events WHERE ts >= (SELECT date_trunc('day', max(ts)) - INTERVAL 1 DAY FROM events) GROUP BY 1, 2) WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE")
+def _(spark, d):
+    """Windows of the last two days; all older events come in a second batch, behind the watermark, and are left out."""
+    events = table(spark, d, "events")
+    newest = events.agg(F.date_trunc("day", F.max("ts")).cast("string").alias("day")).first()["day"]
+    return jobs.drain(jobs.tumbling(jobs.late_batches(spark, events, f"timestamp'{newest}' - interval 1 day", f"timestamp'{newest}'")))
+
+
 @query("st_join_static", "SELECT event_id, event_type, CASE event_type WHEN 'purchase' THEN 3 ELSE 1 END AS worth FROM events WHERE event_type IN ('purchase', 'view')")
 def _(spark, d):
     return jobs.drain(jobs.join_static(jobs.stream(spark, d), spark.createDataFrame([("purchase", 3), ("view", 1)], "event_type string, worth int")))
@@ -83,16 +94,41 @@ def _(spark, d):
     return out.agg(F.count("*").alias("arcs"), F.count_if(F.col("dst") < 0).alias("inner_nodes"))
 
 
-@query("udf_greedy_per_group")
+query("udf_arrow_spent", "SELECT l_orderkey, l_linenumber, CAST(least(l_linenumber + l_quantity, 20) AS DOUBLE) AS spent FROM lineitem")(
+    lambda spark, d: table(spark, d, "lineitem").select("l_orderkey", "l_linenumber", udfs.spent_arrow("l_linenumber", "l_quantity", F.lit(20)).alias("spent"))
+)
+
+
+@query("udtf_walk", _walks_sql(B) + "\nSELECT start, CAST(walk AS INTEGER) AS walk, node FROM w1")
 def _(spark, d):
-    """Seeds of the nation graph of each return flag, each in one task."""
+    """The first hop of every walk, from adjacency rows."""
+    spark.udtf.register("walkcover_hop", udfs.WalkHop)
+    cuts = sampling.intervals(prepared(spark, d)[0]).groupBy("src").agg(F.array_sort(F.collect_list(F.struct("dst", "hi"))).alias("nbrs"))
+    adj = cuts.select("src", F.col("nbrs.dst").alias("ends"), F.col("nbrs.hi").alias("his"))
+    return spark.sql(f"SELECT a.src AS start, h.walk, h.dst AS node FROM {{adj}} a, LATERAL walkcover_hop(a.src, {R}, 1, a.ends, a.his, 42) h", adj=adj)
+
+
+@query("udtf_seeds", O.greedy("nation", "probability", 2, B))
+def _(spark, d):
+    """Seeds of a small graph, given as a TABLE argument."""
+    spark.udtf.register("walkcover_seeds", udfs.SeedsOf)
+    own = nation(spark, d).arcs.select("src", "dst", "weight")
+    return spark.sql(f"SELECT rank, id, round(margin, 6) AS margin, round(gain, 6) AS gain FROM walkcover_seeds(TABLE(SELECT * FROM {{arcs}}) WITH SINGLE PARTITION, 2, {B})", arcs=own)
+
+
+def by_flag(spark, d) -> DataFrame:
+    """Arcs of the nation graph of each return flag."""
     from ..operators.graphs import normalise_arcs
 
     line = table(spark, d, "lineitem").select("l_orderkey", "l_suppkey", "l_returnflag")
     own = line.join(table(spark, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(table(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).join(table(spark, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey"))
     e = own.where("c_nationkey <> s_nationkey").groupBy("l_returnflag", F.col("c_nationkey").cast("bigint").alias("src"), F.col("s_nationkey").cast("bigint").alias("dst")).agg(F.count("*").cast("double").alias("weight"))
     both = e.union(e.select("l_returnflag", "dst", "src", "weight")).groupBy("l_returnflag", "src", "dst").agg(F.sum("weight").alias("weight"))
-    return udfs.greedy_per_group(both, "l_returnflag", 2, B).select("l_returnflag", "rank", "id", *r6("margin", "gain"))
+    return both
+
+
+for _name, _arrow in (("udf_greedy_per_group", False), ("udf_greedy_per_group_arrow", True)):
+    query(_name)(lambda spark, d, arrow=_arrow: udfs.greedy_per_group(by_flag(spark, d), "l_returnflag", 2, B, arrow).select("l_returnflag", "rank", "id", *r6("margin", "gain")))
 
 
 @query("src_adjacency_text", "SELECT 1::BIGINT AS src, 2::BIGINT AS dst, 2.5::DOUBLE AS weight UNION ALL SELECT 1, 3, 1.0 UNION ALL SELECT 2, 3, 4.0")
