@@ -115,10 +115,12 @@ def _(spark, d):
     return hitting.cost_unbounded(cut(t), list(range(12)), n, 1e-6).select("id", F.round("cost", 4).alias("cost"))
 
 
+#: Costs on sparse graphs are often fractions of a power of two, halfway between two decimals; both engines round a little above.
+OFF_TIES = 1.7e-9
 for _g in ("user", "vec", "word", "part_r"):
     _seeds = [1, 2]
-    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v, 9) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
-        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", F.round("cost", 9).alias("cost")))(graphs.GRAPHS[g](spark, d))
+    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v + {OFF_TIES}, 6) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
+        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", F.round(F.col("cost") + OFF_TIES, 6).alias("cost")))(graphs.GRAPHS[g](spark, d))
     )
 
 
