@@ -181,14 +181,41 @@ def g_geo(spark: SparkSession, d: str) -> Graph:
     return graph(e.withColumn("weight", F.lit(1.0)))
 
 
-def g_doc(spark: SparkSession, d: str, least: int = 20, most: int = 50) -> Graph:
-    """Documents that share a line of ``least`` characters or more that 2 to ``most`` documents hold; weight = such lines."""
-    line = table(spark, d, "documents").select("doc_id", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).where(F.length("line") >= least)
-    held = line.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n").between(2, most)).select("line")
-    return graph(co_occurrence(line.join(held, "line"), "line", "doc_id"))
+def shared_lines(docs: DataFrame, least: int = 20, most: int | None = None) -> DataFrame:
+    """(doc_id, line): the lines of ``least`` characters or more that 2 documents or more hold, and no more than ``most`` where it is given.
+
+    A line is given as its SHA-256 digest, so that 32 bytes of each line are shuffled and not its text.
+    """
+    line = docs.where("doc_id is not null").select("doc_id", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).where(F.length("line") >= least).select("doc_id", F.unhex(F.sha2("line", 256)).alias("line")).distinct()
+    held = line.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n") >= 2)
+    return line.join((held if most is None else held.where(F.col("n") <= most)).select("line"), "line").select("doc_id", "line")
+
+
+def g_doc(spark: SparkSession, d: str, least: int = 20, most: int | None = None) -> Graph:
+    """Documents that share a line; weight = such lines. All pairs of a line's documents are made, so many documents with one line are for g_doc_line."""
+    return graph(co_occurrence(shared_lines(table(spark, d, "documents"), least, most), "line", "doc_id"))
+
+
+def doc_line_graph(docs: DataFrame, least: int = 20) -> Graph:
+    """Documents (even ids) and the lines that they share (odd ids, in order of their digests), as many edges as lines held.
+
+    It has all that the graph of documents has: the weight of two documents there is the number of their common neighbours here.
+    """
+    held = cut(shared_lines(docs, least))
+    ids = index_nodes(held.select(F.col("line").alias("key")), small=10_000)
+    return graph(held.join(ids, F.col("line") == F.col("key")).select((F.col("doc_id") * 2).alias("src"), (F.col("id") * 2 + 1).alias("dst"), F.lit(1.0).alias("weight")))
+
+
+def g_doc_line(spark: SparkSession, d: str) -> Graph:
+    return doc_line_graph(table(spark, d, "documents"))
+
+
+def g_doc_narrow(spark: SparkSession, d: str) -> Graph:
+    """What the DuckDB text of the doc queries asks for: only lines that at most 50 documents hold."""
+    return g_doc(spark, d, most=50)
 
 
-GRAPHS = {"nation": g_nation, "supp": g_supp, "part_r": g_part_r, "part": g_part, "cs": g_cs, "user": g_user, "vec": g_vec, "page": g_page, "word": g_word, "geo": g_geo, "doc": g_doc}
+GRAPHS = {"nation": g_nation, "supp": g_supp, "part_r": g_part_r, "part": g_part, "cs": g_cs, "user": g_user, "vec": g_vec, "page": g_page, "word": g_word, "geo": g_geo, "doc": g_doc_narrow, "doc_line": g_doc_line}
 
 
 def degrees(g: Graph) -> DataFrame:

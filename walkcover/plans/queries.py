@@ -325,12 +325,12 @@ def _(spark, d):
 
 
 query("a14_coverage_overlap", _walks_sql(B) + f",\nmet AS (SELECT start, walk, count(DISTINCT node) AS c FROM walks WHERE node IN (3, 8) GROUP BY 1, 2) SELECT (SELECT count(*) FROM walks WHERE step = 0) AS walks, count(*) AS served, sum(CASE WHEN c > 1 THEN 1 ELSE 0 END)::BIGINT AS shared FROM met")(lambda spark, d: measures.coverage_overlap(sampled(spark, d), S))
-for _g in ("nation", "supp", "part_r", "cs", "user", "page", "word", "geo", "doc"):
+for _g in ("nation", "supp", "part_r", "cs", "user", "page", "word", "geo", "doc", "doc_line"):
     _half = "count(*)" if _g in ("user", "word") else "count(*) // 2"
     query(f"w01_summary_{_g}", O.base(_g) + f",\nd AS (SELECT src, count(*) c FROM arcs GROUP BY src) SELECT (SELECT count(*) FROM nodes) AS n, count(*) AS m_arcs, CAST({_half} AS BIGINT) AS m_edges, (SELECT max(c) FROM d) AS max_degree, round(CAST({_half} AS DOUBLE) / (SELECT count(*) FROM nodes), 6) AS avg_arcs, round(count(*) / (SELECT count(*) FROM nodes)::DOUBLE, 6) AS avg_degree, min(weight) <> max(weight) AS weighted, round(avg(weight), 6) AS mean_weight FROM arcs")(
         lambda spark, d, g=_g: measures.graph_summary(graphs.GRAPHS[g](spark, d)).select("n", "m_arcs", "m_edges", "max_degree", *r6("avg_arcs", "avg_degree"), "weighted", *r6("mean_weight"))
     )
-for _g in ("nation", "user", "page", "word", "doc"):
+for _g in ("nation", "user", "page", "word", "doc", "doc_line"):
     query(f"m68_graph_{_g}", O.base(_g) + "\nSELECT src, dst, weight FROM arcs")(lambda spark, d, g=_g: graphs.GRAPHS[g](spark, d).arcs.select("src", "dst", "weight"))
 
 # Utilities
