@@ -3,7 +3,10 @@
 from collections import Counter
 from itertools import combinations
 
+from pyspark.sql import functions as F
+
 from walkcover.operators import graphs
+from walkcover.plans import catalogue
 
 
 def test_documents_with_a_very_common_line_stay_linked(spark):
@@ -19,3 +22,16 @@ def test_documents_with_a_very_common_line_stay_linked(spark):
     assert Counter(p for ids in held.values() for p in combinations(sorted(ids), 2)) == want
     pairs = graphs.co_occurrence(graphs.shared_lines(docs), "line", "doc_id")
     assert {(r["src"], r["dst"]): r["weight"] for r in pairs.collect()} == want
+
+
+def test_every_row_has_its_place(spark):
+    rows = [(k, None if k % 7 == 0 else k % 5, None if k % 11 == 0 else float(k * 37 % 50)) for k in range(400)]
+    df = spark.createDataFrame(rows, "id bigint, a int, b double").repartition(3)
+    got = graphs.places(df, F.desc_nulls_last("a"), F.asc_nulls_first("b"), F.asc("id")).orderBy("place").collect()
+    want = sorted(rows, key=lambda r: (r[1] is None, -(r[1] or 0), r[2] is not None, r[2] or 0, r[0]))
+    assert [(r["id"], r["place"]) for r in got] == [(r[0], n) for n, r in enumerate(want, 1)]
+
+
+def test_the_sort_returns_all_orders(spark):
+    got = catalogue.queries()["rel_sort_all"](spark, "/root/testdata/sf0.001")
+    assert got.count() == spark.read.parquet("/root/testdata/sf0.001/orders.parquet").count() > 100

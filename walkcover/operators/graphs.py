@@ -149,6 +149,14 @@ def index_nodes(keys: DataFrame, key: str = "key", small: int = 1_000_000) -> Da
     return ranged.withColumn("rank", rank).join(F.broadcast(offset), "part").select((F.col("rank") + F.col("before")).alias("id"), "key")
 
 
+def places(df: DataFrame, *order: Column) -> DataFrame:
+    """The rows with their ``place`` from 1 in an order: ranks inside ranges plus each range's offset, so no task has all rows."""
+    ranged = cut(df.repartitionByRange(*order).withColumn("part", F.spark_partition_id()))
+    offset = ranged.groupBy("part").count().select("part", F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    rank = F.row_number().over(Window.partitionBy("part").orderBy(*order))
+    return ranged.withColumn("rank", rank).join(F.broadcast(offset), "part").select(*df.columns, (F.col("rank") + F.col("before")).alias("place"))
+
+
 def g_page(spark: SparkSession, d: str) -> Graph:
     """Pages (even ids) and link targets (odd ids, in order of their text); weight = occurrences."""
     links = hrefs(table(spark, d, "pages"))

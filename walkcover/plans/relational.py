@@ -145,6 +145,9 @@ query("rel_win_norm", O.base("nation") + "\nSELECT src, dst, round(weight / sum(
 query("rel_sort", "SELECT o_orderkey, CAST(row_number() OVER (ORDER BY o_orderpriority DESC NULLS LAST, o_totalprice NULLS FIRST, o_orderkey) AS INTEGER) AS place FROM orders ORDER BY o_orderpriority DESC NULLS LAST, o_totalprice NULLS FIRST, o_orderkey LIMIT 100")(
     lambda spark, d: table(spark, d, "orders").orderBy(F.desc_nulls_last("o_orderpriority"), F.asc_nulls_first("o_totalprice"), "o_orderkey").limit(100).select("o_orderkey", F.row_number().over(Window.orderBy(F.desc_nulls_last("o_orderpriority"), F.asc_nulls_first("o_totalprice"), "o_orderkey")).alias("place"))
 )
+query("rel_sort_all", "SELECT o_orderkey, row_number() OVER (ORDER BY o_orderpriority DESC NULLS LAST, o_totalprice NULLS FIRST, o_orderkey) AS place FROM orders")(
+    lambda spark, d: graphs.places(table(spark, d, "orders").select("o_orderkey", "o_orderpriority", "o_totalprice"), F.desc_nulls_last("o_orderpriority"), F.asc_nulls_first("o_totalprice"), F.asc("o_orderkey")).select("o_orderkey", "place")
+)
 query("rel_topk", O.base("user") + "\nSELECT src, sum(weight) AS strength FROM arcs GROUP BY src ORDER BY strength DESC, src LIMIT 10 OFFSET 5")(lambda spark, d: graphs.g_user(spark, d).arcs.groupBy("src").agg(F.sum("weight").alias("strength")).orderBy(F.desc("strength"), "src").offset(5).limit(10))
 query("rel_topk_group", "SELECT c_nationkey, c_custkey FROM customer QUALIFY row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) <= 3")(lambda spark, d: table(spark, d, "customer").withColumn("n", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("n <= 3").select("c_nationkey", "c_custkey"))
 
