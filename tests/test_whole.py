@@ -35,3 +35,23 @@ def test_every_row_has_its_place(spark):
 def test_the_sort_returns_all_orders(spark):
     got = catalogue.queries()["rel_sort_all"](spark, "/root/testdata/sf0.001")
     assert got.count() == spark.read.parquet("/root/testdata/sf0.001/orders.parquet").count() > 100
+
+
+def test_larger_graphs_grow_too(spark):
+    n = 160
+    arcs = spark.createDataFrame([(a, b, 1.0) for a in range(n) for b in range(n) if a != b and (a + b) % 3], "src bigint, dst bigint, weight double")
+    g = graphs.graph(arcs, directed=True)
+    m = g.arcs.count()
+    absent = n * (n - 1) - m
+    assert m > 16_000
+    for share in (0.25, 1.0):
+        own = graphs.denser(g, share).arcs
+        assert own.count() == own.select("src", "dst").distinct().count() == m + int(share * min(m, absent))
+
+
+def test_the_denser_workload_counts_its_arcs(spark, monkeypatch):
+    arcs = spark.createDataFrame([(a, b, 1.0) for a in range(1, 131) for b in range(1, 131) if a != b], "src bigint, dst bigint, weight double").where("src < 129 or dst < 100")
+    monkeypatch.setattr(graphs, "g_user", lambda spark, d: graphs.graph(arcs, directed=True))
+    rows = catalogue.queries()["w11_denser_graphs"](spark, "").collect()
+    m, absent = arcs.count(), 130 * 129 - arcs.count()
+    assert m > 16_000 and [r["arcs"] for r in rows] == [m + absent // 4, m + absent]

@@ -283,6 +283,12 @@ def densify(g: Graph, m: int, seed: int = 42) -> Graph:
     return Graph(g.nodes, g.arcs.select("src", "dst", "weight").union(new), g.directed)
 
 
+def denser(g: Graph, share: float) -> Graph:
+    """Adds ``share`` (0 to 1) times as many arcs as the graph has, or as are absent where these are fewer; so any graph that is not complete can grow."""
+    n, m = g.nodes.count(), g.arcs.where("src <> dst").count()
+    return densify(g, g.arcs.count() + int(share * min(m, n * (n - 1) - m)))
+
+
 def to_adjacency(trans: DataFrame) -> DataFrame:
     """(id, nbrs): each node's out-arcs in the order of their ends."""
     return trans.groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list(F.struct("dst", "p", "step"))).alias("nbrs"))

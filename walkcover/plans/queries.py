@@ -349,6 +349,9 @@ query("m65_components", _CC + "SELECT id, min(root) AS root FROM r GROUP BY id")
 query("m66_densify", O.base("user") + f",\nab AS (SELECT x.id src, y.id dst FROM nodes x CROSS JOIN nodes y WHERE x.id <> y.id AND NOT EXISTS (SELECT 1 FROM arcs WHERE src = x.id AND dst = y.id)), pick AS (SELECT src, dst, {unit_draw_sql('src', 'dst')} AS u FROM ab ORDER BY u, src, dst LIMIT greatest(0, 10000 - (SELECT count(*) FROM arcs))) SELECT src, dst, weight FROM arcs UNION ALL SELECT src, dst, 1 + floor(u * 10) FROM pick")(
     lambda spark, d: graphs.densify(graphs.g_user(spark, d), 10000).arcs
 )
+query("m66_densify_share", O.base("user") + f",\nab AS (SELECT x.id src, y.id dst FROM nodes x CROSS JOIN nodes y WHERE x.id <> y.id AND NOT EXISTS (SELECT 1 FROM arcs WHERE src = x.id AND dst = y.id)), pick AS (SELECT src, dst, {unit_draw_sql('src', 'dst')} AS u FROM ab ORDER BY u, src, dst LIMIT (SELECT least((SELECT count(*) FROM arcs), (SELECT count(*) FROM ab)) // 4)) SELECT src, dst, weight FROM arcs UNION ALL SELECT src, dst, 1 + floor(u * 10) FROM pick")(
+    lambda spark, d: (lambda g: graphs.denser(Graph(g.nodes, cut(g.arcs), g.directed), 0.25).arcs)(graphs.g_user(spark, d))
+)
 query("m67_knn_graph", "WITH u AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) v FROM embeddings), n AS (SELECT vec_id, list_transform(v, lambda x: x / sqrt(list_dot_product(v, v))) v FROM u), s AS (SELECT a.vec_id src, b.vec_id dst, round(list_dot_product(a.v, b.v), 9) w FROM n a JOIN n b ON a.vec_id <> b.vec_id) SELECT src, dst FROM s QUALIFY row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) <= 5")(
     lambda spark, d: graphs.knn(table(spark, d, "embeddings"), 5).select("src", "dst")
 )

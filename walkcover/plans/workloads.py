@@ -181,13 +181,15 @@ def _(spark, d):
 
 @query("w11_denser_graphs")
 def _(spark, d):
-    """Cost vectors as absent arcs are added; the mean cost of two fixed seeds."""
+    """Cost vectors as a quarter and as many absent arcs as there are arcs are added; arcs counted afterwards, and the mean cost of two fixed seeds."""
     g = graphs.g_user(spark, d)
+    g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
     parts = []
-    for m in (10_000, 16_000):
-        own = graphs.densify(g, m)
-        v = cost_vector(transitions(own), [1, 2], B, own.nodes, lagged=False)
-        parts.append(v.agg(F.lit(m).alias("arcs"), F.round(F.avg("cost"), 6).alias("mean_cost")))
+    for share in (0.25, 1.0):
+        own = graphs.denser(g, share)
+        own = Graph(own.nodes, cut(own.arcs), own.directed)
+        v = cost_vector(cut(transitions(own)), [1, 2], B, own.nodes, lagged=False)
+        parts.append(v.agg(F.lit(own.arcs.count()).alias("arcs"), F.round(F.avg("cost"), 6).alias("mean_cost")))
     return reduce(DataFrame.union, parts)
 
 
