@@ -28,8 +28,7 @@ CELLS = 1 << CELL_BITS
 #: Pseudo-count of a cell.
 SMOOTH = 0.5
 STEPS = 12
-#: Languages that a text may mix at most, and texts that are mixed at once.
-MOST_LANGUAGES = 3
+#: Texts that are mixed at once.
 TEXTS_AT_ONCE = 128
 UNKNOWN = "und"
 _LETTER = np.array([c if 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90 else 32 for c in range(256)], dtype=np.uint8)
@@ -92,7 +91,7 @@ def _em(count: np.ndarray, table: np.ndarray, allowed: np.ndarray) -> tuple[np.n
 def mixture(count: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(proportions over all languages, proportions over the selected ones) of each row of counts."""
     n_lang = len(table)
-    free, _ = _em(count, table, np.ones((len(count), n_lang), dtype=np.float32))
+    free, free_like = _em(count, table, np.ones((len(count), n_lang), dtype=np.float32))
     single = count @ np.log(table).T
     first = single.argmax(axis=1)
     order = np.argsort(-free, axis=1, kind="stable")
@@ -101,17 +100,16 @@ def mixture(count: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarra
     chosen[rows, first] = 1
     best = single[rows, first].astype(np.float64)
     price = 0.5 * np.log(np.maximum(count.sum(axis=1), 2))
-    for k in range(2, min(MOST_LANGUAGES, n_lang) + 1):
-        # Only texts whose k-th proportion is worth mentioning can gain by it.
-        some = np.flatnonzero(free[rows, order[:, k - 1]] > 0.02)
-        if not len(some):
-            break
-        allowed = np.zeros((len(some), n_lang), dtype=np.float32)
-        allowed[np.arange(len(some))[:, None], order[some, :k]] = 1
-        share, like = _em(count[some], table, allowed)
-        gain = like - (k - 1) * price[some] > best[some]
-        chosen[some[gain]] = share[gain]
-        best[some[gain]] = (like - (k - 1) * price[some])[gain]
+    for k in range(2, n_lang + 1):
+        share, like = free, free_like
+        if k < n_lang:
+            allowed = np.zeros((len(count), n_lang), dtype=np.float32)
+            allowed[rows[:, None], order[:, :k]] = 1
+            share, like = _em(count, table, allowed)
+        like = like - (k - 1) * price
+        gain = like > best
+        chosen[gain] = share[gain]
+        best[gain] = like[gain]
     return free, chosen
 
 
