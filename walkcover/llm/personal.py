@@ -286,7 +286,8 @@ def find(data: np.ndarray, offsets: np.ndarray, field: Field) -> Iterator[tuple[
             at = int(point[runs.start[h]] - point[offsets[i]])
             a, b = _value(raw[runs.start[h] : runs.end[h]].decode())
             s = (at + a, 3 + int(label[h]), at + b)
-            if all(s[2] <= x or s[0] >= y for x, _, y in base):
+            # A span that only overlaps a pattern's stays too, or the rest of a secret would not be masked.
+            if not any(x <= s[0] and s[2] <= y for x, _, y in base):
                 extra.append(s)
         yield text, base, sorted(base + extra)
 
