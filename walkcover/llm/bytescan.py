@@ -20,14 +20,22 @@ _STEP_INV = pow(_STEP, -1, 1 << 64)
 _powers = [np.ones(1, dtype=_U), np.ones(1, dtype=_U)]
 
 
+#: Entries of the power tables that a process keeps; those for a longer text go with it.
+POWERS_KEPT = 1 << 22
+
+
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers[0]) < n:
-        size = 1 << int(n - 1).bit_length()
-        for i, base in enumerate((_STEP, _STEP_INV)):
-            a = np.full(size, base, dtype=_U)
-            a[0] = 1
-            _powers[i] = np.cumprod(a, dtype=_U)
-    return _powers[0], _powers[1]
+    if len(_powers[0]) >= n:
+        return _powers[0], _powers[1]
+    size = 1 << int(n - 1).bit_length()
+    made = []
+    for base in (_STEP, _STEP_INV):
+        a = np.full(size, base, dtype=_U)
+        a[0] = 1
+        made.append(np.cumprod(a, dtype=_U, out=a))
+    if size <= POWERS_KEPT:
+        _powers[:] = made
+    return made[0], made[1]
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -88,19 +96,31 @@ class Runs:
         self.count = np.diff(self.first)
         self.row = np.repeat(np.arange(self.rows), self.count)
         self._sums: np.ndarray | None = None
+        self._down: np.ndarray | None = None
+
+    @classmethod
+    def covering(cls, data: np.ndarray, offsets: np.ndarray, start: np.ndarray) -> Runs:
+        """Words without gaps between them: each goes to the next one's first byte; every text that is not empty begins one."""
+        self = cls.__new__(cls)
+        self.data, self.offsets, self.rows = data, offsets, len(offsets) - 1
+        self.start, self.end = start, np.append(start[1:], len(data))[: len(start)]
+        self.first = np.searchsorted(start, offsets)
+        self.count = np.diff(self.first)
+        self.row = np.repeat(np.arange(self.rows), self.count)
+        self._sums = self._down = None
+        return self
 
     def sums(self, fold: np.ndarray | None = None) -> np.ndarray:
         """Prefix sums of the byte values times powers of an odd step; a difference, scaled back, hashes a range of bytes."""
         if self._sums is None:
-            up, _ = _power_tables(len(self.data) + 1)
+            up, self._down = _power_tables(len(self.data) + 1)
             out = np.zeros(len(self.data) + 1, dtype=_U)
             np.cumsum((_BYTE if fold is None else _BYTE[fold])[self.data] * up[: len(self.data)], out=out[1:])
             self._sums = out
         return self._sums
 
     def hashes(self, start: np.ndarray, end: np.ndarray, fold: np.ndarray | None = None) -> np.ndarray:
-        s = self.sums(fold)
-        _, down = _power_tables(len(self.data) + 1)
+        s, down = self.sums(fold), self._down
         return mix64((s[end] - s[start]) * down[start] + (end - start).astype(_U) * _U(0xA24BAED4963EE407))
 
     def words(self, fold: np.ndarray | None = None) -> np.ndarray:

@@ -23,14 +23,15 @@ from pyspark.sql import functions as F
 
 from . import bytescan as bs
 from .runtime import cut, ship, with_columns
+from .wordcache import WordTable
 from .worker import coder as kept_coder
 from .worker import tidy
 
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
-#: Words whose ids a worker remembers, some 40 bytes each, and letter runs; when there are more, it starts anew.
-CACHE_WORDS, CACHE_PARTS = 2_000_000, 150_000
+#: Letter runs whose ids a worker remembers; when there are more, it starts anew.
+CACHE_PARTS = 150_000
 #: Bytes of text that are encoded at once.
 SLICE = 1 << 20
 #: The letters, digits and marks of Latin-1 in the classes of the tokenizer's pattern.
@@ -39,27 +40,18 @@ _LATIN = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\xff]
 _ODD = re.compile("[\x00-\x1f\x7f-\xa9\xab-\xb4\xb6-\xb9\xbb-\xbf]")
 
 
-class WordIds:
-    """Ids of texts put together from remembered ids of their words, as no token of this vocabulary holds white space.
-
-    Words are known by 64-bit hashes of their bytes, in a large sorted table and a small one of late arrivals, so a text's words are looked up
-    in numpy and only new words are spelled in Python.
-    """
+class WordIds(WordTable):
+    """Ids of texts put together from remembered ids of their words, as no token of this vocabulary holds white space."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
         printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in printable]
         self.byte_char = {b: chr(b) for b in printable} | {b: chr(256 + n) for n, b in enumerate(rest)}
         self.parts: dict[str, bytes] = {}
-        self.forget()
-
-    def forget(self) -> None:
-        none = np.zeros(0, dtype=np.uint64)
-        self.old = self.new = (none, np.zeros(0, dtype=np.int64))
-        self.flat, self.first = np.zeros(0, dtype=np.uint32), np.zeros(1, dtype=np.int64)
 
     def _part(self, part: str) -> bytes:
         got = self.parts.get(part)
@@ -70,55 +62,20 @@ class WordIds:
             got = self.parts[part] = np.array([t.id for t in self.tokenizer.model.tokenize(spelled)], dtype="<u4").tobytes()
         return got
 
-    def spell(self, word: str) -> bytes:
+    def _word(self, word: str) -> bytes:
         if "<|" in word or max(word) > "\xff" or _ODD.search(word):
             return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
         return b"".join([self._part(p) for p in _LATIN.findall(word.lower())])
 
-    @staticmethod
-    def _look(table: tuple[np.ndarray, np.ndarray], keys: np.ndarray) -> np.ndarray:
-        """The number of each word, -1 where it is unknown."""
-        if not len(table[0]):
-            return np.full(len(keys), -1)
-        at = np.searchsorted(table[0], keys)
-        at[at == len(table[0])] = 0
-        return np.where(table[0][at] == keys, table[1][at], -1)
-
-    def _learn(self, keys: np.ndarray, words: list[str]) -> np.ndarray:
-        spelled = [self.spell(w) for w in words]
-        number = len(self.first) - 1 + np.arange(len(words))
-        self.first = np.concatenate([self.first, self.first[-1] + np.cumsum([len(x) // 4 for x in spelled])])
-        self.flat = np.concatenate([self.flat, np.frombuffer(b"".join(spelled), dtype="<u4")])
-        late = np.concatenate([self.new[0], keys]), np.concatenate([self.new[1], number])
-        if len(late[0]) * 4 > len(self.old[0]):
-            late = np.concatenate([self.old[0], late[0]]), np.concatenate([self.old[1], late[1]])
-            self.old = self.new = (late[0][:0], late[1][:0])
-            order = np.argsort(late[0])
-            self.old = late[0][order], late[1][order]
-        else:
-            order = np.argsort(late[0])
-            self.new = late[0][order], late[1][order]
-        return number
+    def spell(self, data: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        raw = data.tobytes()
+        spelled = [self._word(raw[a:b].decode()) for a, b in zip(start.tolist(), end.tolist(), strict=True)]
+        return np.frombuffer(b"".join(spelled), dtype="<u4"), np.array([len(x) // 4 for x in spelled])
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
         """The ids of each text of a slice, and END_ID."""
-        runs = bs.Runs(data, offsets)
-        keys, one, back = np.unique(runs.words(), return_index=True, return_inverse=True)
-        if len(self.first) + len(keys) > CACHE_WORDS:
-            self.forget()
-        number = self._look(self.old, keys)
-        number = np.where(number < 0, self._look(self.new, keys), number)
-        fresh = np.flatnonzero(number < 0)
-        if len(fresh):
-            raw = data.tobytes()
-            words = [raw[a:b].decode() for a, b in zip(runs.start[one[fresh]].tolist(), runs.end[one[fresh]].tolist(), strict=True)]
-            number[fresh] = self._learn(keys[fresh], words)
-        code = number[back]
-        size = self.first[code + 1] - self.first[code]
-        total = np.concatenate([[0], np.cumsum(size)])
-        ids = self.flat[np.arange(total[-1]) + np.repeat(self.first[code] - total[:-1], size)]
-        bound = total[runs.first].tolist()
-        end = np.array([END_ID], dtype="<u4")
+        ids, bound = self.ids_of(bs.Runs(data, offsets))
+        bound, end = bound.tolist(), np.array([END_ID], dtype="<u4")
         return [np.concatenate([ids[a:b], end]) for a, b in zip(bound, bound[1:], strict=False)]
 
 
