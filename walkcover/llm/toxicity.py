@@ -1,37 +1,40 @@
 """Toxicity by maximum-scoring segments over token log-odds.
 
 Training, on labelled documents only: each token's log-odds between toxic and clean documents under an informative Dirichlet
-prior (the two groups' pooled counts, a document counting once for a token), kept where its z-score is significant. A token counts as a whole word and as its first four and six
-bytes, so that unseen forms of a known stem still score; the longest known one decides. All other tokens carry one small
-negative score, so that a random text drifts down.
+prior (the two groups' pooled counts, a document counting once for a token), kept where the signed root of its likelihood ratio is significant. A
+token counts as a whole word and as its first four and six bytes, so that unseen forms of a known stem still score; the longest known one decides. All
+other tokens carry one small negative score, so that a random text drifts down.
 
 Scoring: one linear scan finds every maximal segment of positive score. Positive tokens are sparse, so the scan visits only them and takes the
 sums between them from prefix sums. Under the clean documents' score distribution the greatest segment follows an extreme-value
-law, whose rate solves the usual moment equation and whose scale comes from the clean training documents. A
-document's significant segments are summed in nats of evidence, and a logistic curve fitted on training documents turns that into 0 to 1.
+law, whose rate solves the usual moment equation and whose scale comes from clean documents. A document's evidence, in nats, is how unlikely its greatest
+segment is by that law, and what each other significant segment exceeds chance by. A logistic curve turns it into 0 to 1. Scale and curve are fitted on
+training documents that the tokens in question were not learned from: each of FOLDS parts is measured by a model of the other parts.
 
-Defined results: a null or tokenless text has no segment and gets the curve's least score. Rows are scored one by one, repeated or not;
-equal texts get equal scores. A label without a document, or with a null value, is ignored; without labels of both kinds all scores are 0.
-An empty table gives an empty result. Columns other than doc_id and text never enter a score.
+Defined results: a null or tokenless text has no segment, evidence 0 and so the curve's least score. Rows are scored one by one, repeated or not;
+equal texts get equal scores. A label without a document, or with a null value, is ignored; without labels of both kinds all scores are 0, and where no
+token is significant all scores are the toxic share. An empty table gives an empty result. Columns other than doc_id and text never enter a score.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bytescan as bs
 from .runtime import cut, hash_sample, ship, with_columns
 from .worker import tidy
 
-#: Labelled documents that are learned from at most, and tokens that are kept at most.
+#: Labelled documents that are learned from at most; so the tokens kept are some of the tokens of these.
 SAMPLE_BOUND = 40_000
-TOKEN_BOUND = 50_000
+#: Parts of the training documents, each measured by what the others teach.
+FOLDS = 4
 #: Pseudo-counts that the prior spreads over all tokens, as a share of the toxic documents' count.
 PRIOR_SHARE = 0.25
 LEAST_Z = 3.0
@@ -53,21 +56,24 @@ def features(runs: bs.Runs) -> list[np.ndarray]:
     return out
 
 
+COUNTED = [f"{kind}{k}" for k in range(FOLDS) for kind in ("clean", "toxic")]
+
+
 def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Columns toxic and text in; counts of each feature in toxic and in clean documents out."""
-    held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-    total = [0, 0]
-
-    def merged() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        key = np.concatenate([h[0] for h in held])
-        u, inv = np.unique(key, return_inverse=True)
-        out = u, *(np.bincount(inv, weights=np.concatenate([h[k] for h in held]), minlength=len(u)).astype(np.int64) for k in (1, 2))
-        held[:] = [out]
-        return out
+    """Columns toxic, fold and text in; out, for each feature, its documents by fold and kind. Token 0 stands for all tokens."""
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+    total = np.zeros(2 * FOLDS, dtype=np.int64)
+
+    def merged() -> tuple[np.ndarray, np.ndarray]:
+        u, inv = np.unique(np.concatenate([h[0] for h in held]), return_inverse=True)
+        n = np.zeros((len(u), 2 * FOLDS), dtype=np.int64)
+        np.add.at(n, inv, np.concatenate([h[1] for h in held]))
+        held[:] = [(u, n)]
+        return u, n
 
     for batch in batches:
-        toxic = np.asarray(batch.column(0)) == 1
-        for a, b, data, offsets in bs.slices(batch.column(1)):
+        cell = 2 * np.asarray(batch.column(1)) + (np.asarray(batch.column(0)) == 1)
+        for a, b, data, offsets in bs.slices(batch.column(2)):
             runs = bs.Runs(data, offsets, bs.LOOSE)
             for k, h in enumerate(features(runs)):
                 # Once for each document, as a text that repeats a word says no more about that word.
@@ -76,18 +82,17 @@ def _count_tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
                 new = np.ones(len(once), dtype=bool)
                 new[1:] = (h[once][1:] != h[once][:-1]) | (runs.row[once][1:] != runs.row[once][:-1])
                 once = once[new]
-                bad = toxic[a:b][runs.row[once]]
+                own = cell[a:b][runs.row[once]]
                 if k == 0:
-                    total[0] += int(bad.sum())
-                    total[1] += int((~bad).sum())
+                    total += np.bincount(own, minlength=2 * FOLDS)
                 u, inv = np.unique(h[once], return_inverse=True)
-                t = np.bincount(inv, weights=bad, minlength=len(u))
-                held.append((u, t, np.bincount(inv, minlength=len(u)) - t))
+                held.append((u, np.bincount(inv * 2 * FOLDS + own, minlength=len(u) * 2 * FOLDS).reshape(-1, 2 * FOLDS)))
             if len(held) > 60:
                 merged()
     if held:
-        u, t, c = merged()
-        yield pa.RecordBatch.from_arrays([pa.array(np.append(u.view(np.int64), 0)), pa.array(np.append(t, total[0])), pa.array(np.append(c, total[1]))], ["token", "toxic", "clean"])
+        u, n = merged()
+        n = np.concatenate([n, total[None]])
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(u.view(np.int64), 0)), *(pa.array(np.ascontiguousarray(c)) for c in n.T)], ["token", *COUNTED])
 
 
 @dataclass
@@ -99,7 +104,7 @@ class Model:
     other: float = -DRIFT
     rate: float = 1.0
     scale: float = 1.0
-    curve: tuple[float, ...] = (-50.0, 0.0, 0.0)
+    curve: tuple[float, float] = (-50.0, 0.0)
 
     def sieve(self) -> np.ndarray:
         out = np.zeros(1 << _TABLE_BITS, dtype=bool)
@@ -109,6 +114,8 @@ class Model:
     def scores(self, runs: bs.Runs, sieve: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The places of tokens that the model knows, and their scores."""
         n = len(runs.start)
+        if not len(self.token):
+            return np.zeros(0, dtype=np.int64), np.zeros(0)
         known, value = np.zeros(n, dtype=bool), np.zeros(n)
         for h in features(runs):
             at = np.flatnonzero(sieve[(h >> _U(64 - _TABLE_BITS)).astype(np.int64)] & ~known)
@@ -128,31 +135,25 @@ def segments(place: np.ndarray, value: np.ndarray, other: float) -> list[tuple[i
     A stack holds candidate segments with the sums before and after them; a new positive token is joined to the last candidate that
     begins lower and ends lower than it does, as often as there is one.
     """
-    stack: list[tuple[int, int, float, float]] = []
+    # With each candidate, the place of the nearest one before it that begins lower; searches follow these links, so all of them are linear.
+    stack: list[tuple[int, int, float, float, int]] = []
     total, last = 0.0, -1
     for p, v in zip(place.tolist(), value.tolist(), strict=True):
         left = total + other * (p - last - 1)
         total, last = left + v, p
         if v <= 0:
             continue
-        first, low, high = p, left, total
+        first, low, k = p, left, len(stack) - 1
         while True:
-            k = len(stack) - 1
             while k >= 0 and stack[k][2] >= low:
-                k -= 1
-            if k < 0 or stack[k][3] >= high:
+                k = stack[k][4]
+            if k < 0 or stack[k][3] >= total:
                 break
-            first, low = stack[k][0], stack[k][2]
+            first, _, low, _, link = stack[k]
             del stack[k:]
-        stack.append((first, p, low, high))
-    return [(a, b, high - low) for a, b, low, high in stack]
-
-
-def _evidence(found: list[tuple[int, int, float]], tokens: int, model: Model) -> tuple[float, int]:
-    """The nats by which significant segments exceed the greatest segment of a clean text of that length."""
-    floor = np.log(max(model.scale * tokens, 1.0))
-    over = [x for x in (model.rate * s - floor for _, _, s in found) if x > 0]
-    return float(sum(over)), len(over)
+            k = link
+        stack.append((first, p, low, total, k))
+    return [(a, b, high - low) for a, b, low, high, _ in stack]
 
 
 def _scan(model: Model, data: np.ndarray, offsets: np.ndarray, sieve: np.ndarray) -> Iterator[tuple[int, list[tuple[int, int, float]], bs.Runs]]:
@@ -164,27 +165,52 @@ def _scan(model: Model, data: np.ndarray, offsets: np.ndarray, sieve: np.ndarray
         yield i, segments(at[a:b] - runs.first[i], value[a:b], model.other) if b > a else [], runs
 
 
-def _measure(model: Model):
-    """Columns toxic and text in; for each text its tokens, the sum of its segments, the greatest, and its evidence."""
+def evidence(found: list[tuple[int, int, float]], tokens: int, rate: float, scale: float) -> float:
+    """Nats: minus the log of the chance that a clean text of that length has so great a segment, and every other significant segment's excess over chance."""
+    if not found or not tokens:
+        return 0.0
+    over = sorted((rate * s - np.log(max(scale * tokens, 1.0)) for *_, s in found), reverse=True)
+    expected = scale * tokens * np.exp(-rate * max(s for *_, s in found))
+    # Where little is expected, the chance is that expectation; its log is taken directly, as it may be too small for a number.
+    best = -np.log(-np.expm1(-expected)) if expected > 1e-12 else rate * max(s for *_, s in found) - np.log(scale * tokens)
+    return float(best + sum(x for x in over[1:] if x > 0))
+
+
+def probability(nats: np.ndarray, curve: tuple[float, float]) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(curve[0] + curve[1] * np.log1p(nats), -700, 700)))
+
+
+def _by_fold(models: list[Model], batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, int, list[tuple[int, int, float]]]]:
+    """(fold, toxic, tokens, segments) of each training text, by the model that did not learn from its fold."""
+    sieves = [m.sieve() for m in models]
+    for batch in batches:
+        toxic, fold = np.asarray(batch.column(0)), np.asarray(batch.column(1))
+        for k, model in enumerate(models):
+            at = np.flatnonzero(fold == k)
+            for a, _, data, offsets in bs.slices(batch.column(2).take(pa.array(at))):
+                for i, found, runs in _scan(model, data, offsets, sieves[k]):
+                    yield k, int(toxic[at[a + i]]), int(runs.count[i]), found
+
+
+def _chance(models: list[Model]):
+    """For each fold, its clean texts with tokens and the sum of what their greatest segments make of the extreme-value law, in micros."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sieve = model.sieve()
-        for batch in batches:
-            for a, b, data, offsets in bs.slices(batch.column(1)):
-                rows = []
-                for i, found, runs in _scan(model, data, offsets, sieve):
-                    rows.append((int(runs.count[i]), max((s for *_, s in found), default=0.0), sum(s for *_, s in found)))
-                cols = list(zip(*rows, strict=True))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(cols[0], type=pa.int64()), pa.array(cols[1], type=pa.float64()), pa.array(cols[2], type=pa.float64())], ["toxic", "tokens", "greatest", "total"])
+        out = np.zeros((FOLDS, 2), dtype=np.int64)
+        for k, toxic, tokens, found in _by_fold(models, batches):
+            if toxic == 0 and tokens:
+                out[k] += (1, round(1e6 * tokens * np.exp(-models[k].rate * max((s for *_, s in found), default=0.0))))
+        yield pa.RecordBatch.from_arrays([pa.array(range(FOLDS), type=pa.int32()), pa.array(out[:, 0].copy()), pa.array(out[:, 1].copy())], ["fold", "texts", "micros"])
 
     return run
 
 
-def inputs(tokens: np.ndarray, greatest: np.ndarray, total: np.ndarray, rate: float, scale: float) -> np.ndarray:
-    """The logistic curve's inputs: a constant, the capped evidence of the greatest segment, and of all positive segments."""
-    floor = np.log(np.maximum(scale * tokens, 1.0))
-    best = np.where(greatest > 0, np.clip(rate * greatest - floor, -10, 30), -10.0) / 10
-    return np.stack([np.ones(len(tokens)), best, np.log1p(np.maximum(total, 0))], axis=1)
+def _measure(models: list[Model]):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = [(toxic, evidence(found, tokens, models[k].rate, models[k].scale)) for k, toxic, tokens, found in _by_fold(models, batches)]
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], type=pa.int64()), pa.array([r[1] for r in rows], type=pa.float64())], ["toxic", "nats"])
+
+    return run
 
 
 def _rate(share: np.ndarray, score: np.ndarray) -> float:
@@ -212,6 +238,21 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0) -> np.ndarray:
     return w
 
 
+def _log_odds(t: Column, c: Column, nt: float, nc: float) -> Column:
+    """The log-odds of a token with t toxic and c clean documents of nt and nc, under the prior."""
+    weight = PRIOR_SHARE * min(nt, nc)
+    prior = (t + c) * (weight / max(nt + nc, 1.0))
+    odds = lambda n, total: F.log((n + prior) / (F.lit(total + weight) - n - prior))
+    return F.when(t + c > 0, odds(t, nt) - odds(c, nc)).otherwise(F.lit(0.0))
+
+
+def _root(t: Column, c: Column, nt: float, nc: float) -> Column:
+    """The signed root of the likelihood ratio between the token's own toxic share and that of all tokens."""
+    share = nt / (nt + nc)
+    part = lambda n, q: F.when(n > 0, n * F.log(n / ((t + c) * q))).otherwise(F.lit(0.0))
+    return F.signum(t - (t + c) * share) * F.sqrt(F.greatest(2 * (part(t, share) + part(c, 1 - share)), F.lit(0.0)))
+
+
 def fit(docs: DataFrame, labels: DataFrame) -> Model:
     """Learns from the labelled documents given; the caller leaves out held-out ones. Labels are a sample of SAMPLE_BOUND at most."""
     ship(docs.sparkSession)
@@ -220,32 +261,44 @@ def fit(docs: DataFrame, labels: DataFrame) -> Model:
     own = with_columns(docs, ["doc_id", "text"]).where("text is not null").join(label, "doc_id").select("toxic", "text")
     # Copies of one text are one document; the sample's bound holds for this shuffle too.
     own = cut(docs.sparkSession, own.groupBy("text").agg(F.max("toxic").alias("toxic")).select("toxic", "text"))
-    counts = own.mapInArrow(tidy(_count_tokens), "token long, toxic long, clean long").groupBy("token").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    own = own.withColumn("fold", F.pmod(F.xxhash64(F.lit(29), "text"), F.lit(FOLDS))).select("toxic", "fold", "text")
+    counts = own.mapInArrow(tidy(_count_tokens), "token long, " + ", ".join(f"{c} long" for c in COUNTED)).groupBy("token").agg(*[F.sum(c).alias(c) for c in COUNTED])
+    counts = cut(docs.sparkSession, counts)
     whole = counts.where("token = 0").first()
-    if whole is None or not whole["toxic"] or not whole["clean"]:
+    if whole is None:
         return Model()
-    nt, nc = float(whole["toxic"]), float(whole["clean"])
-    weight = PRIOR_SHARE * min(nt, nc)
-    prior = (F.col("toxic") + F.col("clean")) * (weight / (nt + nc))
-    odds = lambda n, total: F.log((F.col(n) + prior) / (F.lit(total + weight) - F.col(n) - prior))
-    scored = counts.where("token <> 0 and toxic > 2").select("token", "toxic", "clean", (odds("toxic", nt) - odds("clean", nc)).alias("delta"), F.sqrt(1 / (F.col("toxic") + prior) + 1 / (F.col("clean") + prior)).alias("sd"))
-    best = scored.where((F.col("delta") / F.col("sd") >= LEAST_Z) & (F.col("delta") > DRIFT)).orderBy(F.desc(F.col("delta") / F.col("sd")), "token").limit(TOKEN_BOUND).toPandas()
-    if not len(best):
+    clean, toxic = (np.array([whole[f"{kind}{k}"] for k in range(FOLDS)], dtype=float) for kind in ("clean", "toxic"))
+    if not clean.sum() or not toxic.sum():
         return Model()
-    token = best["token"].to_numpy(dtype=np.int64).view(_U)
-    order = np.argsort(token)
-    model = Model(token[order], best["delta"].to_numpy()[order] - DRIFT)
-    seen = own.mapInArrow(tidy(_measure(model)), "toxic long, tokens long, greatest double, total double").toPandas()
-    toxic = seen["toxic"].to_numpy()
-    tokens, greatest, total = (seen[c].to_numpy(dtype=float) for c in ("tokens", "greatest", "total"))
-    clean = best["clean"].to_numpy(dtype=float)
-    share = np.append(clean + 0.5, max(nc - clean.sum(), 1.0))
-    model.rate = _rate(share / share.sum(), np.append(best["delta"].to_numpy() - DRIFT, model.other))
-    base = (toxic == 0) & (tokens > 0)
+    # One view of the counts for each fold, without it, and one of all.
+    views = [[k for k in range(FOLDS) if k != left] for left in range(FOLDS + 1)]
+    columns = []
+    for v, folds in enumerate(views):
+        nt, nc = float(toxic[folds].sum()), float(clean[folds].sum())
+        t, c = (sum((F.col(f"{kind}{k}") for k in folds), F.lit(0)).cast("double") for kind in ("toxic", "clean"))
+        columns += [(delta if nt and nc else F.lit(0.0)).alias(f"delta{v}") for delta in [_log_odds(t, c, nt, nc)]]
+        columns += [(_root(t, c, nt, nc) if nt and nc else F.lit(0.0)).alias(f"z{v}"), c.alias(f"clean{v}_all")]
+    scored = counts.where("token <> 0").select("token", *columns)
+    chosen = [(F.col(f"z{v}") >= LEAST_Z) & (F.col(f"delta{v}") > DRIFT) for v in range(len(views))]
+    table = scored.where(reduce(lambda a, b: a | b, chosen)).toPandas().sort_values("token")
+    models = []
+    for v, folds in enumerate(views):
+        best = table[(table[f"z{v}"] >= LEAST_Z) & (table[f"delta{v}"] > DRIFT)]
+        token, value, n = best["token"].to_numpy(dtype=np.int64).view(_U), best[f"delta{v}"].to_numpy() - DRIFT, best[f"clean{v}_all"].to_numpy()
+        order = np.argsort(token)
+        models.append(Model(token[order], value[order]))
+        share = np.append(n[order] + 0.5, max(clean[folds].sum() - n.sum(), 1.0))
+        models[-1].rate = _rate(share / share.sum(), np.append(value[order], models[-1].other))
     # The expected number of segments above s in n tokens is scale * n * exp(-rate * s); this scale makes the clean documents' mean exactly one.
-    model.scale = float(max(base.sum(), 1) / max((tokens[base] * np.exp(-np.minimum(model.rate * greatest[base], 500))).sum(), 1.0))
-    model.curve = tuple(_logistic(inputs(tokens, greatest, total, model.rate, model.scale), (toxic == 1).astype(float)))
-    return model
+    seen = own.mapInArrow(tidy(_chance(models[:-1])), "fold int, texts long, micros long").groupBy("fold").agg(F.sum("texts").alias("texts"), F.sum("micros").alias("micros")).collect()
+    for r in seen:
+        models[r["fold"]].scale = max(r["texts"], 1) / max(r["micros"] / 1e6, 1.0)
+    models[-1].scale = max(sum(r["texts"] for r in seen), 1) / max(sum(r["micros"] for r in seen) / 1e6, 1.0)
+    # Sorted, so that the sums below do not depend on the order in which tasks end.
+    nats = own.mapInArrow(tidy(_measure(models[:-1])), "toxic long, nats double").toPandas().sort_values(["toxic", "nats"])
+    curve = _logistic(np.stack([np.ones(len(nats)), np.log1p(nats["nats"].to_numpy())], axis=1), (nats["toxic"] == 1).to_numpy(dtype=float))
+    models[-1].curve = float(curve[0]), max(float(curve[1]), 0.0)
+    return models[-1]
 
 
 def _score(model: Model, keep: list[str]):
@@ -254,17 +307,14 @@ def _score(model: Model, keep: list[str]):
         for batch in batches:
             names = batch.schema.names
             for a, b, data, offsets in bs.slices(batch.column(names.index("text"))):
-                tokens, greatest, total, passages = [], [], [], []
+                nats, passages = [], []
                 for i, found, runs in _scan(model, data, offsets, sieve):
                     n = int(runs.count[i])
                     floor = np.log(max(model.scale * n, 1.0))
-                    tokens.append(n)
-                    greatest.append(max((s for *_, s in found), default=0.0))
-                    total.append(sum(s for *_, s in found))
+                    nats.append(evidence(found, n, model.rate, model.scale))
                     at, base = int(runs.first[i]), int(offsets[i])
                     passages.append([{"start": int(runs.start[at + x]) - base, "end": int(runs.end[at + y]) - base, "nats": s * model.rate - floor} for x, y, s in found if s * model.rate > floor])
-                z = inputs(np.array(tokens, dtype=float), np.array(greatest), np.array(total), model.rate, model.scale) @ np.array(model.curve)
-                score = 1 / (1 + np.exp(-np.clip(z, -40, 40)))
+                score = probability(np.array(nats), model.curve)
                 own = [batch.column(names.index(n)).slice(a, b - a) for n in keep]
                 yield pa.RecordBatch.from_arrays([*own, pa.array(score), pa.array(passages, type=PASSAGES)], [*keep, "toxic_score", "passages"])
 
