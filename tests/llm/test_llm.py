@@ -383,10 +383,34 @@ def test_url_rules_and_model(spark):
 
 
 def test_url_probabilities_sum_to_one(spark):
-    grams = ["^^a", "^ab", "abc", "bc$", "^^a", "^aa", "aa$"]
-    counts = spark.createDataFrame([(g, n, 1) for g, n in Counter(grams).items()], "gram string, good bigint, bad bigint")
-    table = {r["gram"]: r["ratio"] for r in urlfilter.score_table(spark, counts).collect()}
-    assert len(table) == urlfilter.ALPHABET**3 and all(np.isfinite(x) for x in table.values())
+    """Behind every kept context of every order, both models' probabilities sum to one; and they equal a plain recursion."""
+    rng = random.Random(4)
+    grams = ["".join(rng.choice("ab^") for _ in range(4)) + rng.choice("abc$") for _ in range(400)]
+    n = {s: Counter(grams[k::2]) for k, s in enumerate(("good", "bad"))}
+    counts = spark.createDataFrame([(g, n["good"][g], n["bad"][g]) for g in set(grams)], "gram string, good bigint, bad bigint")
+
+    def plain(side, gram):
+        own = Counter()
+        for g, m in n[side].items():
+            own[g[-len(gram) :]] += m
+        if len(gram) == 1:
+            return (own[gram] + 1) / (sum(own.values()) + urlfilter.ALPHABET)
+        followers = {g: m for g, m in own.items() if g[:-1] == gram[:-1] and m}
+        shorter = plain(side, gram[1:])
+        return (own[gram] + len(followers) * shorter) / (sum(followers.values()) + len(followers)) if followers else shorter
+
+    for k, t in enumerate(urlfilter.probabilities(spark, counts, common=0.02)):
+        rows = t.collect()
+        sums = Counter()
+        for r in rows:
+            sums[r["gram"][:-1], "good"] += r["p_good"]
+            sums[r["gram"][:-1], "bad"] += r["p_bad"]
+        assert all(v == pytest.approx(1) for v in sums.values()) and len(rows) * 2 == len(sums) * urlfilter.ALPHABET
+        for r in rng.sample(rows, 20):
+            assert (r["p_good"], r["p_bad"]) == (pytest.approx(plain("good", r["gram"])), pytest.approx(plain("bad", r["gram"])))
+        if k > 1:
+            want = {g[-k - 1 : -1] for g in grams if sum(h[-k - 1 : -1] == g[-k - 1 : -1] for h in grams) >= 0.02 * len(grams)}
+            assert {c for c, _ in sums} == want
 
 
 def test_sample_is_bounded(spark):

@@ -1,11 +1,12 @@
 """Language identification by multilingual mixtures.
 
-Every labelled document adds its byte trigrams (letters only, A-Z in lower case, anything else a gap) to its language's hashed counts. A text
+Every labelled document adds the byte trigram around each of its letters (A-Z in lower case, bytes from 128 on are letters, anything else a gap) to its
+language's hashed counts. A text
 is a mixture of languages: expectation-maximisation finds the proportions that make its trigrams likeliest, then the languages are
 added in that order for as long as the penalised likelihood rises, and the greatest proportion names the text.
 
 Defined results: a null text, or one without any Unicode letter, is `und` with score 0; so is every text if nothing could be learned. Ties go to the
-language that sorts first. Rows are judged one by one, repeated or not. An empty table gives an empty result. Columns other than doc_id and
+language that sorts first. The score of a text is never more than its trigrams earn: without evidence all languages have equal shares. Rows are judged one by one, repeated or not. An empty table gives an empty result. Columns other than doc_id and
 text never enter a prediction, and a null lang teaches nothing.
 """
 
@@ -35,16 +36,14 @@ _LETTER = np.array([c if 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90
 
 
 def cells(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Each trigram's cell and text. Trigrams of gaps alone, or around a gap in the middle, say nothing and are left out."""
-    if len(data) < 3:
-        return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
+    """The cell and text of the trigram around each letter; a gap stands before and after every text, so any letter has one."""
     x = _LETTER[data].astype(np.uint32)
-    ok = x[1:-1] != 32
-    for k in (1, 2):
-        back = offsets[1:] - k
-        ok[back[(back >= offsets[:-1]) & (back < len(ok))]] = False
-    at = np.flatnonzero(ok)
-    code = ((x[at] << np.uint32(16)) | (x[at + 1] << np.uint32(8)) | x[at + 2]) * np.uint32(0x9E3779B1)
+    full = np.diff(offsets) > 0
+    left, right = np.roll(x, 1), np.roll(x, -1)
+    left[offsets[:-1][full]] = 32
+    right[offsets[1:][full] - 1] = 32
+    at = np.flatnonzero(x != 32)
+    code = ((left[at] << np.uint32(16)) | (x[at] << np.uint32(8)) | right[at]) * np.uint32(0x9E3779B1)
     row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))[at]
     return (code >> np.uint32(32 - CELL_BITS)).astype(np.int64), row
 
@@ -80,30 +79,34 @@ def fit(docs: DataFrame) -> tuple[list[str], np.ndarray]:
 
 def _em(count: np.ndarray, table: np.ndarray, allowed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Proportions (zero where not allowed) and log-likelihood of each row of counts."""
-    total = np.maximum(count.sum(axis=1, keepdims=True), 1)
-    share = (allowed / allowed.sum(axis=1, keepdims=True)).astype(np.float32)
+    total = count.sum(axis=1, keepdims=True)
+    share = allowed / allowed.sum(axis=1, keepdims=True)
+    # A text without a trigram keeps the equal proportions that it begins with.
+    some, total = total[:, 0] > 0, np.maximum(total, 1)
     for _ in range(STEPS):
-        share = share * ((count / (share @ table)) @ table.T) / total
-        share /= np.maximum(share.sum(axis=1, keepdims=True), 1e-30)
+        new = share * ((count / (share @ table)) @ table.T) / total
+        share = np.where(some[:, None], new / np.maximum(new.sum(axis=1, keepdims=True), 1e-30), share)
     return share, (count * np.log(share @ table)).sum(axis=1, dtype=np.float64)
 
 
 def mixture(count: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(proportions over all languages, proportions over the selected ones) of each row of counts."""
     n_lang = len(table)
-    free, free_like = _em(count, table, np.ones((len(count), n_lang), dtype=np.float32))
+    # Double precision, so that a text's rounded score does not depend on the texts beside it.
+    count, table = count.astype(np.float64), table.astype(np.float64)
+    free, free_like = _em(count, table, np.ones((len(count), n_lang)))
     single = count @ np.log(table).T
     first = single.argmax(axis=1)
     order = np.argsort(-free, axis=1, kind="stable")
     rows = np.arange(len(count))
-    chosen = np.zeros((len(count), n_lang), dtype=np.float32)
+    chosen = np.zeros((len(count), n_lang))
     chosen[rows, first] = 1
     best = single[rows, first].astype(np.float64)
     price = 0.5 * np.log(np.maximum(count.sum(axis=1), 2))
     for k in range(2, n_lang + 1):
         share, like = free, free_like
         if k < n_lang:
-            allowed = np.zeros((len(count), n_lang), dtype=np.float32)
+            allowed = np.zeros((len(count), n_lang))
             allowed[rows[:, None], order[:, :k]] = 1
             share, like = _em(count, table, allowed)
         like = like - (k - 1) * price
@@ -133,8 +136,8 @@ def _predict(names: list[str], table: np.ndarray):
                         if not ascii_letter[n] and not any(c.isalpha() for c in data[offsets[n] : offsets[n + 1]].tobytes().decode()):
                             continue
                         top = int(chosen[i].argmax())
-                        lang[n], score[n] = names[top], min(1.0, float(free[i, top]))
-                        found[n] = [{"lang": names[j], "share": float(chosen[i, j])} for j in np.flatnonzero(chosen[i] > 0)]
+                        lang[n], score[n] = names[top], min(1.0, round(float(free[i, top]), 6))
+                        found[n] = [{"lang": names[j], "share": round(float(chosen[i, j]), 6)} for j in np.flatnonzero(chosen[i] > 0)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, rows), pa.array(lang), pa.array(score), pa.array(found, type=MIX)], ["doc_id", "lang_pred", "score", "mixture"])
 
     return run

@@ -8,7 +8,8 @@ No step lists the pairs of a group. Equal sets collapse to one representative. I
 sketches links documents whose estimated similarity is SKETCH_FLOOR or more, and returns at most one edge for each member; a
 document pair at 0.85 lies below that floor about once in a million. The components of these edges are then confirmed: each
 component's whole sets meet in cells of bounded size, and a search by exact intersections returns at most one edge for each
-member. A bucket or component beyond a cell's size is dealt into chunks, and every pair of chunks meets in one cell, so nothing is capped.
+member. A bucket or component beyond a cell's size is dealt into chunks, each with a copy of the least member; only members that this does not link with the
+others meet all chunks, so a group of m near copies costs rows in proportion to m, and nothing is capped.
 
 Defined results: words are runs of anything but the space and bytes 9 to 13, with A-Z in lower case; fewer than five words are one
 shingle; a null or wordless text has an empty set and is linked with nothing. A null doc_id is linked with nothing, and its component_id is
@@ -24,7 +25,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import Window
 
 from . import bytescan as bs
 from .components import EDGE, components
@@ -39,8 +39,10 @@ BANDS = 2 * PERMUTATIONS // BAND_ROWS
 PERCENT = 85
 SKETCH_FLOOR = 0.68
 #: Members of a chunk, and bytes of the sets of a chunk.
-CHUNK_ROWS = 2048
+CHUNK_ROWS = 512
 CHUNK_BYTES = 24 << 20
+#: Times that members outside a large group's largest part are searched with its best linked member before they meet all others.
+HUB_ROUNDS = 2
 _U = np.uint64
 _rng = np.random.default_rng(20_011)
 _XOR = _rng.integers(0, 1 << 63, PERMUTATIONS, dtype=np.uint64) * _U(2) + _rng.integers(0, 2, PERMUTATIONS, dtype=np.uint64)
@@ -256,23 +258,68 @@ def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _full_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Columns doc_id, root, chunks, text."""
+    """Columns doc_id, cells, text."""
     for batch in batches:
-        for a, b, data, offsets in bs.slices(batch.column(3)):
+        for a, b, data, offsets in bs.slices(batch.column(2)):
             sets = [s.tobytes() for s in shingle_sets(data, offsets)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(k).slice(a, b - a) for k in range(3)), pa.array(sets, type=pa.binary())], ["doc_id", "root", "chunks", "shingles"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(k).slice(a, b - a) for k in range(2)), pa.array(sets, type=pa.binary())], ["doc_id", "cells", "shingles"])
+
+
+def _linked(spark: SparkSession, members: DataFrame, search: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The components that ``search`` finds inside groups, as (id, root).
+
+    ``members`` has key, chunks and doc_id, ``chunks`` being the number of cells that the group needs. ``search`` takes cells (key, x, y, doc_id) and returns
+    spanning edges of each. Groups of one cell are searched whole. In the others each chunk is searched with the group's least member; members outside the
+    group's largest part are then dealt anew and searched with the member that has most edges so far, HUB_ROUNDS times at most. Whoever is still
+    outside (x) meets every chunk (y), so no link is lost, and a group around one text never comes to that.
+    """
+    zero = F.lit(0).cast("long")
+    chunk = lambda n: F.sequence(zero, F.col(n) - 1)
+    large = members.where("chunks > 1")
+    least = large.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.max("chunks").alias("chunks"))
+    own = members.select("key", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).alias("x"), zero.alias("y"), "doc_id")
+    copies = least.select("key", F.explode(chunk("chunks")).alias("x"), zero.alias("y"), "doc_id")
+    # The least member's own chunk has it already.
+    copies = copies.join(least.select("key", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).alias("x")), ["key", "x"], "left_anti")
+    edges = cut(spark, search(own.unionByName(copies)))
+    found = components(spark, edges)
+    if least.isEmpty():
+        return found
+    for turn in range(HUB_ROUNDS + 1):
+        placed = large.join(found, large["doc_id"] == found["id"], "left").select("key", "chunks", "doc_id", F.coalesce("root", "doc_id").alias("root"))
+        parts = placed.groupBy("key", "root").agg(F.count("*").alias("n"))
+        main = parts.groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.sum("n").alias("all"), F.max("n").alias("most"))
+        # A group in one part has no one left to ask.
+        left = placed.join(main.where("all > most"), "key")
+        left = cut(spark, left.withColumn("odd_chunks", F.ceil((F.col("all") - F.col("most")) * F.col("chunks") / F.col("all")).cast("long")))
+        if left.isEmpty():
+            break
+        odd = left.where("root <> main")
+        if turn < HUB_ROUNDS:
+            degree = edges.select(F.explode(F.array("a", "b")).alias("doc_id")).groupBy("doc_id").agg(F.count("*").alias("degree"))
+            hub = left.join(degree, "doc_id").groupBy("key").agg(F.max_by("doc_id", F.struct("degree", "doc_id")).alias("doc_id"), F.max("odd_chunks").alias("odd_chunks"))
+            dealt = odd.select("key", F.pmod(F.xxhash64(F.lit(turn + 1), "doc_id"), F.col("odd_chunks")).alias("x"), zero.alias("y"), "doc_id")
+            cells = dealt.union(hub.select("key", F.explode(chunk("odd_chunks")).alias("x"), zero.alias("y"), "doc_id"))
+        else:
+            at = F.xxhash64("doc_id")
+            cells = left.select("key", F.explode(chunk("odd_chunks")).alias("x"), F.pmod(at, F.col("chunks")).alias("y"), "doc_id")
+            cells = cells.union(odd.select("key", F.pmod(at, F.col("odd_chunks")).alias("x"), F.explode(chunk("chunks")).alias("y"), "doc_id"))
+        more = cut(spark, search(cells.distinct()))
+        edges = edges.union(more)
+        found = components(spark, more.union(found.select(F.col("root").alias("a"), F.col("id").alias("b"))))
+    return found
 
 
-def _cells(df: DataFrame, group: str) -> DataFrame:
-    """Deals each group into ``chunks`` chunks; each member meets every chunk of its group in one cell (x, y)."""
-    own = F.pmod(F.xxhash64("doc_id"), F.col("chunks"))
-    df = df.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
-    df = df.withColumn("x", F.least("own", "other")).withColumn("y", F.greatest("own", "other")).drop("own", "other", "chunks")
-    return df.repartition(group, "x", "y").sortWithinPartitions(group, "x", "y", "doc_id")
+def _dealt(df: DataFrame) -> DataFrame:
+    return df.repartition("key", "x", "y").sortWithinPartitions("key", "x", "y", "doc_id")
 
 
 def classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every document."""
+    return _classes(spark, docs).drop("line")
+
+
+def _classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     ship(spark)
     own = with_columns(docs, ["doc_id", "text"])
     sketched = cut(spark, own.mapInArrow(tidy(_sketch), SKETCHED).withColumn("line", F.monotonically_increasing_id()))
@@ -281,21 +328,27 @@ def classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     reps = full.select("line", "doc_id", "bands", "bits").join(same.select("line"), "line", "left_semi")
 
     keys = reps.select("doc_id", F.explode("bands").alias("key"))
-    shared = keys.withColumn("n", F.count("*").over(Window.partitionBy("key"))).where("n > 1")
-    shared = shared.select("doc_id", "key", F.ceil(F.col("n") / CHUNK_ROWS).cast("long").alias("chunks"))
-    buckets = _cells(shared.join(reps.select("doc_id", "bits"), "doc_id"), "key").select("key", "x", "y", "doc_id", "bits")
-    guess = components(spark, buckets.mapInArrow(tidy(_link_buckets), EDGE))
+    shared = keys.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    shared = keys.join(shared, "key").select("key", F.ceil(F.col("n") / CHUNK_ROWS).cast("long").alias("chunks"), "doc_id")
+    bits = reps.select("doc_id", "bits")
+    guess = _linked(spark, cut(spark, shared), lambda cells: _dealt(cells.join(bits, "doc_id")).select("key", "x", "y", "doc_id", "bits").mapInArrow(tidy(_link_buckets), EDGE))
 
     weight = guess.join(same.groupBy("doc_id").agg(F.sum("n_shingles").alias("n")), guess["id"] == F.col("doc_id")).groupBy("root").agg(F.count("*").alias("members"), (F.sum("n") * 8).alias("bytes"))
     weight = weight.select("root", F.greatest(F.ceil(F.col("members") / CHUNK_ROWS), F.ceil(F.col("bytes") / CHUNK_BYTES)).cast("long").alias("chunks"))
-    member = cut(spark, guess.join(weight, "root").select(F.col("id").alias("doc_id"), "root", "chunks"))
-    sets = own.where("text is not null").join(member, "doc_id").select("doc_id", "root", "chunks", "text").mapInArrow(tidy(_full_sets), "doc_id long, root long, chunks long, shingles binary")
-    confirmed = _cells(sets, "root").select("root", "x", "y", "doc_id", "shingles").mapInArrow(tidy(_confirm), EDGE)
-    linked = components(spark, confirmed)
+    members = cut(spark, guess.join(weight, "root").select(F.col("root").alias("key"), "chunks", F.col("id").alias("doc_id")))
+    text = own.where("text is not null")
+
+    def confirm(cells: DataFrame) -> DataFrame:
+        # A document's set is made once, and copied to its cells afterwards.
+        places = cells.groupBy("doc_id").agg(F.collect_list(F.struct("key", "x", "y")).alias("cells"))
+        sets = text.join(places, "doc_id").select("doc_id", "cells", "text").mapInArrow(tidy(_full_sets), "doc_id long, cells array<struct<key:long,x:long,y:long>>, shingles binary")
+        return _dealt(sets.select("doc_id", F.inline("cells"), "shingles")).select("key", "x", "y", "doc_id", "shingles").mapInArrow(tidy(_confirm), EDGE)
+
+    linked = _linked(spark, members, confirm)
 
     named = same.join(linked, same["doc_id"] == linked["id"], "left").select("hi", "lo", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
-    out = sketched.select("doc_id", "n_shingles", "hi", "lo").join(named, ["hi", "lo", "n_shingles"], "left")
-    out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+    out = sketched.select("line", "doc_id", "n_shingles", "hi", "lo").join(named, ["hi", "lo", "n_shingles"], "left")
+    out = out.select("line", "doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 

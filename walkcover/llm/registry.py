@@ -48,7 +48,7 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = media.encode(table(spark, sf_dir, "documents"))
     feature = F.concat_ws(":", F.size("pairs").cast("string"), F.sha1(F.concat_ws(",", F.transform(F.arrays_zip("times", "pairs"), lambda x: F.concat_ws("@", x["pairs"].cast("string"), x["times"].cast("string"))))))
-    return got.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"))
+    return got.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"), "times", "pairs")
 
 
 def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,15 +1,16 @@
 """URL filters: allow and block rules, and for other URLs a character language-model ratio. DataFrame functions only.
 
-URLs that a rule accepts and URLs that a rule rejects train two Markov models of variable order: an interpolation of orders two, one and
-none, in which each context's own number of distinct followers sets how far it is trusted. A URL's score is the
-difference of its log-likelihoods divided by its length. The threshold is the one with the least balanced error on the ruled URLs.
+URLs that a rule accepts and URLs that a rule rejects train two Markov models of variable order: a character is predicted from the longest context of up to
+ORDER characters before it that is common enough, and each context's own number of distinct followers sets how far it is trusted against the next shorter
+one. A URL's score is the difference of its log-likelihoods divided by its length. The threshold is the one with the least balanced error on one in
+HELD of the ruled URLs, chosen by a hash of the URL, which the models are not trained on; all of them serve if those are of one kind.
 
-Counting keeps at most ALPHABET**3 rows in each task before it shuffles. The score table has a row for each character trigram, so
-its size is fixed, and it is broadcast.
+A context of two or more characters is kept if it makes up COMMON or more of all training characters. So each order has 1 / COMMON contexts at most, and its
+table 1 / COMMON * ALPHABET rows of some 40 bytes, whatever the input's size; these tables are broadcast.
 
 Defined results: host and path of a null URL, or one without `://`, are empty; no rule fits, and the score is that of the
 empty string. Rows are judged one by one, repeated or not; a null page_id stays null. If no URL is accepted or none is rejected by a rule, the
-score is 0 and the verdict allow. An empty table gives an empty result. Columns other than page_id and url are ignored.
+score is 0 and the verdict allow. An empty table gives an empty result. Columns other than page_id and url are ignored. Query string and fragment are not scored.
 """
 
 from __future__ import annotations
@@ -25,9 +26,14 @@ RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.
 #: Characters of the models: letters, 0 for any digit, punctuation, * for anything else, and the ends of a URL.
 CHARACTERS = "abcdefghijklmnopqrstuvwxyz0./-_~:%+=,@!()*^$"
 ALPHABET = len(CHARACTERS)
-#: Scores are cut into steps of this size when the threshold is sought, between -STEPS_MOST and STEPS_MOST steps.
+#: Characters of the longest context, and the least share of all training characters that a context of two or more makes up.
+ORDER = 4
+COMMON = 1 / 4000
+#: One in so many ruled URLs sets the threshold and trains nothing.
+HELD = 4
+#: Scores are cut into steps of this size when the threshold is sought. A character's log ratio is less than twice the log of the training characters, so
+#: there are some thousands of steps at most.
 STEP = 0.005
-STEPS_MOST = 2000
 
 
 def host_of(url: str = "url") -> Column:
@@ -52,73 +58,89 @@ def rule_of(rules: list[tuple[str, str, str]], host: str = "host", path: str = "
 
 
 def _spelled(host: str = "host", path: str = "path") -> Column:
-    """The URL's characters as the models know them, with two marks before and one after."""
+    """The URL's characters as the models know them, with marks before and one after."""
     text = F.translate(F.lower(F.concat(host, path)), "123456789", "000000000")
-    return F.concat(F.lit("^^"), F.regexp_replace(text, r"[^a-z0./_~:%+=,@!()\-]", "*"), F.lit("$"))
+    return F.concat(F.lit("^" * ORDER), F.regexp_replace(text, r"[^a-z0./_~:%+=,@!()\-]", "*"), F.lit("$"))
 
 
-def _trigrams(df: DataFrame, *keep: str) -> DataFrame:
-    return df.select(*keep, F.explode(F.expr("transform(sequence(1, length(spelled) - 2), i -> substring(spelled, i, 3))")).alias("gram"))
+def _grams(df: DataFrame, *keep: str) -> DataFrame:
+    """Each character with the ORDER characters before it."""
+    return df.select(*keep, F.explode(F.expr(f"transform(sequence(1, length(spelled) - {ORDER}), i -> substring(spelled, i, {ORDER + 1}))")).alias("gram"))
 
 
-def _probability(n: str) -> Column:
-    """P(c | a b) of one class from the counts joined to each trigram; every T is a context's number of distinct followers."""
-    flat = (F.col(f"{n}0") + 1) / (F.col(f"{n}_all") + ALPHABET)
-    one = (F.col(f"{n}1") + F.col(f"{n}1t") * flat) / (F.col(f"{n}1c") + F.col(f"{n}1t"))
-    one = F.when(F.col(f"{n}1c") > 0, one).otherwise(flat)
-    two = (F.col(f"{n}2") + F.col(f"{n}2t") * one) / (F.col(f"{n}2c") + F.col(f"{n}2t"))
-    return F.when(F.col(f"{n}2c") > 0, two).otherwise(one)
-
-
-def score_table(spark: SparkSession, counts: DataFrame) -> DataFrame:
-    """gram and ratio for every trigram over the alphabet, from (gram, good, bad) counts."""
+def probabilities(spark: SparkSession, counts: DataFrame, common: float = COMMON) -> list[DataFrame]:
+    """For each order from none to ORDER, (gram, p_good, p_bad) of every character behind every kept context, from (gram, good, bad) counts of whole grams."""
     sides = ("good", "bad")
-    last, first, tail = F.substring("gram", 3, 1), F.substring("gram", 1, 2), F.substring("gram", 2, 2)
-    total = counts.agg(*[F.coalesce(F.sum(s), F.lit(0)).alias(f"{s}_all") for s in sides]).first()
-    sums = lambda df, key, k: df.groupBy(key.alias(key_name(k))).agg(*[F.sum(s).alias(f"{s}{k}") for s in sides], *[F.sum((F.col(s) > 0).cast("long")).alias(f"{s}{k}t") for s in sides])
-    key_name = lambda k: f"key{k}"
-    ctx2 = sums(counts, first, 2).select("key2", *[F.col(f"{s}2").alias(f"{s}2c") for s in sides], *[f"{s}2t" for s in sides])
-    pairs = counts.groupBy(tail.alias("gram")).agg(*[F.sum(s).alias(s) for s in sides])
-    pair = pairs.select(F.col("gram").alias("pair"), *[F.col(s).alias(f"{s}1") for s in sides])
-    ctx1 = sums(pairs, F.substring("gram", 1, 1), 1).select("key1", *[F.col(f"{s}1").alias(f"{s}1c") for s in sides], *[f"{s}1t" for s in sides])
-    single = counts.groupBy(last.alias("single")).agg(*[F.sum(s).alias(f"{s}0") for s in sides])
-    char = lambda div: F.substring(F.lit(CHARACTERS), (F.floor(F.col("id") / div) % ALPHABET + 1).cast("int"), 1)
-    every = spark.range(ALPHABET**3).select(F.concat(char(ALPHABET * ALPHABET), char(ALPHABET), char(1)).alias("gram"))
-    own = counts.select("gram", *[F.col(s).alias(f"{s}2") for s in sides])
-    wide = every.join(own, "gram", "left").withColumns({"key2": first, "pair": tail, "key1": F.substring("gram", 2, 1), "single": last})
-    wide = wide.join(F.broadcast(ctx2), "key2", "left").join(F.broadcast(pair), "pair", "left").join(F.broadcast(ctx1), "key1", "left").join(F.broadcast(single), "single", "left")
-    wide = wide.fillna(0).withColumns({f"{s}_all": F.lit(total[f"{s}_all"]) for s in sides})
-    ratio = F.log(_probability("good")) - F.log(_probability("bad"))
-    return wide.select("gram", (ratio if total["good_all"] and total["bad_all"] else F.lit(0.0)).alias("ratio"))
-
-
-def threshold(scored: DataFrame) -> float:
-    """The step with the least sum of the two classes' error shares; a score from it upwards is accepted."""
-    step = F.least(F.greatest(F.round(F.col("score") / STEP).cast("long"), F.lit(-STEPS_MOST)), F.lit(STEPS_MOST))
-    # One row for each step at most, so the windows below have at most 2 * STEPS_MOST + 1 rows.
-    bins = scored.where("verdict is not null").groupBy(step.alias("step")).agg(F.sum((F.col("verdict") == "allow").cast("long")).alias("good"), F.sum((F.col("verdict") == "block").cast("long")).alias("bad"))
+    total = counts.agg(*[F.coalesce(F.sum(s), F.lit(0)).alias(s) for s in sides]).first()
+    every = F.explode(F.array(*[F.lit(c) for c in CHARACTERS])).alias("char")
+    tables: list[DataFrame] = []
+    for k in range(ORDER + 1):
+        own = counts.groupBy(F.substring("gram", ORDER + 1 - k, k + 1).alias("gram")).agg(*[F.sum(s).alias(s) for s in sides])
+        if k == 0:
+            wide = spark.range(1).select(every).withColumnRenamed("char", "gram").join(F.broadcast(own), "gram", "left").fillna(0)
+            got = wide.select("gram", *[((F.col(s) + 1) / F.lit(float(total[s] + ALPHABET))).alias(f"p_{s}") for s in sides])
+        else:
+            context = own.groupBy(F.substring("gram", 1, k).alias("context")).agg(*[F.sum(s).alias(f"{s}_all") for s in sides], *[F.sum((F.col(s) > 0).cast("long")).alias(f"{s}_kinds") for s in sides])
+            kept = context.where(F.col("good_all") + F.col("bad_all") >= F.lit(common * (total["good"] + total["bad"]) if k > 1 else 0.0))
+            wide = kept.select("*", every).withColumn("gram", F.concat("context", "char")).join(own, "gram", "left").fillna(0, subset=list(sides))
+            # Every suffix of a kept context is more common still and so is kept.
+            shorter = tables[-1].select(F.col("gram").alias("suffix"), *[F.col(f"p_{s}").alias(f"q_{s}") for s in sides])
+            wide = wide.join(F.broadcast(shorter), F.substring(wide["gram"], 2, k) == F.col("suffix"))
+            mixed = lambda s: (F.col(s) + F.col(f"{s}_kinds") * F.col(f"q_{s}")) / (F.col(f"{s}_all") + F.col(f"{s}_kinds"))
+            got = wide.select("gram", *[F.when(F.col(f"{s}_all") > 0, mixed(s)).otherwise(F.col(f"q_{s}")).alias(f"p_{s}") for s in sides])
+        tables.append(cut(spark, got))
+    return tables
+
+
+def scores(df: DataFrame, tables: list[DataFrame], keys: list[str]) -> DataFrame:
+    """The keys and the score of rows with a ``spelled`` column. Ratios are summed as integers, so that no order of addition matters."""
+    grams = _grams(df, *keys)
+    micro = []
+    for k, table in reversed(list(enumerate(tables))):
+        ratio = F.round((F.log("p_good") - F.log("p_bad")) * 1_000_000).cast("long")
+        small = table.select(F.col("gram").alias(f"gram{k}"), ratio.alias(f"micro{k}"))
+        grams = grams.join(F.broadcast(small), F.substring("gram", ORDER + 1 - k, k + 1) == F.col(f"gram{k}"), "left").drop(f"gram{k}")
+        micro.append(f"micro{k}")
+    return grams.groupBy(*keys).agg((F.sum(F.coalesce(*micro)) / F.count("*") / 1_000_000).alias("score"))
+
+
+def balanced_errors(scored: DataFrame) -> DataFrame:
+    """For each step, the step below it and the sum of the two classes' error shares if scores from it upwards are accepted."""
+    bins = scored.groupBy(F.round(F.col("score") / STEP).cast("long").alias("step")).agg(F.sum((F.col("verdict") == "allow").cast("long")).alias("good"), F.sum((F.col("verdict") == "block").cast("long")).alias("bad"))
     below = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, -1)
     everything = Window.partitionBy(F.lit(1))
     share = lambda part, n: part / F.greatest(F.sum(n).over(everything), F.lit(1))
     lost = share(F.coalesce(F.sum("good").over(below), F.lit(0)), "good")
     passed = share(F.sum("bad").over(everything) - F.coalesce(F.sum("bad").over(below), F.lit(0)), "bad")
-    best = bins.select("step", (lost + passed).alias("error"), F.sum("bad").over(everything).alias("n")).orderBy("error", "step").first()
-    return -float(STEPS_MOST) if best is None or not best["n"] else (best["step"] - 0.5) * STEP
+    return bins.select("step", F.lag("step").over(Window.orderBy("step")).alias("below"), (lost + passed).alias("error"))
+
+
+def threshold(scored: DataFrame) -> float:
+    """The least score that is accepted; minus infinity if no URL is rejected by a rule or none is accepted."""
+    ruled = scored.where("verdict is not null")
+    kinds = {(r["held"], r["verdict"]) for r in ruled.select("held", "verdict").distinct().collect()}
+    if len({v for _, v in kinds}) < 2:
+        return float("-inf")
+    if len({v for h, v in kinds if h}) == 2:
+        ruled = ruled.where("held")
+    best = balanced_errors(ruled).orderBy("error", "step").first()
+    return (best["step"] + (best["step"] - 1 if best["below"] is None else best["below"])) / 2 * STEP
 
 
 def judge(spark: SparkSession, pages: DataFrame, rules: list[tuple[str, str, str]] = RULES) -> DataFrame:
-    """page_id, host, path, rule, verdict and score of every page."""
-    parts = pages.select("page_id", "url").select("page_id", host_of().alias("host"), path_of().alias("path"))
+    """page_id, host, path, rule, verdict, score, and whether a ruled URL served the threshold (held) of every page."""
+    parts = pages.select("page_id", "url").select("page_id", "url", host_of().alias("host"), path_of().alias("path"))
     rule, verdict = rule_of(rules)
-    ruled = parts.withColumns({"rule": rule, "verdict": verdict}).withColumn("spelled", _spelled())
-    train = _trigrams(ruled.where("verdict is not null"), "verdict")
+    held = (verdict.isNotNull() & (F.pmod(F.xxhash64(F.lit(41), "url"), F.lit(HELD)) == 0)).alias("held")
+    ruled = parts.select("page_id", "host", "path", rule.alias("rule"), verdict.alias("verdict"), held, _spelled().alias("spelled"))
+    train = _grams(ruled.where("verdict is not null and not held"), "verdict")
     counts = train.groupBy("gram").agg(F.sum((F.col("verdict") == "allow").cast("long")).alias("good"), F.sum((F.col("verdict") == "block").cast("long")).alias("bad"))
-    table = score_table(spark, cut(spark, counts))
-    keys = ["line", "page_id", "host", "path", "rule", "verdict"]
-    grams = _trigrams(ruled.withColumn("line", F.monotonically_increasing_id()), *keys)
-    # The table has ALPHABET**3 rows of some 40 bytes. The ratios are summed as integers, so that no order of addition matters.
-    small = F.broadcast(table.select("gram", F.round(F.col("ratio") * 1_000_000).cast("long").alias("micro")))
-    scored = grams.join(small, "gram").groupBy(*keys).agg((F.sum("micro") / F.count("*") / 1_000_000).alias("score"))
-    scored = cut(spark, scored)
+    counts = cut(spark, counts)
+    tables = probabilities(spark, counts)
+    kinds = counts.agg(F.sum("good").alias("good"), F.sum("bad").alias("bad")).first()
+    if not kinds["good"] or not kinds["bad"]:
+        tables = [t.withColumns({"p_good": F.lit(1.0), "p_bad": F.lit(1.0)}) for t in tables]
+    keys = ["line", "page_id", "host", "path", "rule", "verdict", "held"]
+    scored = cut(spark, scores(ruled.withColumn("line", F.monotonically_increasing_id()), tables, keys))
     least = threshold(scored)
-    return scored.select("page_id", "host", "path", "rule", F.coalesce("verdict", F.when(F.col("score") >= least, "allow").otherwise("block")).alias("verdict"), "score")
+    return scored.select("page_id", "host", "path", "rule", F.coalesce("verdict", F.when(F.col("score") >= least, "allow").otherwise("block")).alias("verdict"), "score", "held")
