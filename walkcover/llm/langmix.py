@@ -6,7 +6,8 @@ is a mixture of languages: expectation-maximisation finds the proportions that m
 added in that order for as long as the penalised likelihood rises, and the greatest proportion names the text.
 
 Defined results: a null text, or one without any Unicode letter, is `und` with score 0; so is every text if nothing could be learned. Ties go to the
-language that sorts first. The score of a text is never more than its trigrams earn: without evidence all languages have equal shares. Rows are judged one by one, repeated or not. An empty table gives an empty result. Columns other than doc_id and
+language that sorts first. The score counts
+one trigram more than there are, which all languages share, so a short text is never certain. Rows are judged one by one, repeated or not. An empty table gives an empty result. Columns other than doc_id and
 text never enter a prediction, and a null lang teaches nothing.
 """
 
@@ -131,12 +132,15 @@ def _predict(names: list[str], table: np.ndarray):
                     own = slice(bound[k], bound[end])
                     count = np.bincount((row[own] - k) * CELLS + cell[own], minlength=(end - k) * CELLS).reshape(end - k, CELLS).astype(np.float32)
                     free, chosen = mixture(count, table)
+                    # One trigram more, shared equally, so that a score near one takes evidence.
+                    total = count.sum(axis=1, keepdims=True)
+                    sure = (free * total + 1 / len(names)) / (total + 1)
                     for i in range(end - k):
                         n = k + i
                         if not ascii_letter[n] and not any(c.isalpha() for c in data[offsets[n] : offsets[n + 1]].tobytes().decode()):
                             continue
                         top = int(chosen[i].argmax())
-                        lang[n], score[n] = names[top], min(1.0, round(float(free[i, top]), 6))
+                        lang[n], score[n] = names[top], min(1.0, round(float(sure[i, top]), 6))
                         found[n] = [{"lang": names[j], "share": round(float(chosen[i, j]), 6)} for j in np.flatnonzero(chosen[i] > 0)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, rows), pa.array(lang), pa.array(score), pa.array(found, type=MIX)], ["doc_id", "lang_pred", "score", "mixture"])
 
