@@ -288,3 +288,27 @@ def test_power_tables_stay_bounded():
     bs.Runs(*sliced(["ab " * 3_000_000])).words()
     assert len(bs._powers[0]) <= bs.POWERS_KEPT
     assert re.fullmatch("[0-9]+", str(len(bs._powers[0])))
+
+
+def test_neardup_hubs_lose_nothing(spark, monkeypatch):
+    """A group around its greatest id, a chain, and strangers in the same buckets, with chunks of four and no pairwise meeting: the classes are those of brute force."""
+    from walkcover.llm import neardup
+
+    from test_llm import brute_components
+
+    rng = random.Random(31)
+    base = prose(rng, 60).split()
+    rows = [(900, " ".join(base))]
+    for i in range(60):
+        w = list(base)
+        w[rng.randrange(5, 55)] = f"z{i}"
+        rows.append((i, " ".join(w)))
+    chain = list(base)
+    for i in range(40):
+        chain[(7 * i) % 60] = f"c{i}"
+        rows.append((200 + i, " ".join(chain)))
+    d = spark.createDataFrame(rows, "doc_id bigint, text string")
+    monkeypatch.setattr(neardup, "CHUNK_ROWS", 4)
+    monkeypatch.setattr(neardup, "MEET", 1)
+    want = brute_components(rows)[0]
+    assert {r["doc_id"]: r["component_id"] for r in neardup.classes(spark, d).collect()} == want and 1 < len(set(want.values())) < len(rows)

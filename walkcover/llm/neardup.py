@@ -41,6 +41,8 @@ SKETCH_FLOOR = 0.68
 #: Members of a chunk, and bytes of the sets of a chunk.
 CHUNK_ROWS = 512
 CHUNK_BYTES = 24 << 20
+#: Chunks of a group in which every pair of chunks meets; so a member has as many copies at most.
+MEET = 8
 #: Times that members outside a large group's largest part are searched with its best linked member before they meet all others.
 HUB_ROUNDS = 2
 _U = np.uint64
@@ -258,33 +260,37 @@ def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _full_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Columns doc_id, cells, text."""
+    """Columns doc_id and text."""
     for batch in batches:
-        for a, b, data, offsets in bs.slices(batch.column(2)):
-            sets = [s.tobytes() for s in shingle_sets(data, offsets)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(k).slice(a, b - a) for k in range(2)), pa.array(sets, type=pa.binary())], ["doc_id", "cells", "shingles"])
+        for a, b, data, offsets in bs.slices(batch.column(1)):
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([s.tobytes() for s in shingle_sets(data, offsets)], type=pa.binary())], ["doc_id", "shingles"])
 
 
 def _linked(spark: SparkSession, members: DataFrame, search: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """The components that ``search`` finds inside groups, as (id, root).
 
     ``members`` has key, chunks and doc_id, ``chunks`` being the number of cells that the group needs. ``search`` takes cells (key, x, y, doc_id) and returns
-    spanning edges of each. Groups of one cell are searched whole. In the others each chunk is searched with the group's least member; members outside the
-    group's largest part are then dealt anew and searched with the member that has most edges so far, HUB_ROUNDS times at most. Whoever is still
+    spanning edges of each. In groups of MEET chunks or fewer, every pair of chunks meets in one cell. In the others each chunk is searched with the group's least
+    member; members outside the group's largest part are then dealt anew and searched with the member that has most edges so far, HUB_ROUNDS times at most. Whoever is still
     outside (x) meets every chunk (y), so no link is lost, and a group around one text never comes to that.
     """
     zero = F.lit(0).cast("long")
     chunk = lambda n: F.sequence(zero, F.col(n) - 1)
-    large = members.where("chunks > 1")
+    own, large = F.pmod(F.xxhash64("doc_id"), F.col("chunks")), members.where(F.col("chunks") > MEET)
+    meet = members.where(F.col("chunks") <= MEET).select("key", "doc_id", own.alias("own"), F.explode(chunk("chunks")).alias("other"))
+    cells = meet.select("key", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "doc_id")
     least = large.groupBy("key").agg(F.min("doc_id").alias("doc_id"), F.max("chunks").alias("chunks"))
-    own = members.select("key", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).alias("x"), zero.alias("y"), "doc_id")
-    copies = least.select("key", F.explode(chunk("chunks")).alias("x"), zero.alias("y"), "doc_id")
-    # The least member's own chunk has it already.
-    copies = copies.join(least.select("key", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).alias("x")), ["key", "x"], "left_anti")
-    edges = cut(spark, search(own.unionByName(copies)))
+    few = least.isEmpty()
+    if not few:
+        copies = least.select("key", F.explode(chunk("chunks")).alias("x"), zero.alias("y"), "doc_id")
+        # The least member's own chunk has it already.
+        copies = copies.join(least.select("key", own.alias("x")), ["key", "x"], "left_anti")
+        cells = cells.union(large.select("key", own.alias("x"), zero.alias("y"), "doc_id")).union(copies)
+    edges = search(cells)
+    if few:
+        return components(spark, edges)
+    edges = cut(spark, edges)
     found = components(spark, edges)
-    if least.isEmpty():
-        return found
     for turn in range(HUB_ROUNDS + 1):
         placed = large.join(found, large["doc_id"] == found["id"], "left").select("key", "chunks", "doc_id", F.coalesce("root", "doc_id").alias("root"))
         parts = placed.groupBy("key", "root").agg(F.count("*").alias("n"))
@@ -336,15 +342,9 @@ def _classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
     weight = guess.join(same.groupBy("doc_id").agg(F.sum("n_shingles").alias("n")), guess["id"] == F.col("doc_id")).groupBy("root").agg(F.count("*").alias("members"), (F.sum("n") * 8).alias("bytes"))
     weight = weight.select("root", F.greatest(F.ceil(F.col("members") / CHUNK_ROWS), F.ceil(F.col("bytes") / CHUNK_BYTES)).cast("long").alias("chunks"))
     members = cut(spark, guess.join(weight, "root").select(F.col("root").alias("key"), "chunks", F.col("id").alias("doc_id")))
-    text = own.where("text is not null")
-
-    def confirm(cells: DataFrame) -> DataFrame:
-        # A document's set is made once, and copied to its cells afterwards.
-        places = cells.groupBy("doc_id").agg(F.collect_list(F.struct("key", "x", "y")).alias("cells"))
-        sets = text.join(places, "doc_id").select("doc_id", "cells", "text").mapInArrow(tidy(_full_sets), "doc_id long, cells array<struct<key:long,x:long,y:long>>, shingles binary")
-        return _dealt(sets.select("doc_id", F.inline("cells"), "shingles")).select("key", "x", "y", "doc_id", "shingles").mapInArrow(tidy(_confirm), EDGE)
-
-    linked = _linked(spark, members, confirm)
+    # The whole sets of the members alone are kept, as every search needs them.
+    sets = cut(spark, own.where("text is not null").join(members.select("doc_id"), "doc_id").select("doc_id", "text").mapInArrow(tidy(_full_sets), "doc_id long, shingles binary"))
+    linked = _linked(spark, members, lambda cells: _dealt(cells.join(sets, "doc_id")).select("key", "x", "y", "doc_id", "shingles").mapInArrow(tidy(_confirm), EDGE))
 
     named = same.join(linked, same["doc_id"] == linked["id"], "left").select("hi", "lo", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
     out = sketched.select("line", "doc_id", "n_shingles", "hi", "lo").join(named, ["hi", "lo", "n_shingles"], "left")
