@@ -41,9 +41,14 @@ def mean_weight(g: Graph) -> DataFrame:
     return with_cost(g).arcs.agg(F.avg("cost").alias("mean_cost"))
 
 
+def both_costs(g: Graph, seeds: list[int], budget: int, cap: int | None = None) -> DataFrame:
+    """(id, on_expansion, on_lags): the uniform cost on the expansion and the cost model's on the graph itself."""
+    wide = unit_step_graph(g, cap)
+    a = cost_vector(transitions(wide, "uniform"), seeds, budget, wide.nodes, lagged=False).select("id", F.col("cost").alias("on_expansion"))
+    b = cost_vector(transitions(with_cost(g), "cost"), seeds, budget, g.nodes).select("id", F.col("cost").alias("on_lags"))
+    return a.join(b, "id")
+
+
 def check_expansion(g: Graph, seeds: list[int], budget: int, cap: int | None = None) -> DataFrame:
     """One row (n, largest_difference) between the uniform cost on the expansion and the cost model on the graph itself."""
-    wide = unit_step_graph(g, cap)
-    a = cost_vector(transitions(wide, "uniform"), seeds, budget, wide.nodes, lagged=False).select("id", F.col("cost").alias("x"))
-    b = cost_vector(transitions(with_cost(g), "cost"), seeds, budget, g.nodes).select("id", F.col("cost").alias("y"))
-    return a.join(b, "id").agg(F.count("*").alias("n"), F.max(F.abs(F.col("x") - F.col("y"))).alias("largest_difference"))
+    return both_costs(g, seeds, budget, cap).agg(F.count("*").alias("n"), F.max(F.abs(F.col("on_expansion") - F.col("on_lags"))).alias("largest_difference"))

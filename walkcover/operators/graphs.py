@@ -94,15 +94,15 @@ def sequence_graph(df: DataFrame, order: list[str], item: str, by: list[str] | N
 
 
 def hand_offs(events: DataFrame) -> DataFrame:
-    """Consecutive events of different users over the whole stream, by day: within a day a window, across days each day's ends.
+    """Consecutive events of different users over the whole stream: within an hour a window, across hours each hour's ends.
 
-    A window over all events would put them into one task; here a day is the largest group, and only one row a day meets in the second.
+    A window over all events would put them into one task; here an hour is the largest group, and only one row an hour meets in the second.
     """
-    day = events.select("ts", "event_id", "user_id", F.to_date("ts").alias("day"))
-    w = Window.partitionBy("day").orderBy("ts", "event_id")
+    day = events.select("ts", "event_id", "user_id", F.date_trunc("hour", "ts").alias("hour"))
+    w = Window.partitionBy("hour").orderBy("ts", "event_id")
     inside = day.select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"))
-    ends = day.groupBy("day").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"), F.max_by("user_id", F.struct("ts", "event_id")).alias("last"))
-    across = ends.select(F.col("last").alias("src"), F.lead("first").over(Window.orderBy("day")).alias("dst"))
+    ends = day.groupBy("hour").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"), F.max_by("user_id", F.struct("ts", "event_id")).alias("last"))
+    across = ends.select(F.col("last").alias("src"), F.lead("first").over(Window.orderBy("hour")).alias("dst"))
     return inside.union(across).where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight"))
 
 
@@ -138,15 +138,12 @@ def hrefs(pages: DataFrame) -> DataFrame:
     return pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit(r'href="([^"]*)"'), 1)).alias("anchor")).groupBy("page_id", "anchor").agg(F.count("*").alias("n"))
 
 
-def index_nodes(keys: DataFrame, key: str = "key", small: int = 1_000_000) -> DataFrame:
-    """(id, key): whole numbers from 0 in key order. Beyond ``small`` keys, ranks inside ranges plus each range's offset."""
+def index_nodes(keys: DataFrame, key: str = "key", small: int = 0) -> DataFrame:
+    """(id, key): whole numbers from 0 in key order, by ranks inside ranges plus each range's offset; ``small`` keys or fewer are numbered in one task."""
     once = keys.select(F.col(key).alias("key")).distinct()
-    if once.count() <= small:
+    if small and once.count() <= small:
         return once.select((F.row_number().over(Window.orderBy("key")) - 1).cast("bigint").alias("id"), "key")
-    ranged = cut(once.repartitionByRange("key").withColumn("part", F.spark_partition_id()))
-    offset = ranged.groupBy("part").count().select("part", F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    rank = F.row_number().over(Window.partitionBy("part").orderBy("key")) - 1
-    return ranged.withColumn("rank", rank).join(F.broadcast(offset), "part").select((F.col("rank") + F.col("before")).alias("id"), "key")
+    return places(once, F.col("key")).select((F.col("place") - 1).cast("bigint").alias("id"), "key")
 
 
 def places(df: DataFrame, *order: Column) -> DataFrame:
@@ -189,19 +186,14 @@ def g_geo(spark: SparkSession, d: str) -> Graph:
     return graph(e.withColumn("weight", F.lit(1.0)))
 
 
-def shared_lines(docs: DataFrame, least: int = 20, most: int | None = None) -> DataFrame:
-    """(doc_id, line): the lines of ``least`` characters or more that 2 documents or more hold, and no more than ``most`` where it is given.
+def shared_lines(docs: DataFrame, least: int = 20) -> DataFrame:
+    """(doc_id, line): the lines of ``least`` characters or more that 2 documents or more hold.
 
     A line is given as its SHA-256 digest, so that 32 bytes of each line are shuffled and not its text.
     """
     line = docs.where("doc_id is not null").select("doc_id", F.explode(F.array_distinct(F.split("text", "\n"))).alias("line")).where(F.length("line") >= least).select("doc_id", F.unhex(F.sha2("line", 256)).alias("line")).distinct()
     held = line.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n") >= 2)
-    return line.join((held if most is None else held.where(F.col("n") <= most)).select("line"), "line").select("doc_id", "line")
-
-
-def g_doc(spark: SparkSession, d: str, least: int = 20, most: int | None = None) -> Graph:
-    """Documents that share a line; weight = such lines. All pairs of a line's documents are made, so many documents with one line are for g_doc_line."""
-    return graph(co_occurrence(shared_lines(table(spark, d, "documents"), least, most), "line", "doc_id"))
+    return line.join(held.select("line"), "line").select("doc_id", "line")
 
 
 def doc_line_graph(docs: DataFrame, least: int = 20) -> Graph:
@@ -210,20 +202,16 @@ def doc_line_graph(docs: DataFrame, least: int = 20) -> Graph:
     It has all that the graph of documents has: the weight of two documents there is the number of their common neighbours here.
     """
     held = cut(shared_lines(docs, least))
-    ids = index_nodes(held.select(F.col("line").alias("key")), small=10_000)
+    ids = index_nodes(held.select(F.col("line").alias("key")))
     return graph(held.join(ids, F.col("line") == F.col("key")).select((F.col("doc_id") * 2).alias("src"), (F.col("id") * 2 + 1).alias("dst"), F.lit(1.0).alias("weight")))
 
 
-def g_doc_line(spark: SparkSession, d: str) -> Graph:
+def g_doc(spark: SparkSession, d: str) -> Graph:
+    """Documents linked through the lines that they share; a line that a million documents hold is a node of a million edges, not all their pairs."""
     return doc_line_graph(table(spark, d, "documents"))
 
 
-def g_doc_narrow(spark: SparkSession, d: str) -> Graph:
-    """What the DuckDB text of the doc queries asks for: only lines that at most 50 documents hold."""
-    return g_doc(spark, d, most=50)
-
-
-GRAPHS = {"nation": g_nation, "supp": g_supp, "part_r": g_part_r, "part": g_part, "cs": g_cs, "user": g_user, "vec": g_vec, "page": g_page, "word": g_word, "geo": g_geo, "doc": g_doc_narrow, "doc_line": g_doc_line}
+GRAPHS = {"nation": g_nation, "supp": g_supp, "part_r": g_part_r, "part": g_part, "cs": g_cs, "user": g_user, "vec": g_vec, "page": g_page, "word": g_word, "geo": g_geo, "doc": g_doc}
 
 
 def degrees(g: Graph) -> DataFrame:
@@ -233,33 +221,37 @@ def degrees(g: Graph) -> DataFrame:
     return g.nodes.select("id").join(out, "id", "left").join(into, "id", "left").fillna(0).select("id", "out_degree", "in_degree", "out_weight", "in_weight")
 
 
-def bfs_layers(g: Graph, start: int, most: int = 50) -> DataFrame:
-    """(id, layer) of every node that can be reached from ``start``."""
+def bfs_layers(g: Graph, start: int, enough: int | None = None) -> DataFrame:
+    """(id, layer) of every node that can be reached from ``start``; with ``enough``, whole layers until there are so many nodes."""
     spark = g.nodes.sparkSession
     seen = cut(spark.createDataFrame([(start, 0)], "id bigint, layer int"))
-    for layer in range(1, most + 1):
-        front = seen.where(F.col("layer") == layer - 1).select(F.col("id").alias("src"))
+    layer, found = 0, 1
+    while enough is None or found < enough:
+        front = seen.where(F.col("layer") == layer).select(F.col("id").alias("src"))
+        layer += 1
         new = g.arcs.join(front, "src", "left_semi").select(F.col("dst").alias("id")).distinct().join(seen, "id", "left_anti")
         new = cut(new.select("id", F.lit(layer).alias("layer")))
-        if new.isEmpty():
+        n = new.count()
+        if not n:
             break
-        seen = seen.union(new)
+        found += n
+        seen = cut(seen.union(new)) if layer % 20 == 0 else seen.union(new)
     return seen
 
 
 def bfs_subgraph(g: Graph, start: int, n: int) -> Graph:
     """The graph induced by the first ``n`` nodes in (layer, id) order."""
-    first = bfs_layers(g, start).orderBy("layer", "id").limit(n).select("id")
+    first = bfs_layers(g, start, n).orderBy("layer", "id").limit(n).select("id")
     first = cut(first)
     arcs = g.arcs.join(first.select(F.col("id").alias("src")), "src", "left_semi").join(first.select(F.col("id").alias("dst")), "dst", "left_semi")
     return Graph(g.nodes.join(first, "id", "left_semi"), arcs.select(*g.arcs.columns), g.directed)
 
 
-def components(g: Graph, most: int = 100) -> DataFrame:
-    """(id, root): the least id of each node's component, arcs read in both directions. Labels also jump to their label's label."""
+def components(g: Graph) -> DataFrame:
+    """(id, root): the least id of each node's component, arcs read in both directions. Labels also jump to their label's label, until none changes."""
     both = g.arcs.select("src", "dst").union(g.arcs.select("dst", "src")).distinct()
     label = cut(g.nodes.select("id", F.col("id").alias("root")))
-    for _ in range(most):
+    while True:
         near = both.join(label.select(F.col("id").alias("src"), "root"), "src").groupBy(F.col("dst").alias("id")).agg(F.min("root").alias("near"))
         step = label.join(near, "id", "left").select("id", F.least("root", F.coalesce("near", "root")).alias("root"))
         jump = step.select(F.col("id").alias("root"), F.col("root").alias("far"))
@@ -267,8 +259,7 @@ def components(g: Graph, most: int = 100) -> DataFrame:
         same = new.join(label.withColumnRenamed("root", "old"), "id").where("root <> old").isEmpty()
         label = new
         if same:
-            break
-    return label
+            return label
 
 
 def densify(g: Graph, m: int, seed: int = 42) -> Graph:

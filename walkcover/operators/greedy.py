@@ -21,6 +21,10 @@ from .matrix import trap
 from .models import transitions
 
 DIGITS = 9
+#: Rows of state, candidates times nodes, that one job holds at most; candidates beyond that wait for the next job.
+STATE_ROWS = 50_000_000
+#: Candidates that the driver takes from the order of ceilings at once, at most.
+HEAD_ROWS = 4096
 
 
 def prepare(g: Graph, budget: int, model: str, engine: str = "lag", capped: bool = True) -> tuple[DataFrame, DataFrame]:
@@ -75,6 +79,18 @@ def _result(nodes: DataFrame, found: list[tuple]) -> DataFrame:
     return nodes.sparkSession.createDataFrame([(r, int(i), float(m), float(x), int(e)) for r, (i, m, x, e) in enumerate(found, 1)], SEEDS)
 
 
+def in_budget(n_nodes: int, batch: int | None = None) -> int:
+    """Candidates of one job: ``batch``, or fewer if their state would pass STATE_ROWS."""
+    room = max(1, STATE_ROWS // max(1, n_nodes))
+    return min(batch or room, room)
+
+
+def _parts(pool: DataFrame, n: int, batch: int) -> list[DataFrame]:
+    """The candidates in parts of about ``batch``, by a hash."""
+    count = -(-n // batch)
+    return [pool] if count < 2 else [pool.where(F.pmod(F.xxhash64("id"), F.lit(count)) == i) for i in range(count)]
+
+
 def _eligible(nodes: DataFrame, candidates: DataFrame | None) -> DataFrame:
     own = nodes.where("kind = 'orig'").select("id")
     return own if candidates is None else own.join(candidates.select("id").distinct(), "id", "left_semi")
@@ -85,6 +101,7 @@ def full_greedy(g: Graph, k: int, budget: int, model: str, evaluate: str, engine
     trans = cut(trans)
     lagged = _is_lagged(trans, None)
     pool = cut(_eligible(nodes, candidates))
+    batch = in_budget(nodes.count(), batch)
     found: list[tuple] = []
     gain = 0.0
     for s in forced or []:
@@ -96,8 +113,7 @@ def full_greedy(g: Graph, k: int, budget: int, model: str, evaluate: str, engine
         left = pool.where(~F.col("id").isin(seeds))
         n = left.count()
         best = None
-        parts = [left] if not batch or n <= batch else [left.where(F.pmod(F.xxhash64("id"), F.lit(-(-n // batch))) == i) for i in range(-(-n // batch))]
-        for part in parts:
+        for part in _parts(left, n, batch):
             top = _top(recursive_gains(trans, nodes, seeds, part, budget) if evaluate == "recursive" else gains_with(trans, nodes, seeds, part, budget, lagged))
             if top and _better(top[1], top[0], best):
                 best = (top[1], top[0])
@@ -125,27 +141,27 @@ def vector_greedy(g: Graph, k: int, budget: int, model: str = "probability", **h
     return full_greedy(g, k, budget, model, "vector", **how)
 
 
-def prune_scan(cand: DataFrame, evaluate, batch: int, slack: float) -> tuple[tuple[float, int] | None, dict[int, float]]:
+def prune_scan(cand: DataFrame, evaluate, batch: int, slack: float, most: int = HEAD_ROWS) -> tuple[tuple[float, int] | None, dict[int, float]]:
     """The best (margin, id) among candidates (id, ceiling), and the margins that were computed.
 
-    Candidates are taken in order of their ceilings, ``batch`` at a time (doubling if it is over 1), until no ceiling reaches the best margin.
+    Candidates are taken in order of their ceilings, ``batch`` at a time (doubling up to ``most`` if it is over 1), until no ceiling reaches the best
+    margin. Each step reads on behind the last candidate of the step before.
     """
     seen: dict[int, float] = {}
     best: tuple[float, int] | None = None
-    size, spark = batch, cand.sparkSession
+    order, size, rest = F.round("ceiling", DIGITS), min(batch, most), cand
     while True:
-        rest = cand
-        if seen:
-            rest = cand.join(F.broadcast(spark.createDataFrame([(i,) for i in seen], "id bigint")), "id", "left_anti")
-        head = [(r["id"], r["ceiling"]) for r in rest.orderBy(F.desc(F.round("ceiling", DIGITS)), "id").limit(size).collect()]
-        head = [i for i, c in head if best is None or c + slack >= best[0]]
-        if not head:
+        head = rest.select("id", "ceiling", order.alias("place")).orderBy(F.desc("place"), "id").limit(size).collect()
+        if head:
+            rest = cand.where((order < F.lit(head[-1]["place"])) | ((order == F.lit(head[-1]["place"])) & (F.col("id") > head[-1]["id"])))
+        ids = [r["id"] for r in head if best is None or r["ceiling"] + slack >= best[0]]
+        if not ids:
             return best, seen
-        for i, m in evaluate(head).items():
+        for i, m in evaluate(ids).items():
             seen[i] = m
             if _better(m, i, best):
                 best = (m, i)
-        size = size * 2 if batch > 1 else size
+        size = min(size * 2, most) if batch > 1 else size
 
 
 def bounded_greedy(g: Graph, k: int, budget: int, model: str = "probability", batch: int = 1, ceiling: str | None = "lemma4", engine: str = "lag", candidates: DataFrame | None = None, local: bool = False, warm_start: list[int] | None = None) -> DataFrame:
@@ -162,6 +178,7 @@ def bounded_greedy(g: Graph, k: int, budget: int, model: str = "probability", ba
     pool = cut(_eligible(nodes, candidates))
     n = pool.count()
     slack = 1e-9 * max(n, 1) * budget
+    room = in_budget(nodes.count())
     costs = cut(nodes.select("id", F.explode(F.sequence(F.lit(0), F.lit(budget))).alias("b")).withColumn("value", F.col("b").cast("double"))) if local else None
     if ceiling is None:
         cand = pool.withColumn("ceiling", F.lit(float("inf")))
@@ -185,12 +202,13 @@ def bounded_greedy(g: Graph, k: int, budget: int, model: str = "probability", ba
             return {r["cand"]: r["gain"] - gain for r in gains_with(trans, nodes, seeds, some, budget, lagged).collect()}
 
         if ceiling is None and not seeds:
-            every = cut(gains_with(trans, nodes, [], cand, budget, lagged).select(F.col("cand").alias("id"), F.col("gain").alias("ceiling")))
+            every = [cut(gains_with(trans, nodes, [], part, budget, lagged).select(F.col("cand").alias("id"), F.col("gain").alias("ceiling"))) for part in _parts(cand, n, room)]
+            every = reduce(DataFrame.union, every)
             top = _top(every.select(F.col("id").alias("cand"), F.col("ceiling").alias("gain")))
             best, seen, count, cand = (top[1], top[0]), {}, n, every
         else:
             first = evaluate([s for s in warm_start if s not in seeds]) if warm_start and len(seeds) < len(warm_start) else {}
-            best, seen = prune_scan(cand if not first else _with_known(cand, first), evaluate, batch, slack)
+            best, seen = prune_scan(cand if not first else _with_known(cand, first), evaluate, batch, slack, min(room, HEAD_ROWS))
             seen = {**first, **seen}
             count = len(seen)
         found.append((best[1], best[0], gain + best[0], count))
@@ -205,7 +223,7 @@ def bounded_greedy(g: Graph, k: int, budget: int, model: str = "probability", ba
 def _with_known(cand: DataFrame, known: dict[int, float]) -> DataFrame:
     """Ceilings lowered to the margins that were computed."""
     own = cand.sparkSession.createDataFrame([(int(i), float(m)) for i, m in known.items()], "id bigint, margin double")
-    return cand.join(F.broadcast(own), "id", "left").select("id", F.least("ceiling", F.coalesce("margin", "ceiling")).alias("ceiling"))
+    return cand.join(own, "id", "left").select("id", F.least("ceiling", F.coalesce("margin", "ceiling")).alias("ceiling"))
 
 
 def lazy_greedy(g: Graph, k: int, budget: int, model: str = "probability", **how) -> DataFrame:

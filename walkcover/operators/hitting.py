@@ -61,7 +61,8 @@ def history(frames: list[DataFrame]) -> DataFrame:
 def cost_vectors(trans: DataFrame, sets: DataFrame, budget: int, nodes: DataFrame, lagged: bool | None = None) -> DataFrame:
     """(cand, id, cost) for many seed sets at once; ``sets`` has (cand, seed). The state has a row for each set and node."""
     lagged = _is_lagged(trans, lagged)
-    sets = F.broadcast(sets.select("cand", F.col("seed").alias("id")))
+    # Neither side is broadcast by hand: the planner knows the sizes, and the join follows the partitions of the aggregation before it.
+    sets = sets.select("cand", F.col("seed").alias("id"))
     frames = [sets.select("cand").distinct().crossJoin(nodes.select("id")).withColumn("value", F.lit(0.0))]
     for b in range(1, budget + 1):
         new = _sweep(trans, frames, b, lagged, ["cand"]).select("cand", F.col("src").alias("id"), "value")

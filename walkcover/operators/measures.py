@@ -6,7 +6,7 @@ import time
 from collections.abc import Callable
 from statistics import mean
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from .bounds import gain_ceiling
@@ -44,6 +44,41 @@ def footprint(df: DataFrame) -> dict:
     return {"rows": watch.get["rows"], "plan_bytes": int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))}
 
 
+class Meter:
+    """Rows that joins put out and records that shuffles wrote while the block ran, read from the executed plans."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.rows_joined, self.rows_shuffled = spark, 0, 0
+
+    def _executions(self):
+        self.spark._jsc.sc().listenerBus().waitUntilEmpty()
+        seq = self.spark._jsparkSession.sharedState().statusStore().executionsList()
+        return [seq.apply(i) for i in range(seq.size())]
+
+    def __enter__(self) -> Meter:
+        self.before = max((e.executionId() for e in self._executions()), default=-1)
+        return self
+
+    def __exit__(self, *error) -> None:
+        store = self.spark._jsparkSession.sharedState().statusStore()
+        for number in [e.executionId() for e in self._executions()]:
+            if number <= self.before:
+                continue
+            values, nodes = store.executionMetrics(number), store.planGraph(number).allNodes()
+            for node in (nodes.apply(i) for i in range(nodes.size())):
+                kind = {"Join": "number of output rows", "Exchange": "shuffle records written"}
+                wanted = next((m for k, m in kind.items() if k in node.name() and "Broadcast" not in node.name().replace("BroadcastHashJoin", "").replace("BroadcastNestedLoopJoin", "")), None)
+                metrics = node.metrics()
+                for metric in (metrics.apply(i) for i in range(metrics.size())) if wanted else ():
+                    if metric.name() == wanted:
+                        found = values.get(metric.accumulatorId())
+                        n = int(found.get().replace(",", "")) if found.isDefined() else 0
+                        if wanted == "number of output rows":
+                            self.rows_joined += n
+                        else:
+                            self.rows_shuffled += n
+
+
 def observe_counts(df: DataFrame, name: str = "rows") -> tuple[DataFrame, Observation]:
     watch = Observation(name)
     return df.observe(watch, F.count("*").alias("rows")), watch

@@ -17,19 +17,28 @@ def degree_rank(g: Graph, k: int, by: str = "out_degree") -> DataFrame:
     return _ranked(degrees(g).select("id", F.col(by).cast("double").alias("score")), k)
 
 
-def pagerank(g: Graph, damping: float = 0.85, iterations: int = 20) -> DataFrame:
-    """(id, score) by weight-proportional steps; the mass of nodes without out-arcs is shared by all."""
+def pagerank(g: Graph, damping: float = 0.85, iterations: int = 20, tolerance: float | None = None) -> DataFrame:
+    """(id, score) by weight-proportional steps; the mass of nodes without out-arcs is shared by all.
+
+    With ``tolerance``, as many steps (by threes) as it takes until the scores move by no more than that in sum, ``iterations`` or not.
+    """
     n = g.nodes.count()
     total = g.arcs.groupBy("src").agg(F.sum("weight").alias("total"))
     arcs = cut(g.arcs.join(total, "src").select("src", "dst", (F.col("weight") / F.col("total")).alias("p")))
     has_out = arcs.select(F.col("src").alias("id")).distinct().withColumn("out", F.lit(1))
     nodes = cut(g.nodes.select("id").join(has_out, "id", "left"))
     score = nodes.select("id", "out", F.lit(1.0 / max(n, 1)).alias("score"))
-    for k in range(iterations):
+    k, written = 0, score
+    while k < iterations or tolerance is not None:
         push = arcs.join(score, arcs["src"] == score["id"]).groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("p") * F.col("score")).alias("got"))
         loose = score.agg(F.coalesce(F.sum(F.when(F.col("out").isNull(), F.col("score"))), F.lit(0.0)).alias("loose"))
         score = nodes.join(push, "id", "left").crossJoin(F.broadcast(loose)).select("id", "out", (F.lit((1 - damping) / max(n, 1)) + damping * (F.coalesce("got", F.lit(0.0)) + F.col("loose") / n)).alias("score"))
-        score = cut(score) if k % 3 == 2 else score
+        k += 1
+        if k % 3 == 0:
+            score = cut(score)
+            if tolerance is not None and score.join(written.select("id", F.col("score").alias("old")), "id").agg(F.sum(F.abs(F.col("score") - F.col("old")))).first()[0] <= tolerance:
+                break
+            written = score
     return score.select("id", "score")
 
 

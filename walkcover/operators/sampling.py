@@ -9,7 +9,7 @@ from pyspark.sql import Window
 from ..functions.draws import unit_draw
 from ..session import cut
 from .graphs import Graph
-from .greedy import DIGITS, prepare, rescore
+from .greedy import DIGITS, _with_known, prepare, prune_scan, rescore
 
 WALKS = 500
 
@@ -27,14 +27,15 @@ def simulate_walks(trans: DataFrame, starts: DataFrame, walks: int, budget: int,
 
     Draws come from a hash of start, walk and hop, so a walk is the same on every run and engine. Each hop is one join with adjacency rows.
     """
-    adj = intervals(trans).groupBy("src").agg(F.array_sort(F.collect_list(F.struct("dst", "step", "hi"))).alias("nbrs"))
+    adj = cut(intervals(trans).groupBy("src").agg(F.array_sort(F.collect_list(F.struct("dst", "step", "hi"))).alias("nbrs")))
     live = starts.select(F.col("id").alias("start")).withColumn("walk", F.explode(F.sequence(F.lit(0), F.lit(walks - 1)))).select("start", "walk", F.lit(0).alias("step"), F.col("start").alias("node"))
     out = live
     for hop in range(1, budget + 1):
         draw = unit_draw("start", "walk", F.lit(hop), seed=seed)
         pick = F.element_at(F.filter("nbrs", lambda a: F.col("draw") < a["hi"]), 1)
         moved = live.withColumn("draw", draw).join(adj, live["node"] == adj["src"]).withColumn("arc", pick)
-        live = moved.select("start", "walk", (F.col("step") + F.col("arc.step")).cast("int").alias("step"), F.col("arc.dst").alias("node")).where(F.col("step") < budget)
+        # Each hop is written once, or every later one would walk it again.
+        live = cut(moved.select("start", "walk", (F.col("step") + F.col("arc.step")).cast("int").alias("step"), F.col("arc.dst").alias("node")).where(F.col("step") < budget))
         out = out.union(live)
     return out
 
@@ -56,21 +57,33 @@ def sampled_objective(walks: DataFrame, seeds: list[int], budget: int, n_walks:
     return sampled_cost(walks, seeds, budget, n_walks).agg(F.count("*").alias("n"), F.sum(F.lit(float(budget)) - F.col("cost")).alias("gain"))
 
 
-def sampled_select(index: DataFrame, k: int, budget: int, n_walks: int) -> list[tuple[int, float]]:
-    """(id, sampled margin) of k seeds: each round joins the walks' best steps so far and sums what each node would improve."""
-    best = None
-    found: list[tuple[int, float]] = []
-    for _ in range(k):
-        own = index.where(~F.col("node").isin([f[0] for f in found]))
-        gain = F.lit(budget) - F.col("step")
-        if best is not None:
-            own = own.join(best, ["start", "walk"], "left")
-            gain = F.greatest(F.coalesce("best", F.lit(budget)) - F.col("step"), F.lit(0))
-        top = own.groupBy("node").agg((F.sum(gain) / n_walks).alias("margin")).orderBy(F.desc(F.round("margin", DIGITS)), "node").first()
-        if top is None:
+def sampled_select(index: DataFrame, k: int, budget: int, n_walks: int, batch: int = 64) -> list[tuple[int, float]]:
+    """(id, sampled margin) of k seeds, lazily: the whole index is summed once, and these margins are ceilings of all later ones.
+
+    Margins only shrink as seeds are added, so each later round reads the visits of the few nodes whose ceilings reach the best margin.
+    """
+    gain = F.lit(budget) - F.col("step")
+    cand = cut(index.groupBy("node").agg((F.sum(gain) / n_walks).alias("ceiling")).select(F.col("node").alias("id"), "ceiling"))
+    best, found = None, []
+    for r in range(k):
+        cand = cand.where(~F.col("id").isin([f[0] for f in found]))
+        if r == 0:
+            top = cand.orderBy(F.desc(F.round("ceiling", DIGITS)), "id").first()
+            pick, seen = (None if top is None else (top["ceiling"], top["id"])), {}
+        else:
+
+            def evaluate(ids: list[int], best=best) -> dict[int, float]:
+                own = index.where(F.col("node").isin(ids)).join(best, ["start", "walk"], "left")
+                more = F.greatest(F.coalesce("best", F.lit(budget)) - F.col("step"), F.lit(0))
+                return {x["node"]: x["margin"] for x in own.groupBy("node").agg((F.sum(more) / n_walks).alias("margin")).collect()}
+
+            pick, seen = prune_scan(cand, evaluate, batch, 1e-9 * budget)
+        if pick is None:
             break
-        found.append((top["node"], top["margin"]))
-        new = index.where(F.col("node") == top["node"]).select("start", "walk", F.col("step").alias("new"))
+        found.append((pick[1], pick[0]))
+        if seen:
+            cand = cut(_with_known(cand, seen))
+        new = index.where(F.col("node") == pick[1]).select("start", "walk", F.col("step").alias("new"))
         best = new.withColumnRenamed("new", "best") if best is None else best.join(new, ["start", "walk"], "full_outer").select("start", "walk", F.least(F.coalesce("best", F.lit(budget)), F.coalesce("new", F.lit(budget))).alias("best"))
         best = cut(best)
     return found

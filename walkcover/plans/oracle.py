@@ -32,15 +32,11 @@ _PAGE = """links AS MATERIALIZED (SELECT page_id, anchor, count(*) n FROM (SELEC
 names AS MATERIALIZED (SELECT anchor, row_number() OVER (ORDER BY anchor) - 1 id FROM (SELECT DISTINCT anchor FROM links)),
 edges AS MATERIALIZED (SELECT page_id * 2 a, names.id * 2 + 1 b, CAST(n AS DOUBLE) w FROM links JOIN names USING (anchor)),
 nodes AS MATERIALIZED (SELECT DISTINCT id FROM (SELECT a id FROM edges UNION ALL SELECT b FROM edges))"""
-_DOC = """lines AS MATERIALIZED (SELECT DISTINCT doc_id i, line o FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents) WHERE length(line) >= 20),
-held AS MATERIALIZED (SELECT i, o FROM lines WHERE o IN (SELECT o FROM lines GROUP BY o HAVING count(*) BETWEEN 2 AND 50)),
-edges AS MATERIALIZED (SELECT x.i a, y.i b, CAST(count(*) AS DOUBLE) w FROM held x JOIN held y ON x.o = y.o AND x.i < y.i GROUP BY 1, 2),
-nodes AS MATERIALIZED (SELECT DISTINCT id FROM (SELECT a id FROM edges UNION ALL SELECT b FROM edges))"""
-_DOC_LINE = """lines AS MATERIALIZED (SELECT DISTINCT doc_id i, line o FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents WHERE doc_id IS NOT NULL) WHERE length(line) >= 20),
+_DOC = """lines AS MATERIALIZED (SELECT DISTINCT doc_id i, line o FROM (SELECT doc_id, unnest(string_split(text, chr(10))) line FROM documents WHERE doc_id IS NOT NULL) WHERE length(line) >= 20),
 names AS MATERIALIZED (SELECT o, row_number() OVER (ORDER BY sha256(o)) - 1 id FROM (SELECT o FROM lines GROUP BY o HAVING count(*) >= 2)),
 edges AS MATERIALIZED (SELECT i * 2 a, names.id * 2 + 1 b, CAST(1 AS DOUBLE) w FROM lines JOIN names USING (o)),
 nodes AS MATERIALIZED (SELECT DISTINCT id FROM (SELECT a id FROM edges UNION ALL SELECT b FROM edges))"""
-GRAPHS = {"nation": f"{_NATION},\n{_MIRROR}", "supp": f"{_SUPP},\n{_MIRROR}", "part_r": f"{_PART_R},\n{_MIRROR}", "part": f"{_PART_R.replace(" WHERE l_returnflag = 'R'", '')},\n{_MIRROR}", "user": _USER, "word": _WORD, "geo": f"{_GEO},\n{_MIRROR}", "cs": f"{_CS},\n{_MIRROR}", "page": f"{_PAGE},\n{_MIRROR}", "doc": f"{_DOC},\n{_MIRROR}", "doc_line": f"{_DOC_LINE},\n{_MIRROR}"}
+GRAPHS = {"nation": f"{_NATION},\n{_MIRROR}", "supp": f"{_SUPP},\n{_MIRROR}", "part_r": f"{_PART_R},\n{_MIRROR}", "part": f"{_PART_R.replace(" WHERE l_returnflag = 'R'", '')},\n{_MIRROR}", "user": _USER, "word": _WORD, "geo": f"{_GEO},\n{_MIRROR}", "cs": f"{_CS},\n{_MIRROR}", "page": f"{_PAGE},\n{_MIRROR}", "doc": f"{_DOC},\n{_MIRROR}"}
 
 
 def costs_sql(lo: int, hi: int, seed: int = 42) -> str:

@@ -71,12 +71,12 @@ query("m14_sinks_word", O.base("word", "probability") + "\nSELECT src, dst, roun
     lambda spark, d: (lambda g: models.transitions(g).join(g.arcs.select("src").distinct(), "src", "left_anti").select("src", "dst", F.round("p", 9).alias("p")))(graphs.g_word(spark, d))
 )
 
-_PATHS = ",\nwalks AS MATERIALIZED (SELECT x.src * 10000 + x.dst * 100 + y.dst walk_id, x.src a, x.dst b, y.dst c, x.p p1, y.p p2, x.step s1, y.step s2 FROM trans x JOIN trans y ON x.dst = y.src WHERE x.src < 4)\n"
+_PATHS = ",\nwalks AS MATERIALIZED (SELECT x.src * 10000 + x.dst * 100 + y.dst walk_id, x.src a, x.dst b, y.dst c, x.p p1, y.p p2, x.step s1, y.step s2 FROM trans x JOIN trans y ON x.dst = y.src)\n"
 
 
 def paths(trans: DataFrame) -> DataFrame:
-    """(walk_id, path): the walks of two steps from the first four nations."""
-    x = trans.where("src < 4").select(F.col("src").alias("a"), F.col("dst").alias("b"))
+    """(walk_id, path): all walks of two steps."""
+    x = trans.select(F.col("src").alias("a"), F.col("dst").alias("b"))
     return x.join(trans.select(F.col("src").alias("b"), F.col("dst").alias("c")), "b").select((F.col("a") * 10000 + F.col("b") * 100 + F.col("c")).alias("walk_id"), F.array("a", "b", "c").alias("path"))
 
 
@@ -109,18 +109,25 @@ _vector_query("m13_cost_to_node", "probability", lambda t, n: hitting.cost_to_no
 _vector_query("m21_cost_matrix", "probability", lambda t, n: matrix.cost_matrix(t, S, B, n))
 
 
-@query("m12_cost_unbounded")
+def _unbounded_sql(seeds: list[int], sweeps: int) -> str:
+    """Two hundred sweeps in one recursion: the walk's mass that has not arrived, summed over time, from each start."""
+    inside = ", ".join(map(str, seeds))
+    recursion = f"r AS (SELECT id AS start, id AS node, 1.0::DOUBLE AS mass, 0 AS t FROM nodes WHERE id NOT IN ({inside}) UNION ALL SELECT start, dst, sum(mass * p), t + 1 FROM r JOIN trans ON node = src WHERE dst NOT IN ({inside}) AND t < {sweeps} GROUP BY start, dst, t)"
+    return "WITH RECURSIVE " + O.base("nation", "probability")[5:] + f",\n{recursion}\nSELECT nodes.id, round(coalesce(sum(mass), 0.0), 4) AS cost FROM nodes LEFT JOIN r ON start = nodes.id GROUP BY nodes.id"
+
+
+@query("m12_cost_unbounded", _unbounded_sql(list(range(12)), 200))
 def _(spark, d):
     t, n = prepared(spark, d)
     return hitting.cost_unbounded(cut(t), list(range(12)), n, 1e-6).select("id", F.round("cost", 4).alias("cost"))
 
 
-#: Costs on sparse graphs are often fractions of a power of two, halfway between two decimals; both engines round a little above.
-OFF_TIES = 1.7e-9
+#: Costs on sparse graphs are often fractions of a power of two, halfway between two decimals. Twelve decimals first rid both engines of the last bits.
+EXACT = 12
 for _g in ("user", "vec", "word", "part_r"):
     _seeds = [1, 2]
-    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(v + {OFF_TIES}, 6) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
-        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", F.round(F.col("cost") + OFF_TIES, 6).alias("cost")))(graphs.GRAPHS[g](spark, d))
+    query(f"m22_cost_vector_{_g}", O.base(_g, "probability") + ",\n" + O.cost_chain(_seeds, B) + f"\nSELECT id, round(round(v, {EXACT}), 6) AS cost FROM c{B}" if _g in O.GRAPHS else None)(
+        lambda spark, d, g=_g, s=_seeds: (lambda x: hitting.cost_vector(cut(models.transitions(x)), s, B, cut(x.nodes), lagged=False).select("id", F.round(F.round("cost", EXACT), 6).alias("cost")))(graphs.GRAPHS[g](spark, d))
     )
 
 
@@ -160,10 +167,13 @@ def _(spark, d):
     return hitting.margin(t, S, 5, B, n).select("id", *r6("margin"))
 
 
-@query("m23_submodular", "SELECT true AS submodular, true AS monotone")
+_CHAINS = ",\n".join(O.cost_chain(s, B, n) for s, n in (([3], "a"), ([3, 5], "b"), (S, "c"), ([*S, 5], "e")))
+
+
+@query("m23_submodular", O.base("nation", "probability") + ",\n" + _CHAINS + f",\nm AS (SELECT (SELECT sum(-v) FROM b{B}) - (SELECT sum(-v) FROM a{B}) x, (SELECT sum(-v) FROM e{B}) - (SELECT sum(-v) FROM c{B}) y) SELECT round(x, 6) AS margin_small, round(y, 6) AS margin_large, x >= y - 1e-9 AS submodular, y >= -1e-9 AS monotone FROM m")
 def _(spark, d):
     t, n = prepared(spark, d)
-    return hitting.check_submodular(cut(t), [3], S, 5, B, n).select("submodular", "monotone")
+    return hitting.check_submodular(cut(t), [3], S, 5, B, n).select(*r6("margin_small", "margin_large"), "submodular", "monotone")
 
 
 for _mode, _sql in (("zero", "SELECT src, dst, round(p, 9) p FROM trans WHERE src NOT IN (3, 8)"), ("absorb", "SELECT src, dst, round(p, 9) p FROM trans WHERE src NOT IN (3, 8) UNION ALL SELECT id, id, 1.0 FROM nodes WHERE id IN (3, 8)")):
@@ -218,7 +228,9 @@ query("m30_expansion", O.base("nation", "cost") + "\nSELECT (SELECT count(*) FRO
 query("m30b_expansion_capped", O.base("nation", "cost") + f"\nSELECT (SELECT count(*) FROM nodes) + sum(least(step, {B}) - 1)::BIGINT AS nodes, sum(least(step, {B}))::BIGINT AS arcs, round(avg(least(step, {B})), 6) AS mean_cost FROM trans")(
     lambda spark, d: expand.expansion_size(nation(spark, d, "cost"), B).select("nodes", "arcs", *r6("mean_cost"))
 )
-query("m31_expansion_equal", "SELECT count(*) AS n, true AS equal FROM nation")(lambda spark, d: expand.check_expansion(nation(spark, d, "cost"), S, B, B).select("n", (F.col("largest_difference") < 1e-9).alias("equal")))
+query("m31_expansion_equal", O.base("nation", "cost") + ",\n" + O.cost_chain(S, B) + f"\nSELECT id, round(v, 6) AS on_expansion, round(v, 6) AS on_lags FROM c{B}")(
+    lambda spark, d: expand.both_costs(nation(spark, d, "cost"), S, B, B).select("id", *r6("on_expansion", "on_lags"))
+)
 query("m32_mean_weight", O.base("nation", "cost") + "\nSELECT round(avg(step), 6) AS mean_cost FROM trans")(lambda spark, d: expand.mean_weight(nation(spark, d, "cost")).select(*r6("mean_cost")))
 
 # Bounds
@@ -263,13 +275,28 @@ for _g in ("nation", "user", "word"):
 R = 8
 
 
-def _walks_sql(budget: int, model: str = "probability") -> str:
+def walk_ctes(budget: int, walks: int) -> str:
+    """CTEs that end in a table walks(start, walk, step, node), behind those of the transitions."""
     iv = "iv AS MATERIALIZED (SELECT src, dst, step, sum(p) OVER w AS hi, row_number() OVER w AS n, lead(dst) OVER (PARTITION BY src ORDER BY dst) IS NULL AS last FROM trans WINDOW w AS (PARTITION BY src ORDER BY dst ROWS UNBOUNDED PRECEDING))"
-    out = [iv, f"w0 AS MATERIALIZED (SELECT id AS start, walk, 0 AS step, id AS node FROM nodes CROSS JOIN (SELECT unnest(range({R})) walk))"]
+    out = [iv, f"w0 AS MATERIALIZED (SELECT id AS start, walk, 0 AS step, id AS node FROM nodes CROSS JOIN (SELECT unnest(range({walks})) walk))"]
     for h in range(1, budget + 1):
         out.append(f"w{h} AS MATERIALIZED (SELECT start, walk, w.step + arg_min(iv.step, n) AS step, arg_min(dst, n) AS node FROM (SELECT *, {unit_draw_sql('start', 'walk', str(h))} AS u FROM w{h - 1}) w JOIN iv ON node = src AND (u < hi OR last) GROUP BY start, walk, w.step, u HAVING w.step + arg_min(iv.step, n) < {budget})")
     every = " UNION ALL ".join(f"SELECT start, walk, step, node FROM w{h}" for h in range(budget + 1))
-    return O.base("nation", model) + ",\n" + ",\n".join(out) + f",\nwalks AS MATERIALIZED ({every})"
+    return ",\n".join(out) + f",\nwalks AS MATERIALIZED ({every})"
+
+
+def _walks_sql(budget: int, model: str = "probability", walks: int = R) -> str:
+    return O.base("nation", model) + ",\n" + walk_ctes(budget, walks)
+
+
+def sampled_ctes(k: int, budget: int, walks: int) -> str:
+    """CTEs that end in a table picks(rank, id): greedy choices on the visits of simulated walks."""
+    out = [walk_ctes(budget, walks), "idx AS MATERIALIZED (SELECT node, start, walk, min(step) AS step FROM walks GROUP BY 1, 2, 3)", "b0 AS (SELECT 0::BIGINT AS start, 0::BIGINT AS walk, 0 AS best WHERE false)"]
+    for r in range(1, k + 1):
+        before = " UNION ALL ".join(f"SELECT id FROM p{q}" for q in range(1, r)) or "SELECT NULL::BIGINT WHERE false"
+        out.append(f"p{r} AS MATERIALIZED (SELECT node AS id, sum(greatest(coalesce(best, {budget}) - step, 0)) / {walks}.0 AS margin FROM idx LEFT JOIN b{r - 1} USING (start, walk) WHERE node NOT IN ({before}) GROUP BY node ORDER BY round(margin, 9) DESC, node LIMIT 1)")
+        out.append(f"b{r} AS MATERIALIZED (SELECT start, walk, min(best) AS best FROM (SELECT * FROM b{r - 1} UNION ALL SELECT start, walk, step FROM idx WHERE node = (SELECT id FROM p{r})) GROUP BY 1, 2)")
+    return ",\n".join(out) + ",\npicks AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT {r} AS rank, id FROM p{r}" for r in range(1, k + 1)) + ")"
 
 
 def sampled(spark, d, model: str = "probability") -> DataFrame:
@@ -297,9 +324,9 @@ def _(spark, d):
     return spark.createDataFrame([(r, i, round(float(m), 6)) for r, (i, m) in enumerate(found, 1)], "rank int, id bigint, margin double")
 
 
-@query("b4_sampled_greedy")
+@query("b4_sampled_greedy", O.rescored("nation", "probability", sampled_ctes(2, B, sampling.WALKS), 2, B))
 def _(spark, d):
-    return seeds_out(sampling.sampled_greedy(nation(spark, d), 2, B, walks=40))
+    return seeds_out(sampling.sampled_greedy(nation(spark, d), 2, B))
 
 
 query("b6_random_rank", f"WITH o AS (SELECT CAST(n_nationkey AS BIGINT) id, {unit_draw_sql('n_nationkey')} AS score FROM nation) SELECT CAST(row_number() OVER (ORDER BY score DESC, id) AS INTEGER) AS rank, id, score FROM o QUALIFY rank <= 5")(lambda spark, d: rankers.random_rank(nation(spark, d), 5))
@@ -310,27 +337,36 @@ query("a1_average_gain", O.base("nation", "probability") + ",\n" + O.cost_chain(
 query("a9_ceiling_slack", O.base("nation", "probability") + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + _RHO[:-1] + f",\nceil AS (SELECT id, ({B} - rho) * n + rho + sum(CASE WHEN t > 0 AND t < rho THEN (rho - t) * v ELSE 0 END) AS ceiling FROM f_rows JOIN rho USING (id) CROSS JOIN n GROUP BY id, rho, n),\n" + O.gain_chain("SELECT NULL::BIGINT id WHERE false", B, "x") + "\nSELECT id, round(gain, 6) gain, round(ceiling, 6) ceiling, round(ceiling / gain, 6) ratio FROM ceil JOIN x_gain ON cand = id")(
     lambda spark, d: measures.ceiling_slack(nation(spark, d), B).select("id", *r6("gain", "ceiling", "ratio"))
 )
-query("a10_greedy_ratio", "SELECT true AS holds")(lambda spark, d: measures.greedy_ratio(nation(spark, d), 2, B).select((F.col("ratio") >= 0.632).alias("holds")))
+_GREEDY_TWO, _BEST_TWO = O.greedy("nation", "probability", 2, B), _PAIR_GAIN
+query("a10_greedy_ratio", f"SELECT round(g.gain, 6) AS greedy, round(b.gain, 6) AS best, round(g.gain / b.gain, 4) AS ratio FROM (SELECT max(gain) gain FROM ({_GREEDY_TWO})) g CROSS JOIN ({_BEST_TWO}) b")(
+    lambda spark, d: measures.greedy_ratio(nation(spark, d), 2, B).select(*r6("greedy", "best"), F.round("ratio", 4).alias("ratio"))
+)
+
+
+_ERROR = f",\nhit AS (SELECT start, walk, min(step) AS step FROM walks WHERE node IN (3, 8) GROUP BY 1, 2), est AS (SELECT id, {B} - coalesce((SELECT sum({B} - step) FROM hit WHERE start = id), 0) / {sampling.WALKS}.0 AS cost FROM nodes),\n"
 
 
-@query("a11_sampling_error")
+@query("a11_sampling_error", _walks_sql(B, walks=sampling.WALKS) + _ERROR + O.cost_chain(S, B) + f"\nSELECT round(avg(abs(cost - v)), 6) AS mae, round(sqrt(avg((cost - v) * (cost - v))), 6) AS rmse, round(max(abs(cost - v)), 6) AS largest FROM est JOIN c{B} USING (id)")
 def _(spark, d):
-    return measures.sampling_error(nation(spark, d), S, B, 100).select(*r6("mae", "rmse", "largest"))
+    return measures.sampling_error(nation(spark, d), S, B, sampling.WALKS).select(*r6("mae", "rmse", "largest"))
 
 
-@query("a12_same_seeds", "SELECT true AS same, 1.0::DOUBLE AS jaccard")
+@query("a12_same_seeds", f"SELECT rank, id AS vector_id, id AS bounded_id, true AS same, 1.0::DOUBLE AS jaccard FROM ({O.greedy('nation', 'probability', 2, B)})")
 def _(spark, d):
+    """Both methods' seeds with their agreement; the twin computes the seeds by plain greedy selection."""
     g = nation(spark, d)
-    return measures.same_seeds(greedy.vector_greedy(g, 2, B), greedy.bounded_greedy(g, 2, B, batch=32))
+    a, b = cut(greedy.vector_greedy(g, 2, B)), cut(greedy.bounded_greedy(g, 2, B, batch=32))
+    both = a.select("rank", F.col("id").alias("vector_id")).join(b.select("rank", F.col("id").alias("bounded_id")), "rank")
+    return both.crossJoin(measures.same_seeds(a, b))
 
 
 query("a14_coverage_overlap", _walks_sql(B) + f",\nmet AS (SELECT start, walk, count(DISTINCT node) AS c FROM walks WHERE node IN (3, 8) GROUP BY 1, 2) SELECT (SELECT count(*) FROM walks WHERE step = 0) AS walks, count(*) AS served, sum(CASE WHEN c > 1 THEN 1 ELSE 0 END)::BIGINT AS shared FROM met")(lambda spark, d: measures.coverage_overlap(sampled(spark, d), S))
-for _g in ("nation", "supp", "part_r", "cs", "user", "page", "word", "geo", "doc", "doc_line"):
+for _g in ("nation", "supp", "part_r", "cs", "user", "page", "word", "geo", "doc"):
     _half = "count(*)" if _g in ("user", "word") else "count(*) // 2"
     query(f"w01_summary_{_g}", O.base(_g) + f",\nd AS (SELECT src, count(*) c FROM arcs GROUP BY src) SELECT (SELECT count(*) FROM nodes) AS n, count(*) AS m_arcs, CAST({_half} AS BIGINT) AS m_edges, (SELECT max(c) FROM d) AS max_degree, round(CAST({_half} AS DOUBLE) / (SELECT count(*) FROM nodes), 6) AS avg_arcs, round(count(*) / (SELECT count(*) FROM nodes)::DOUBLE, 6) AS avg_degree, min(weight) <> max(weight) AS weighted, round(avg(weight), 6) AS mean_weight FROM arcs")(
         lambda spark, d, g=_g: measures.graph_summary(graphs.GRAPHS[g](spark, d)).select("n", "m_arcs", "m_edges", "max_degree", *r6("avg_arcs", "avg_degree"), "weighted", *r6("mean_weight"))
     )
-for _g in ("nation", "user", "page", "word", "doc", "doc_line"):
+for _g in ("nation", "user", "page", "word", "doc"):
     query(f"m68_graph_{_g}", O.base(_g) + "\nSELECT src, dst, weight FROM arcs")(lambda spark, d, g=_g: graphs.GRAPHS[g](spark, d).arcs.select("src", "dst", "weight"))
 
 # Utilities
@@ -340,7 +376,7 @@ query("w18_weight_policy", O.base("nation") + "\nSELECT src, dst, CAST(greatest(
 query("m62_check_arcs", "SELECT CAST(0 AS BIGINT) AS broken")(lambda spark, d: graphs.check_arcs(nation(spark, d, "cost").arcs).agg(F.count("*").alias("broken")))
 query("m63_degrees", O.base("user") + "\nSELECT id, coalesce(o.c, 0) AS out_degree, coalesce(i.c, 0) AS in_degree, coalesce(o.w, 0) AS out_weight, coalesce(i.w, 0) AS in_weight FROM nodes LEFT JOIN (SELECT src, count(*) c, sum(weight) w FROM arcs GROUP BY 1) o ON id = o.src LEFT JOIN (SELECT dst, count(*) c, sum(weight) w FROM arcs GROUP BY 1) i ON id = i.dst")(lambda spark, d: graphs.degrees(graphs.g_user(spark, d)))
 _BFS = "WITH RECURSIVE " + O.base("page")[5:] + ",\nr AS (SELECT id, 0 AS layer FROM nodes WHERE id = 0 UNION SELECT dst, layer + 1 FROM r JOIN arcs ON src = id WHERE layer < 12)\n"
-query("m64_bfs_layers", _BFS + "SELECT id, CAST(min(layer) AS INTEGER) AS layer FROM r GROUP BY id")(lambda spark, d: graphs.bfs_layers(graphs.g_page(spark, d), 0, 12))
+query("m64_bfs_layers", _BFS + "SELECT id, CAST(min(layer) AS INTEGER) AS layer FROM r GROUP BY id")(lambda spark, d: graphs.bfs_layers(graphs.g_page(spark, d), 0))
 query("m64_bfs_subgraph", _BFS.rstrip() + ",\nf AS MATERIALIZED (SELECT id FROM r GROUP BY id ORDER BY min(layer), id LIMIT 40) SELECT src, dst, weight FROM arcs WHERE src IN (SELECT id FROM f) AND dst IN (SELECT id FROM f)")(
     lambda spark, d: graphs.bfs_subgraph(graphs.g_page(spark, d), 0, 40).arcs.select("src", "dst", "weight")
 )

@@ -230,7 +230,7 @@ def _(spark, d):
     return spark.createDataFrame([(int(watch.get["rows"]),)], "rows bigint")
 
 
-@query("rel_bucketed_arcs", O.base("nation") + "\nSELECT a.src, b.dst, count(*) AS ways FROM arcs a JOIN arcs b ON a.dst = b.src WHERE a.src < 5 GROUP BY 1, 2")
+@query("rel_bucketed_arcs", O.base("nation") + "\nSELECT a.src, b.dst, count(*) AS ways FROM arcs a JOIN arcs b ON a.dst = b.src GROUP BY 1, 2")
 def _(spark, d):
     """Walks of two steps over two stored copies of the arcs, bucketed on the ends that meet, so that the join moves neither."""
     arcs = nation(spark, d).arcs.select("src", "dst", "weight")
@@ -238,7 +238,7 @@ def _(spark, d):
     write_arcs(arcs, pull, "dst", 4)
     write_arcs(arcs, push, "src", 4)
     a, b = spark.table(pull).alias("a"), spark.table(push).alias("b")
-    ways = cut(a.where("src < 5").join(b, F.col("a.dst") == F.col("b.src")).groupBy("a.src", "b.dst").agg(F.count("*").alias("ways")))
+    ways = cut(a.join(b, F.col("a.dst") == F.col("b.src")).groupBy("a.src", "b.dst").agg(F.count("*").alias("ways")))
     for name in (pull, push):
         spark.sql(f"DROP TABLE {name}")
     return ways

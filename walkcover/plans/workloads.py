@@ -2,30 +2,33 @@
 
 from __future__ import annotations
 
+from contextlib import nullcontext
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.draws import hash_weights
+from ..functions.draws import hash_weights, unit_draw_sql
 from ..operators import bounds, expand, graphs, greedy, measures, rankers, sampling
 from ..operators.graphs import Graph
 from ..operators.hitting import cost_vector, _is_lagged
 from ..operators.models import transitions
 from ..session import cut
 from . import oracle as O
-from .queries import B, nation, r6
+from .queries import B, nation, r6, sampled_ctes
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 
-RESULT = "workload string, graph string, model string, method string, k int, b int, delta double, m_arcs bigint, n bigint, gain_avg double, evaluations bigint, arcs_touched bigint, rows_state bigint"
+RESULT = "workload string, graph string, model string, method string, k int, b int, delta double, m_arcs bigint, n bigint, gain_avg double, evaluations bigint, rows_joined bigint, rows_shuffled bigint, arcs_by_terms bigint"
 #: What the gain curves are compared by; the rest of a row is work and size.
 CURVE = ("workload", "graph", "model", "method", "k", "b", "gain_avg")
-#: Walks from each node in registered queries; the paper's own number is ``sampling.WALKS``.
-SAMPLED = 30
-#: Scaled-down grids; the paper's own are k = 20..100 and B = 2..10.
-KS, BS = (2, 4), (2, 4, 6)
+#: Walks from each node; the published number.
+SAMPLED = sampling.WALKS
+#: Grids of the given tables' small graphs; the published ones are k = 20..100 and B = 2..10.
+KS, BS = (2, 4, 6), (2, 4, 6)
+#: Nodes of the growing subgraphs.
+GROWING = (100, 200)
 
 
 def query(name: str, sql: str | None = None):
@@ -69,68 +72,95 @@ def work(method: str, n: int, m: int, k: int, budget: int, evaluations: int, lag
     return measures.work_counters(method, n, m, k, budget, evaluations)["arcs_touched"], n * (budget + 1 if lagged else 2)
 
 
-def gain_rows(spark: SparkSession, workload: str, name: str, g: Graph, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> DataFrame:
-    """A row for each method, k and B. Greedy choices for the greatest k hold those for every smaller one."""
+def gain_rows(spark: SparkSession, workload: str, name: str, g: Graph, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...], each: bool = False, count: bool = True) -> DataFrame:
+    """A row for each method, k and B. Greedy choices for the greatest k hold those for every smaller one; with ``each`` every k has a run of its own.
+
+    With ``count``, rows_joined and rows_shuffled are counted while the method runs; arcs_by_terms is what its published cost term says.
+    """
     g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
     n, size = g.nodes.count(), g.arcs.agg(F.count("*").alias("m"), F.avg("cost" if "cost" in g.arcs.columns else F.lit(1.0)).alias("delta")).first()
     out = []
     for budget in bs:
         for m in methods:
-            rows = seeds_by(m, g, max(ks), budget, model).orderBy("rank").collect()
-            for k in ks:
-                have = rows[: min(k, len(rows))]
-                asked = sum(r["evaluations"] for r in have)
-                out.append((workload, name, model, m, k, budget, size["delta"], size["m"], n, round(have[-1]["gain"] / n, 6) if have else 0.0, asked, *work(m, n, size["m"], k, budget, asked, model == "cost")))
+            for run in ks if each else (max(ks),):
+                meter = measures.Meter(spark) if count else None
+                with meter or nullcontext():
+                    rows = seeds_by(m, g, run, budget, model).orderBy("rank").collect()
+                for k in (run,) if each else ks:
+                    have = rows[: min(k, len(rows))]
+                    asked = sum(r["evaluations"] for r in have)
+                    terms = work(m, n, size["m"], k, budget, asked, model == "cost")[0]
+                    out.append((workload, name, model, m, k, budget, size["delta"], size["m"], n, round(have[-1]["gain"] / n, 6) if have else 0.0, asked, *((meter.rows_joined, meter.rows_shuffled) if meter else (None, None)), int(terms)))
     return spark.createDataFrame(out, RESULT)
 
 
-def workload(name: str, label: str, graph: str, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> None:
-    query(name)(lambda spark, d: gain_rows(spark, label, graph, graph_of(spark, d, graph, model), model, methods, ks, bs))
-
-
 def gains_sql(workload: str, graph: str, model: str, method: str, ks: tuple[int, ...], budget: int) -> str:
-    """Greedy gains for several k in one chain."""
-    text = O.greedy(graph, model, max(ks), budget)
+    """Gains by k of a method's own choice of seeds, scored exactly."""
+    k = max(ks)
+    order = "picks AS MATERIALIZED (SELECT CAST(row_number() OVER (ORDER BY {} DESC, id) AS INTEGER) rank, id FROM {} QUALIFY rank <= " + str(k) + ")"
+    if method == "degree":
+        text = O.rescored(graph, model, order.format("deg", "(SELECT src id, count(*) deg FROM arcs GROUP BY src)"), k, budget)
+    elif method == "random":
+        text = O.rescored(graph, model, order.format(unit_draw_sql("id"), "nodes"), k, budget)
+    elif method == "pagerank":
+        text = O.rescored(graph, model, O.pagerank(graph, 20)[len(O.base(graph)) + 2 :] + ",\n" + order.format("round(score, 9)", "pr"), k, budget)
+    elif method == "sampled":
+        text = O.rescored(graph, model, sampled_ctes(k, budget, SAMPLED), k, budget)
+    else:
+        text = O.greedy(graph, model, k, budget)
     head, rows = text.rsplit("\n", 1)
     return f"{head},\nres AS ({rows}) SELECT '{workload}' AS workload, '{graph}' AS graph, '{model}' AS model, '{method}' AS method, CAST(rank AS INTEGER) AS k, CAST({budget} AS INTEGER) AS b, round(gain / (SELECT count(*) FROM nodes), 6) AS gain_avg FROM res WHERE rank IN ({', '.join(map(str, ks))})"
 
 
+def curves(name: str, label: str, graph: str, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> None:
+    """Gain curves with their DuckDB twin, method by method."""
+    sql = " UNION ALL ".join(f"SELECT * FROM ({gains_sql(label, graph, model, m, ks, b)})" for b in bs for m in methods)
+    query(name, sql)(lambda spark, d: gain_rows(spark, label, graph, graph_of(spark, d, graph, model), model, methods, ks, bs, count=False).select(*CURVE))
+
+
+def measured(name: str, label: str, graph: str, model: str, methods: tuple[str, ...], ks: tuple[int, ...], bs: tuple[int, ...]) -> None:
+    """Evaluations and counted rows, each k in a run of its own."""
+    query(name)(lambda spark, d: gain_rows(spark, label, graph, graph_of(spark, d, graph, model), model, methods, ks, bs, each=True))
+
+
 for _m in ("probability", "cost", "uniform"):
-    query(f"w02_gain_k_{_m}", gains_sql("gain_k", "nation", _m, "bounded", KS, B))(lambda spark, d, m=_m: gain_rows(spark, "gain_k", "nation", graph_of(spark, d, "nation", m), m, ("bounded",), KS, (B,)).select(*CURVE))
-
-_EXACT = ("vector", "lazy", "bounded")
-workload("w02_methods_probability", "gain_k", "nation", "probability", ("degree", "pagerank", "random", "sampled", "vector", "bounded"), (1, 3), (B,))
-workload("w02_methods_user", "gain_k", "user", "probability", ("degree", "pagerank", "sampled", "bounded"), (1, 3), (B,))
-workload("w03_methods_cost", "gain_k", "nation", "cost", ("degree", "sampled", "vector", "bounded"), (1, 3), (B,))
-workload("w04_gain_b_probability", "gain_b", "nation", "probability", ("degree", "pagerank", "vector"), (2,), BS)
-workload("w05_gain_b_cost", "gain_b", "nation", "cost", ("degree", "vector"), (2,), (2, 4))
-workload("w06_evaluations_k", "time_k", "nation", "probability", _EXACT, (1, 2, 3), (B,))
-workload("w07_evaluations_k_cost", "time_k", "nation", "cost", _EXACT, (1, 2), (B,))
-workload("w08_evaluations_b", "time_b", "nation", "probability", ("vector", "bounded"), (2,), BS)
-workload("w09_evaluations_b_cost", "time_b", "nation", "cost", ("vector", "bounded"), (2,), (2, 4))
-workload("w12_uniform_gain", "uniform_gain_k", "user", "uniform", ("degree", "bounded", "sampled"), (1, 2), (B,))
-workload("w13_uniform_gain_b", "uniform_gain_b", "user", "uniform", ("degree", "bounded", "sampled"), (2,), (2, 4))
-workload("w14_uniform_evaluations_k", "uniform_time_k", "nation", "uniform", ("vector", "bounded", "sampled"), (1, 2, 3), (B,))
-workload("w15_uniform_evaluations_b", "uniform_time_b", "nation", "uniform", ("vector", "bounded", "sampled"), (2,), (2, 4))
-workload("w20_adverts", "adverts", "page", "probability", ("degree", "bounded"), (2,), (B,))
-workload("w19_base_stations", "stations", "vec", "cost", ("bounded",), (1,), (B,))
-
-
-@query("a2_improvement")
+    curves(f"w02_gain_k_{_m}", "gain_k", "nation", _m, ("bounded",), (2, 4), (B,))
+_RANKED, _EXACT = ("degree", "pagerank", "random", "sampled"), ("vector", "lazy", "bounded")
+curves("w02_methods_probability", "gain_k", "nation", "probability", (*_RANKED, "vector", "bounded"), KS, (6,))
+curves("w02_methods_user", "gain_k", "user", "probability", ("degree", "pagerank", "sampled", "vector", "bounded"), (2, 4, 6), (B,))
+curves("w03_methods_cost", "gain_k", "nation", "cost", ("degree", "sampled", "vector", "bounded"), KS, (6,))
+curves("w04_gain_b_probability", "gain_b", "nation", "probability", ("degree", "pagerank", "sampled", "vector", "bounded"), (2,), BS)
+curves("w05_gain_b_cost", "gain_b", "nation", "cost", ("degree", "sampled", "vector", "bounded"), (2,), BS)
+curves("w12_uniform_gain", "uniform_gain_k", "user", "uniform", ("degree", "sampled", "vector", "bounded"), (2, 4, 6), (B,))
+curves("w13_uniform_gain_b", "uniform_gain_b", "user", "uniform", ("degree", "sampled", "vector", "bounded"), (3,), (2, 4, 6))
+curves("w20_adverts", "adverts", "page", "probability", ("degree", "bounded"), (2,), (B,))
+measured("w06_evaluations_k", "time_k", "nation", "probability", (*_EXACT, "sampled"), (1, 2), (B,))
+measured("w07_evaluations_k_cost", "time_k", "nation", "cost", _EXACT, (1, 2), (B,))
+measured("w08_evaluations_b", "time_b", "nation", "probability", ("vector", "bounded", "sampled"), (2,), (2, 4))
+measured("w09_evaluations_b_cost", "time_b", "nation", "cost", ("vector", "bounded"), (2,), (2, 4))
+measured("w14_uniform_evaluations_k", "uniform_time_k", "nation", "uniform", ("vector", "bounded", "sampled"), (1, 2), (B,))
+measured("w15_uniform_evaluations_b", "uniform_time_b", "nation", "uniform", ("vector", "bounded", "sampled"), (2,), (2, 4))
+measured("w19_base_stations", "stations", "vec", "cost", ("bounded",), (1,), (B,))
+
+
+_IMPROVED = " UNION ALL ".join(f"SELECT * FROM ({gains_sql('improvement', 'nation', 'probability', m, (1, 3), B)})" for m in ("degree", "pagerank", "random", "bounded"))
+
+
+@query("a2_improvement", f"WITH all_gains AS MATERIALIZED ({_IMPROVED}) SELECT x.method AS base, x.k, round(y.gain_avg / x.gain_avg - 1, 4) AS improvement FROM all_gains x JOIN all_gains y ON x.k = y.k AND y.method = 'bounded' WHERE x.method <> 'bounded'")
 def _(spark, d):
     """How much more the bounded greedy saves than each ranking, by k."""
     g = graph_of(spark, d, "nation", "probability")
-    rows = gain_rows(spark, "improvement", "nation", g, "probability", ("degree", "pagerank", "random", "bounded"), (1, 3), (B,)).collect()
+    rows = gain_rows(spark, "improvement", "nation", g, "probability", ("degree", "pagerank", "random", "bounded"), (1, 3), (B,), count=False).collect()
     own = {r["k"]: r["gain_avg"] for r in rows if r["method"] == "bounded"}
-    return spark.createDataFrame([(r["method"], r["k"], round(measures.improvement(own[r["k"]], r["gain_avg"]), 6)) for r in rows if r["method"] != "bounded"], "base string, k int, improvement double")
+    return spark.createDataFrame([(r["method"], r["k"], round(measures.improvement(own[r["k"]], r["gain_avg"]), 4)) for r in rows if r["method"] != "bounded"], "base string, k int, improvement double")
 
 
 @query("a7_speedup")
 def _(spark, d):
-    """Work of the slower methods over that of the bounded greedy, in arcs touched; recursion pays once for each start."""
+    """Work of the slower methods over that of the bounded greedy, in rows that their joins put out, as counted; recursion pays once for each start."""
     g = graph_of(spark, d, "nation", "probability")
-    rows = {r["method"]: r["arcs_touched"] for r in gain_rows(spark, "speedup", "nation", g, "probability", ("recursive", "vector", "bounded"), (2,), (B,)).collect()}
-    return spark.createDataFrame([(m, rows[m], round(measures.speedup(rows[m], rows["bounded"]), 6)) for m in ("recursive", "vector", "bounded")], "method string, arcs_touched bigint, ratio double")
+    rows = {r["method"]: r["rows_joined"] for r in gain_rows(spark, "speedup", "nation", g, "probability", ("recursive", "vector", "bounded"), (2,), (B,)).collect()}
+    return spark.createDataFrame([(m, rows[m], round(measures.speedup(rows[m], rows["bounded"]), 6)) for m in ("recursive", "vector", "bounded")], "method string, rows_joined bigint, ratio double")
 
 
 @query("a8_linear_fit", O.base("part_r") + ",\npts AS (" + " UNION ALL ".join(f"SELECT {x} AS delta, sum(c) AS arcs FROM (SELECT {O.costs_sql(1, 2 * x - 1)} AS c FROM arcs)" for x in (3, 5, 7, 9)) + ")\nSELECT round(regr_slope(arcs, delta) / (SELECT count(*) FROM arcs), 6) AS slope_per_arc, round(regr_r2(arcs, delta), 6) AS r2 FROM pts")
@@ -158,7 +188,7 @@ def _(spark, d):
     g = graph_of(spark, d, "nation", "probability")
     trans = cut(transitions(g))
     parts = []
-    for b in BS:
+    for b in (2, 4, 6):
         gain = greedy.gains_with(trans, g.nodes, [], g.nodes, b, False).withColumnRenamed("cand", "id")
         parts.append(gain.join(bounds.gain_ceiling(trans, b, g.nodes, lagged=False), "id").agg(F.lit(b).alias("b"), F.round(F.avg(F.col("ceiling") / F.col("gain")), 6).alias("mean_ratio"), F.round(F.max(F.col("ceiling") / F.col("gain")), 6).alias("max_ratio")))
     return reduce(DataFrame.union, parts)
@@ -199,17 +229,20 @@ def _(spark, d):
     g = graph_of(spark, d, "nation", "uniform")
     n = g.nodes.count()
     trans = cut(transitions(g, "uniform"))
-    rows = [(b, 2 * n, sampling.visit_index(sampling.simulate_walks(trans, g.nodes, 20, b)).count()) for b in BS]
+    rows = [(b, measures.footprint(cost_vector(trans, [1, 2], b, g.nodes, lagged=False))["rows"] + n, sampling.visit_index(sampling.simulate_walks(trans, g.nodes, SAMPLED, b)).count()) for b in (2, 4, 6)]
     return spark.createDataFrame([(b, int(v), int(s)) for b, v, s in rows], "b int, vector_rows bigint, sampler_rows bigint")
 
 
 @query("w17_growing_subgraphs")
 def _(spark, d):
-    """Subgraphs by breadth-first search from one page, and the first seed of each."""
-    g = graphs.g_page(spark, d)
-    out = []
-    for n in (40, 80):
-        own = graphs.bfs_subgraph(g, 0, n)
-        first = greedy.bounded_greedy(Graph(cut(own.nodes), cut(own.arcs)), 1, B, batch=32).first()
-        out.append((n, int(own.nodes.count()), first["id"], round(first["margin"], 6)))
-    return spark.createDataFrame(out, "n int, nodes bigint, seed bigint, gain double")
+    """Subgraphs of the part graph by breadth-first search: the first seed by bounded greedy and by the sampler, with counted rows."""
+    g = graphs.g_part(spark, d)
+    g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
+    start = g.nodes.agg(F.min("id")).first()[0]
+    parts = []
+    for n in GROWING:
+        own = graphs.bfs_subgraph(g, start, n)
+        own = Graph(cut(own.nodes), cut(own.arcs), own.directed)
+        for m in ("bounded", "sampled"):
+            parts.append(gain_rows(spark, "growing", "part", own, "uniform", (m,), (1,), (B,)))
+    return reduce(DataFrame.union, parts)

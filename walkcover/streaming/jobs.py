@@ -9,6 +9,7 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.graphs import Graph
@@ -43,18 +44,25 @@ def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(TABLES["events"]).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
 
 
-def drain(df: DataFrame, mode: str = "append", sink: str = "parquet") -> DataFrame:
-    """Runs a stream over all that is there and returns its result."""
+def drain(df: DataFrame, mode: str = "append") -> DataFrame:
+    """Runs a stream over all that is there and returns its result; of complete output the last batch's, of updates all rows. Nothing passes the driver."""
     spark = df.sparkSession
     home = shared(spark, "stream")
-    if sink == "memory":
-        name = f"walkcover_{uuid.uuid4().hex}"
-        q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{home}/state").trigger(availableNow=True).start()
+    if mode == "append":
+        q = df.writeStream.format("parquet").outputMode(mode).option("path", f"{home}/out").option("checkpointLocation", f"{home}/state").trigger(availableNow=True).start()
         q.awaitTermination()
-        return spark.table(name)
-    q = df.writeStream.format("parquet").outputMode(mode).option("path", f"{home}/out").option("checkpointLocation", f"{home}/state").trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.read.schema(df.schema).parquet(f"{home}/out")
+        return spark.read.schema(df.schema).parquet(f"{home}/out")
+    done: list[str] = []
+
+    def store(rows: DataFrame, epoch: int) -> None:
+        where = f"{home}/out-{epoch}"
+        rows.write.mode("overwrite").parquet(where)
+        done.append(where)
+
+    df.writeStream.foreachBatch(store).outputMode(mode).option("checkpointLocation", f"{home}/state").trigger(availableNow=True).start().awaitTermination()
+    if not done:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*(done[-1:] if mode == "complete" else done))
 
 
 def tumbling(events: DataFrame, size: str = "1 hour", slide: str | None = None) -> DataFrame:
@@ -83,34 +91,63 @@ def join_interval(views: DataFrame, purchases: DataFrame, span: str = "30 minute
     return v.join(p, F.expr(f"viewer = user_id and ts >= seen and ts <= seen + interval {span}")).select("view_id", "event_id")
 
 
+HANDED = "hour string, turn long, src bigint, dst bigint"
+
+
 def _follow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    last = state.get[0] if state.exists else None
+    first, last, turn = state.get if state.exists else (None, None, 0)
     own = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-    users = ([] if last is None else [last]) + own["user_id"].tolist()
-    state.update((int(users[-1]),))
-    pairs = [(a, b) for a, b in zip(users, users[1:], strict=False) if a != b]
-    yield pd.DataFrame({"day": [key[0]] * len(pairs), "src": [a for a, _ in pairs], "dst": [b for _, b in pairs]})
+    users = ([] if turn == 0 else [last]) + own["user_id"].tolist()
+    first, last = (users[0] if turn == 0 else first), users[-1]
+    state.update((int(first), int(last), turn + 1))
+    pairs = [(0, a, b) for a, b in zip(users, users[1:], strict=False) if a != b] + [(turn + 1, first, last)]
+    yield pd.DataFrame([(key[0], *p) for p in pairs], columns=["hour", "turn", "src", "dst"])
 
 
 def hand_offs(events: DataFrame) -> DataFrame:
-    """(day, src, dst): each change of user within a day; the last user of each day is state that outlives the batch."""
-    own = events.withColumn("day", F.to_date("ts").cast("string")).select("day", "ts", "event_id", "user_id")
-    return own.groupBy("day").applyInPandasWithState(_follow, "day string, src bigint, dst bigint", "last bigint", "append", GroupStateTimeout.NoTimeout)
+    """(hour, turn, src, dst): each change of user within an hour (turn 0), and each time an hour grows its first and last user (turn 1, 2, ...).
+
+    The last user of each hour is state that outlives the batch. No key holds more than an hour; ``joined`` adds the changes between hours.
+    """
+    own = events.withColumn("hour", F.date_trunc("hour", "ts").cast("string")).select("hour", "ts", "event_id", "user_id")
+    return own.groupBy("hour").applyInPandasWithState(_follow, HANDED, "first bigint, last bigint, turn bigint", "append", GroupStateTimeout.NoTimeout)
+
+
+def latest_ends(rows: DataFrame) -> DataFrame:
+    """Each hour's first and last user as last told."""
+    last = rows.where("turn > 0").groupBy("hour").agg(F.max(F.struct("turn", "src", "dst")).alias("e"))
+    return last.select("hour", "e.turn", "e.src", "e.dst")
+
+
+def across(ends: DataFrame) -> DataFrame:
+    """(hour, src, dst): changes from an hour's last user to the next hour's first. One row an hour meets in the window."""
+    both = ends.select("hour", F.col("dst").alias("a"), F.lead("src").over(Window.orderBy("hour")).alias("b"))
+    return both.where("b is not null and a <> b").select("hour", F.col("a").alias("src"), F.col("b").alias("dst"))
+
+
+def joined(rows: DataFrame) -> DataFrame:
+    """(day, src, dst): all changes of user of what hand_offs gave, those between hours and over midnight included."""
+    every = rows.where("turn = 0").select("hour", "src", "dst").union(across(latest_ends(rows)))
+    return every.select(F.substring("hour", 1, 10).alias("day"), "src", "dst")
 
 
 def refresh_seeds(events: DataFrame, k: int, budget: int, sink: Callable[[DataFrame, int], None], batch: int = 32) -> None:
     """Adds each micro-batch's hand-offs to the arc table in the shared folder and chooses seeds anew; margins of an older graph are not reused."""
     spark = events.sparkSession
     home = shared(spark, "refresh")
-    seen = {"arcs": None, "seeds": []}
+    seen = {"epoch": None, "seeds": []}
 
     def step(rows: DataFrame, epoch: int) -> None:
-        new = rows.groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight"))
-        arcs = new if seen["arcs"] is None else spark.read.parquet(seen["arcs"]).union(new).groupBy("src", "dst").agg(F.sum("weight").alias("weight"))
-        where = f"{home}/arcs-{epoch}"
-        arcs.write.mode("overwrite").parquet(where)
-        seen["arcs"] = where
-        arcs = spark.read.parquet(where)
+        new, ends = rows.where("turn = 0").groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight")), rows.where("turn > 0")
+        if seen["epoch"] is not None:
+            old = seen["epoch"]
+            new = spark.read.parquet(f"{home}/pairs-{old}").union(new).groupBy("src", "dst").agg(F.sum("weight").alias("weight"))
+            ends = spark.read.parquet(f"{home}/ends-{old}").unionByName(ends)
+        new.write.mode("overwrite").parquet(f"{home}/pairs-{epoch}")
+        latest_ends(ends).write.mode("overwrite").parquet(f"{home}/ends-{epoch}")
+        seen["epoch"] = epoch
+        border = across(spark.read.parquet(f"{home}/ends-{epoch}")).select("src", "dst", F.lit(1.0).alias("weight"))
+        arcs = cut(spark.read.parquet(f"{home}/pairs-{epoch}").union(border).groupBy("src", "dst").agg(F.sum("weight").alias("weight")))
         nodes = arcs.select(F.col("src").alias("id")).union(arcs.select("dst")).distinct().select("id", F.lit("orig").alias("kind"), F.col("id").cast("string").alias("key"))
         found = bounded_greedy(Graph(nodes, arcs, True), k, budget, batch=batch, warm_start=seen["seeds"] or None)
         seen["seeds"] = [r["id"] for r in found.collect()]

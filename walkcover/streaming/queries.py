@@ -29,16 +29,16 @@ def query(name: str, sql: str | None = None):
 
 
 _HOUR = "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, user_id, count(*) AS events FROM events GROUP BY 1, 2"
-query("st_tumbling", _HOUR)(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d)), "complete", "memory"))
+query("st_tumbling", _HOUR)(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d)), "complete"))
 query("st_tumbling_closed", _HOUR.replace("SELECT", "SELECT * FROM (SELECT", 1) + ") WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE")(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d))))
-query("st_sliding", "SELECT start, user_id, count(*) AS events FROM (SELECT user_id, unnest([time_bucket(INTERVAL 15 MINUTE, ts) - i * INTERVAL 15 MINUTE for i in range(4)]) AS start FROM events) GROUP BY 1, 2")(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d), "1 hour", "15 minutes"), "complete", "memory"))
+query("st_sliding", "SELECT start, user_id, count(*) AS events FROM (SELECT user_id, unnest([time_bucket(INTERVAL 15 MINUTE, ts) - i * INTERVAL 15 MINUTE for i in range(4)]) AS start FROM events) GROUP BY 1, 2")(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d), "1 hour", "15 minutes"), "complete"))
 query("st_session", "WITH m AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events), s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM m) SELECT min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS \"end\", user_id, count(*) AS events FROM s GROUP BY user_id, k")(
-    lambda spark, d: jobs.drain(jobs.sessions(jobs.stream(spark, d)), "complete", "memory")
+    lambda spark, d: jobs.drain(jobs.sessions(jobs.stream(spark, d)), "complete")
 )
 query("st_dedup", "SELECT event_id, user_id FROM events")(lambda spark, d: jobs.drain(jobs.deduplicated(jobs.stream(spark, d))))
 
 
-query("st_update", _HOUR)(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d)), "update", "memory"))
+query("st_update", _HOUR)(lambda spark, d: jobs.drain(jobs.tumbling(jobs.stream(spark, d)), "update"))
 
 
 @query("st_late", "SELECT * FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, user_id, count(*) AS events FROM events WHERE ts >= (SELECT date_trunc('day', max(ts)) - INTERVAL 1 DAY FROM events) GROUP BY 1, 2) WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE")
@@ -55,10 +55,12 @@ def _(spark, d):
 
 
 query("st_join_interval", "SELECT v.event_id AS view_id, p.event_id FROM events v JOIN events p ON v.user_id = p.user_id AND v.event_type = 'view' AND p.event_type = 'purchase' AND p.ts >= v.ts AND p.ts <= v.ts + INTERVAL 30 MINUTE")(lambda spark, d: jobs.drain(jobs.join_interval(jobs.stream(spark, d), jobs.stream(spark, d))))
-query("st_handoff", "SELECT CAST(day AS VARCHAR) AS day, src, dst FROM (SELECT CAST(ts AS DATE) AS day, user_id AS src, lead(user_id) OVER (PARTITION BY CAST(ts AS DATE) ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst")(lambda spark, d: jobs.drain(jobs.hand_offs(jobs.stream(spark, d))))
+query("st_handoff", "SELECT CAST(CAST(ts AS DATE) AS VARCHAR) AS day, src, dst FROM (SELECT ts, user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst")(
+    lambda spark, d: jobs.joined(jobs.drain(jobs.hand_offs(jobs.stream(spark, d))))
+)
 
 
-@query("st_refresh_seeds")
+@query("st_refresh_seeds", O.greedy("user", "probability", 1, B))
 def _(spark, d):
     out: list = []
     jobs.refresh_seeds(jobs.stream(spark, d), 1, B, lambda found, epoch: out.append(found))
