@@ -18,7 +18,10 @@ def cut(df: DataFrame) -> DataFrame:
     """Writes a frame to the session's checkpoint folder and reads it from there; an own folder only where none is set."""
     sc = df.sparkSession.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="walkcover-checkpoint-"))
+        path = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if not path and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        sc.setCheckpointDir(path or tempfile.mkdtemp(prefix="walkcover-checkpoint-"))
     return df.checkpoint(eager=True)
 
 
