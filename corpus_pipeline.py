@@ -36,7 +36,7 @@ def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 STAGES = [("quality", quality_stage), ("toxicity", toxicity_stage), ("near_dedup", neardup_stage), ("personal_data", personal_stage), ("packing", packing_stage)]
 
-#: Learned scores and tokenizer ids are not SQL; tests hold the result against the stages' brute-force versions.
+#: Learned scores and tokenizer ids are not SQL; tests hold each stage's operator against brute force, and the documents that reach the end.
 ORACLE_SQL = None
 
 
