@@ -78,38 +78,52 @@ def fit(docs: DataFrame) -> tuple[list[str], np.ndarray]:
     return names, (table / table.sum(axis=1, keepdims=True)).astype(np.float32)
 
 
-def _em(count: np.ndarray, table: np.ndarray, allowed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Proportions (zero where not allowed) and log-likelihood of each row of counts."""
-    total = count.sum(axis=1, keepdims=True)
+def _sums(x: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Sums of the runs of the last axis that begin at ``starts``."""
+    return np.add.reduceat(x, starts, axis=-1) if len(starts) else np.zeros((*x.shape[:-1], 0))
+
+
+def _em(n: np.ndarray, prob: np.ndarray, starts: np.ndarray, some: np.ndarray, allowed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Proportions (zero where not allowed) and log-likelihood of each text.
+
+    ``n`` and ``prob`` (languages by cells) hold the cells that occur, text after text; the runs of the texts ``some`` begin at ``starts``.
+    """
     share = allowed / allowed.sum(axis=1, keepdims=True)
-    # A text without a trigram keeps the equal proportions that it begins with.
-    some, total = total[:, 0] > 0, np.maximum(total, 1)
+    like = np.zeros(len(share))
+    own, length = share[some].T, np.diff(np.append(starts, len(n)))
+    total = _sums(n, starts)
     for _ in range(STEPS):
-        new = share * ((count / (share @ table)) @ table.T) / total
-        share = np.where(some[:, None], new / np.maximum(new.sum(axis=1, keepdims=True), 1e-30), share)
-    return share, (count * np.log(share @ table)).sum(axis=1, dtype=np.float64)
+        new = own * _sums(prob * (n / (np.repeat(own, length, axis=1) * prob).sum(axis=0)), starts) / total
+        own = new / np.maximum(new.sum(axis=0), 1e-30)
+    # A text without a trigram keeps the equal proportions that it begins with.
+    share[some] = own.T
+    like[some] = _sums(n * np.log((np.repeat(own, length, axis=1) * prob).sum(axis=0)), starts)
+    return share, like
 
 
 def mixture(count: np.ndarray, table: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(proportions over all languages, proportions over the selected ones) of each row of counts."""
     n_lang = len(table)
-    # Double precision, so that a text's rounded score does not depend on the texts beside it.
-    count, table = count.astype(np.float64), table.astype(np.float64)
-    free, free_like = _em(count, table, np.ones((len(count), n_lang)))
-    single = count @ np.log(table).T
+    # Double precision and sums within a text, so that a text's rounded score does not depend on the texts beside it.
+    row, cell = np.nonzero(count)
+    some, starts = np.unique(row, return_index=True)
+    n, prob = count[row, cell].astype(np.float64), table.astype(np.float64)[:, cell]
+    free, free_like = _em(n, prob, starts, some, np.ones((len(count), n_lang)))
+    single = np.zeros((len(count), n_lang))
+    single[some] = _sums(n * np.log(prob), starts).T
     first = single.argmax(axis=1)
     order = np.argsort(-free, axis=1, kind="stable")
     rows = np.arange(len(count))
     chosen = np.zeros((len(count), n_lang))
     chosen[rows, first] = 1
     best = single[rows, first].astype(np.float64)
-    price = 0.5 * np.log(np.maximum(count.sum(axis=1), 2))
+    price = 0.5 * np.log(np.maximum(count.sum(axis=1, dtype=np.float64), 2))
     for k in range(2, n_lang + 1):
         share, like = free, free_like
         if k < n_lang:
             allowed = np.zeros((len(count), n_lang))
             allowed[rows[:, None], order[:, :k]] = 1
-            share, like = _em(count, table, allowed)
+            share, like = _em(n, prob, starts, some, allowed)
         like = like - (k - 1) * price
         gain = like > best
         chosen[gain] = share[gain]
