@@ -14,6 +14,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..session import ship
+
 
 def register_sql(spark: SparkSession) -> None:
     """walkcover_draw(key, seed): the portable draw; walkcover_spent(step, left_over, budget): what an arc and the walk beyond it use up."""
@@ -96,6 +98,7 @@ def greedy_per_group(arcs: DataFrame, group: str, k: int, budget: int, arrow: bo
         own_key = pa.array([key[0].as_py()] * len(out), type=key[0].type)
         return pa.table({group: own_key, "rank": pa.array(out["rank"], pa.int32()), "id": pa.array(out["id"], pa.int64()), "margin": pa.array(out["margin"], pa.float64()), "gain": pa.array(out["gain"], pa.float64())})
 
+    ship(arcs.sparkSession)
     grouped = arcs.groupBy(group)
     return grouped.applyInArrow(run_arrow, schema) if arrow else grouped.applyInPandas(run, schema)
 
@@ -135,6 +138,13 @@ class SeedsOf:
                 yield int(r.rank), int(r.id), float(r.margin), float(r.gain)
 
 
+def register_tables(spark: SparkSession) -> None:
+    """The table functions for SQL: walkcover_unit_steps, walkcover_hop and walkcover_seeds."""
+    ship(spark)
+    for name, fn in (("unit_steps", UnitSteps), ("hop", WalkHop), ("seeds", SeedsOf)):
+        spark.udtf.register(f"walkcover_{name}", fn)
+
+
 def map_draws(df: DataFrame, key: str, seed: int = 42) -> DataFrame:
     """The portable draw for each key by Arrow batches."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

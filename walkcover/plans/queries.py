@@ -210,11 +210,6 @@ query("g7_warm_start", O.greedy("nation", "probability", 2, B))(lambda spark, d:
 query("g4_bounded_user", O.greedy("user", "probability", 2, B))(lambda spark, d: seeds_out(greedy.bounded_greedy(graphs.g_user(spark, d), 2, B, batch=32)))
 
 
-@query("g5_prune_evaluations")
-def _(spark, d):
-    return greedy.bounded_greedy(nation(spark, d), 2, B, batch=1).select("rank", "id", "evaluations")
-
-
 _PAIR_GAIN = O.base("nation", "probability") + ",\n" + ",\n".join(
     ["sets AS MATERIALIZED (SELECT x.id a, y.id b FROM nodes x JOIN nodes y ON x.id < y.id)", "b0 AS (SELECT a, b, id, 0.0::DOUBLE v FROM sets CROSS JOIN nodes)"]
     + [f"b{t} AS MATERIALIZED (SELECT a, b, src id, CASE WHEN src IN (a, b) THEN 0.0 ELSE sum(p * (1 + v)) END v FROM trans JOIN b{t - 1} ON id = dst GROUP BY a, b, src)" for t in range(1, B + 1)]
@@ -238,10 +233,23 @@ for _m in ("probability", "cost"):
     query(f"m40_arrivals_{_m}", O.base("nation", _m) + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + "\nSELECT id, CAST(t AS INTEGER) AS t, round(v, 6) AS arrivals FROM f_rows")(
         lambda spark, d, m=_m: (lambda t, n: bounds.arrivals(t, B, n).select("id", F.posexplode("hist").alias("t", "arrivals")).select("id", "t", *r6("arrivals")))(*prepared(spark, d, m))
     )
-_RHO = ",\nn AS (SELECT count(*) n FROM nodes), reach AS (SELECT id, t, sum(CASE WHEN t > 0 THEN v ELSE 0 END) OVER (PARTITION BY id ORDER BY t) AS s FROM f_rows),\n"
-_RHO += f"rho AS MATERIALIZED (SELECT id, coalesce(min(CASE WHEN t > 0 AND s >= n - 1 - 1e-9 THEN t END), {B}) AS rho FROM reach CROSS JOIN n GROUP BY id)\n"
+
+
+def rho_ctes(budget: int) -> str:
+    """CTEs that end in a table rho(id, rho), behind those of the arrivals."""
+    reach = ",\nn AS (SELECT count(*) n FROM nodes), reach AS (SELECT id, t, sum(CASE WHEN t > 0 THEN v ELSE 0 END) OVER (PARTITION BY id ORDER BY t) AS s FROM f_rows),\n"
+    return reach + f"rho AS MATERIALIZED (SELECT id, coalesce(min(CASE WHEN t > 0 AND s >= n - 1 - 1e-9 THEN t END), {budget}) AS rho FROM reach CROSS JOIN n GROUP BY id)\n"
+
+
+def slack_sql(budget: int) -> str:
+    """id, gain and ceiling of every node of the nation graph as a first seed."""
+    ceiling = f",\nceil AS (SELECT id, ({budget} - rho) * n + rho + sum(CASE WHEN t > 0 AND t < rho THEN (rho - t) * v ELSE 0 END) AS ceiling FROM f_rows JOIN rho USING (id) CROSS JOIN n GROUP BY id, rho, n),\n"
+    parts = O.base("nation", "probability") + ",\n" + O.arrival_chain(budget) + ",\n" + O.arrival_rows(budget) + rho_ctes(budget)[:-1] + ceiling
+    return parts + O.gain_chain("SELECT NULL::BIGINT id WHERE false", budget, "x") + "\nSELECT id, gain, ceiling FROM ceil JOIN x_gain ON cand = id"
+
+
 for _m in ("probability", "cost", "uniform"):
-    query(f"m41_gain_ceiling_{_m}", O.base("nation", _m) + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + _RHO + f"SELECT id, round(({B} - rho) * n + rho + sum(CASE WHEN t > 0 AND t < rho THEN (rho - t) * v ELSE 0 END), 6) AS ceiling, CAST(rho AS INTEGER) AS rho FROM f_rows JOIN rho USING (id) CROSS JOIN n GROUP BY id, rho, n")(
+    query(f"m41_gain_ceiling_{_m}", O.base("nation", _m) + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + rho_ctes(B) + f"SELECT id, round(({B} - rho) * n + rho + sum(CASE WHEN t > 0 AND t < rho THEN (rho - t) * v ELSE 0 END), 6) AS ceiling, CAST(rho AS INTEGER) AS rho FROM f_rows JOIN rho USING (id) CROSS JOIN n GROUP BY id, rho, n")(
         lambda spark, d, m=_m: (lambda t, n: bounds.gain_ceiling(t, B, n).select("id", *r6("ceiling"), "rho"))(*prepared(spark, d, m))
     )
 query("m42_cost_floor", O.base("nation", "probability") + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + f",\nh AS (SELECT unnest(range(1, {B + 1})) horizon) SELECT id, CAST(horizon AS INTEGER) AS horizon, round(horizon * ((SELECT count(*) FROM nodes) - 1) - sum(CASE WHEN t > 0 AND t < horizon THEN (horizon - t) * v ELSE 0 END), 6) AS floor FROM f_rows CROSS JOIN h GROUP BY id, horizon")(
@@ -334,7 +342,36 @@ query("b6_solo_gain", O.base("nation", "probability") + ",\n" + O.gain_chain("SE
 
 # Measures
 query("a1_average_gain", O.base("nation", "probability") + ",\n" + O.cost_chain(S, B) + f"\nSELECT count(*) AS n, round(sum({B} - v) / count(*), 6) AS gain_avg FROM c{B}")(lambda spark, d: (lambda t, n: measures.average_gain(t, S, B, n).select("n", *r6("gain_avg")))(*prepared(spark, d)))
-query("a9_ceiling_slack", O.base("nation", "probability") + ",\n" + O.arrival_chain(B) + ",\n" + O.arrival_rows(B) + _RHO[:-1] + f",\nceil AS (SELECT id, ({B} - rho) * n + rho + sum(CASE WHEN t > 0 AND t < rho THEN (rho - t) * v ELSE 0 END) AS ceiling FROM f_rows JOIN rho USING (id) CROSS JOIN n GROUP BY id, rho, n),\n" + O.gain_chain("SELECT NULL::BIGINT id WHERE false", B, "x") + "\nSELECT id, round(gain, 6) gain, round(ceiling, 6) ceiling, round(ceiling / gain, 6) ratio FROM ceil JOIN x_gain ON cand = id")(
+
+
+def _evaluated(cands: str, margins: str) -> str:
+    """id and margin of the candidates that a scan by ceilings asks: those whose ceiling reaches the best margin before them."""
+    before = "max(m.margin) OVER (ORDER BY round(ceiling, 9) DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)"
+    return f"SELECT id, margin FROM (SELECT id, ceiling, m.margin, {before} AS best FROM {cands} JOIN ({margins}) m USING (id)) WHERE best IS NULL OR ceiling + {1e-9 * 25 * B} >= best"
+
+
+def evaluations_sql() -> str:
+    """rank, id and evaluations of two rounds of lazy selection that start from the ceilings; margins of the first round are ceilings of the second."""
+    first, second = "SELECT id FROM pick1", "SELECT cand AS id, x2_gain.gain - pick1.gain AS margin FROM x2_gain CROSS JOIN pick1"
+    parts = [
+        f"WITH top AS MATERIALIZED ({slack_sql(B)})",
+        O.base("nation", "probability")[5:],
+        "pick1 AS MATERIALIZED (SELECT id, gain FROM top ORDER BY round(gain, 9) DESC, id LIMIT 1)",
+        "asked1 AS MATERIALIZED (" + _evaluated("top", "SELECT id, gain AS margin FROM top") + ")",
+        "lower AS MATERIALIZED (SELECT id, least(ceiling, coalesce(margin, ceiling)) AS ceiling FROM top LEFT JOIN asked1 USING (id) WHERE id NOT IN (SELECT id FROM pick1))",
+        O.gain_chain(first, B, "x2"),
+        "asked2 AS MATERIALIZED (" + _evaluated("lower", second) + ")",
+        "pick2 AS (SELECT cand AS id FROM x2_gain ORDER BY round(gain, 9) DESC, cand LIMIT 1)",
+    ]
+    return ",\n".join(parts) + "\n" + " UNION ALL ".join(f"SELECT CAST({r} AS INTEGER) AS rank, CAST(id AS BIGINT) AS id, (SELECT count(*) FROM asked{r}) AS evaluations FROM pick{r}" for r in (1, 2))
+
+
+@query("g5_prune_evaluations", evaluations_sql())
+def _(spark, d):
+    return greedy.bounded_greedy(nation(spark, d), 2, B, batch=1).select("rank", "id", "evaluations")
+
+
+query("a9_ceiling_slack", f"SELECT id, round(gain, 6) gain, round(ceiling, 6) ceiling, round(ceiling / gain, 6) ratio FROM ({slack_sql(B)})")(
     lambda spark, d: measures.ceiling_slack(nation(spark, d), B).select("id", *r6("gain", "ceiling", "ratio"))
 )
 _GREEDY_TWO, _BEST_TWO = O.greedy("nation", "probability", 2, B), _PAIR_GAIN

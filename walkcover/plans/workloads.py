@@ -15,7 +15,7 @@ from ..operators.hitting import cost_vector, _is_lagged
 from ..operators.models import transitions
 from ..session import cut
 from . import oracle as O
-from .queries import B, nation, r6, sampled_ctes
+from .queries import B, nation, r6, sampled_ctes, slack_sql, walk_ctes
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -173,7 +173,10 @@ def _(spark, d):
     return measures.fit_linear(points, "delta", "arcs").crossJoin(m).select(F.round(F.col("slope") / F.col("m"), 6).alias("slope_per_arc"), F.round("r2", 6).alias("r2"))
 
 
-@query("a4_footprint")
+_VISITS = "(SELECT count(*) FROM (SELECT DISTINCT node, start, walk FROM walks))"
+
+
+@query("a4_footprint", O.base("nation", "probability") + ",\n" + O.cost_chain([3, 8], B) + ",\n" + walk_ctes(B, SAMPLED) + f"\nSELECT 'transitions' AS frame, count(*) AS rows FROM trans UNION ALL SELECT 'cost_vector', count(*) FROM c{B} UNION ALL SELECT 'visits', {_VISITS}")
 def _(spark, d):
     """Rows that each method materialises on the nation graph: transitions, a cost vector, and the sampler's visits."""
     g = graph_of(spark, d, "nation", "probability")
@@ -182,13 +185,13 @@ def _(spark, d):
     return spark.createDataFrame([(k, int(measures.footprint(v)["rows"])) for k, v in frames.items()], "frame string, rows bigint")
 
 
-@query("w08_ceiling_tightness")
+@query("w08_ceiling_tightness", " UNION ALL ".join(f"SELECT CAST({b} AS INTEGER) AS b, round(avg(ceiling / gain), 6) AS mean_ratio, round(max(ceiling / gain), 6) AS max_ratio FROM ({slack_sql(b)})" for b in BS))
 def _(spark, d):
     """How far ceilings lie above gains, by budget; the slack grows with it."""
     g = graph_of(spark, d, "nation", "probability")
     trans = cut(transitions(g))
     parts = []
-    for b in (2, 4, 6):
+    for b in BS:
         gain = greedy.gains_with(trans, g.nodes, [], g.nodes, b, False).withColumnRenamed("cand", "id")
         parts.append(gain.join(bounds.gain_ceiling(trans, b, g.nodes, lagged=False), "id").agg(F.lit(b).alias("b"), F.round(F.avg(F.col("ceiling") / F.col("gain")), 6).alias("mean_ratio"), F.round(F.max(F.col("ceiling") / F.col("gain")), 6).alias("max_ratio")))
     return reduce(DataFrame.union, parts)
@@ -209,7 +212,22 @@ def _(spark, d):
     return reduce(DataFrame.union, parts)
 
 
-@query("w11_denser_graphs")
+def _denser_sql(share: float) -> str:
+    """The user graph with the absent arcs of the least draws added, and the mean cost of two seeds on it."""
+    own = O.GRAPHS["user"].replace("arcs AS", "own AS").replace("FROM arcs", "FROM own")
+    room = f"SELECT CAST(floor({share} * least((SELECT count(*) FROM own), (SELECT count(*) FROM absent))) AS BIGINT)"
+    parts = [
+        own,
+        "absent AS MATERIALIZED (SELECT x.id src, y.id dst FROM nodes x CROSS JOIN nodes y WHERE x.id <> y.id AND NOT EXISTS (SELECT 1 FROM own WHERE src = x.id AND dst = y.id))",
+        f"pick AS (SELECT src, dst, {unit_draw_sql('src', 'dst')} AS u FROM absent ORDER BY u, src, dst LIMIT ({room}))",
+        "arcs AS MATERIALIZED (SELECT src, dst, weight FROM own UNION ALL SELECT src, dst, 1 + floor(u * 10) FROM pick)",
+        O.trans("probability"),
+        O.cost_chain([1, 2], B),
+    ]
+    return "WITH " + ",\n".join(parts) + f"\nSELECT (SELECT count(*) FROM arcs) AS arcs, round(avg(v), 6) AS mean_cost FROM c{B}"
+
+
+@query("w11_denser_graphs", " UNION ALL ".join(f"SELECT * FROM ({_denser_sql(x)})" for x in (0.25, 1.0)))
 def _(spark, d):
     """Cost vectors as a quarter and as many absent arcs as there are arcs are added; arcs counted afterwards, and the mean cost of two fixed seeds."""
     g = graphs.g_user(spark, d)
@@ -223,13 +241,18 @@ def _(spark, d):
     return reduce(DataFrame.union, parts)
 
 
-@query("w16_state_rows")
+def _state_sql(budget: int) -> str:
+    parts = O.base("nation", "uniform") + ",\n" + O.cost_chain([1, 2], budget) + ",\n" + walk_ctes(budget, SAMPLED)
+    return parts + f"\nSELECT CAST({budget} AS INTEGER) AS b, (SELECT count(*) FROM c{budget}) + (SELECT count(*) FROM nodes) AS vector_rows, {_VISITS} AS sampler_rows"
+
+
+@query("w16_state_rows", " UNION ALL ".join(f"SELECT * FROM ({_state_sql(b)})" for b in BS))
 def _(spark, d):
     """Rows of state that methods hold at once: two node vectors against the sampler's visits."""
     g = graph_of(spark, d, "nation", "uniform")
     n = g.nodes.count()
     trans = cut(transitions(g, "uniform"))
-    rows = [(b, measures.footprint(cost_vector(trans, [1, 2], b, g.nodes, lagged=False))["rows"] + n, sampling.visit_index(sampling.simulate_walks(trans, g.nodes, SAMPLED, b)).count()) for b in (2, 4, 6)]
+    rows = [(b, measures.footprint(cost_vector(trans, [1, 2], b, g.nodes, lagged=False))["rows"] + n, sampling.visit_index(sampling.simulate_walks(trans, g.nodes, SAMPLED, b)).count()) for b in BS]
     return spark.createDataFrame([(b, int(v), int(s)) for b, v, s in rows], "b int, vector_rows bigint, sampler_rows bigint")
 
 

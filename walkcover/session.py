@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -25,6 +27,24 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+_SHIPPED: set[str] = set()
+
+
+def ship(spark: SparkSession) -> None:
+    """Sends this package to the Python workers, once for each application; a local session's need it too if it was started in another folder."""
+    sc = spark.sparkContext
+    if sc.applicationId in _SHIPPED:
+        return
+    top = os.path.dirname(os.path.abspath(__file__))
+    out = os.path.join(tempfile.mkdtemp(), "walkcover_src.zip")
+    with zipfile.ZipFile(out, "w") as z:
+        for d, _, names in os.walk(top):
+            for path in (os.path.join(d, n) for n in names if n.endswith(".py")):
+                z.write(path, os.path.join("walkcover", os.path.relpath(path, top)))
+    sc.addPyFile(out)
+    _SHIPPED.add(sc.applicationId)
+
+
 def rows(spark: SparkSession, data: list[tuple], schema) -> DataFrame:
     """A frame of values that the driver holds, such as at most k seeds."""
     return spark.createDataFrame(data, schema)

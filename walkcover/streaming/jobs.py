@@ -15,7 +15,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..operators.graphs import Graph
 from ..operators.greedy import bounded_greedy
 from ..schema import TABLES
-from ..session import cut
+from ..session import cut, ship
 from ..sources.tables import table
 
 DELAY = "10 minutes"
@@ -109,6 +109,7 @@ def hand_offs(events: DataFrame) -> DataFrame:
 
     The last user of each hour is state that outlives the batch. No key holds more than an hour; ``joined`` adds the changes between hours.
     """
+    ship(events.sparkSession)
     own = events.withColumn("hour", F.date_trunc("hour", "ts").cast("string")).select("hour", "ts", "event_id", "user_id")
     return own.groupBy("hour").applyInPandasWithState(_follow, HANDED, "first bigint, last bigint, turn bigint", "append", GroupStateTimeout.NoTimeout)
 

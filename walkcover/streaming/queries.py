@@ -10,6 +10,7 @@ from ..functions.draws import unit_draw_sql
 from ..operators import bounds, sampling
 from ..plans import oracle as O
 from ..plans.queries import B, R, _walks_sql, nation, prepared, r6
+from ..session import ship
 from ..sources.connector import AdjacencyText
 from ..sources.tables import table
 from . import jobs
@@ -90,7 +91,7 @@ query("udaf_saved", "SELECT l_returnflag, CAST(sum(8 - least(l_linenumber, 8)) A
 
 @query("udtf_unit_steps", O.base("nation", "cost") + "\nSELECT sum(step)::BIGINT AS arcs, sum(step - 1)::BIGINT AS inner_nodes FROM trans")
 def _(spark, d):
-    spark.udtf.register("walkcover_unit_steps", udfs.UnitSteps)
+    udfs.register_tables(spark)
     arcs = nation(spark, d, "cost").arcs.select((F.col("src") * 100 + F.col("dst")).alias("arc"), "src", "dst", "cost")
     out = spark.sql("SELECT u.src, u.dst FROM {arcs} a, LATERAL walkcover_unit_steps(a.arc, a.src, a.dst, CAST(a.cost AS BIGINT)) u", arcs=arcs)
     return out.agg(F.count("*").alias("arcs"), F.count_if(F.col("dst") < 0).alias("inner_nodes"))
@@ -104,7 +105,7 @@ query("udf_arrow_spent", "SELECT l_orderkey, l_linenumber, CAST(least(l_linenumb
 @query("udtf_walk", _walks_sql(B) + "\nSELECT start, CAST(walk AS INTEGER) AS walk, node FROM w1")
 def _(spark, d):
     """The first hop of every walk, from adjacency rows."""
-    spark.udtf.register("walkcover_hop", udfs.WalkHop)
+    udfs.register_tables(spark)
     cuts = sampling.intervals(prepared(spark, d)[0]).groupBy("src").agg(F.array_sort(F.collect_list(F.struct("dst", "hi"))).alias("nbrs"))
     adj = cuts.select("src", F.col("nbrs.dst").alias("ends"), F.col("nbrs.hi").alias("his"))
     return spark.sql(f"SELECT a.src AS start, h.walk, h.dst AS node FROM {{adj}} a, LATERAL walkcover_hop(a.src, {R}, 1, a.ends, a.his, 42) h", adj=adj)
@@ -113,7 +114,7 @@ def _(spark, d):
 @query("udtf_seeds", O.greedy("nation", "probability", 2, B))
 def _(spark, d):
     """Seeds of a small graph, given as a TABLE argument."""
-    spark.udtf.register("walkcover_seeds", udfs.SeedsOf)
+    udfs.register_tables(spark)
     own = nation(spark, d).arcs.select("src", "dst", "weight")
     return spark.sql(f"SELECT rank, id, round(margin, 6) AS margin, round(gain, 6) AS gain FROM walkcover_seeds(TABLE(SELECT * FROM {{arcs}}) WITH SINGLE PARTITION, 2, {B})", arcs=own)
 
@@ -135,5 +136,6 @@ for _name, _arrow in (("udf_greedy_per_group", False), ("udf_greedy_per_group_ar
 
 @query("src_adjacency_text", "SELECT 1::BIGINT AS src, 2::BIGINT AS dst, 2.5::DOUBLE AS weight UNION ALL SELECT 1, 3, 1.0 UNION ALL SELECT 2, 3, 4.0")
 def _(spark, d):
+    ship(spark)
     spark.dataSource.register(AdjacencyText)
     return spark.read.format("walkcover_adjacency").option("lines", "1: 2=2.5 3\n2: 3=4").option("parts", "2").load()
