@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
-import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_SHIPPED: set[str] = set()
+from ..session import ship as ship
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,24 +15,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def ship(spark: SparkSession) -> None:
-    """Sends this package to the executors of a cluster, once for each application."""
-    sc = spark.sparkContext
-    if sc.master.startswith("local[") or sc.master == "local" or sc.applicationId in _SHIPPED:
-        return
-    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    home = tempfile.mkdtemp()
-    out = os.path.join(home, "walkcover_src.zip")
-    with zipfile.ZipFile(out, "w") as z:
-        for d, _, names in os.walk(top):
-            for n in names:
-                if n.endswith(".py"):
-                    p = os.path.join(d, n)
-                    z.write(p, os.path.join("walkcover", os.path.relpath(p, top)))
-    sc.addPyFile(out)
-    _SHIPPED.add(sc.applicationId)
-
-
 def shared_dir(spark: SparkSession) -> str:
     """The session's checkpoint folder; one of our own only where none is set."""
     sc = spark.sparkContext
