@@ -38,6 +38,12 @@ edges AS MATERIALIZED (SELECT i * 2 a, names.id * 2 + 1 b, CAST(1 AS DOUBLE) w F
 nodes AS MATERIALIZED (SELECT DISTINCT id FROM (SELECT a id FROM edges UNION ALL SELECT b FROM edges))"""
 GRAPHS = {"nation": f"{_NATION},\n{_MIRROR}", "supp": f"{_SUPP},\n{_MIRROR}", "part_r": f"{_PART_R},\n{_MIRROR}", "part": f"{_PART_R.replace(" WHERE l_returnflag = 'R'", '')},\n{_MIRROR}", "user": _USER, "word": _WORD, "geo": f"{_GEO},\n{_MIRROR}", "cs": f"{_CS},\n{_MIRROR}", "page": f"{_PAGE},\n{_MIRROR}", "doc": f"{_DOC},\n{_MIRROR}"}
 
+#: The nation graph of each return flag's line items.
+FLAGS = ("A", "N", "R")
+for _f in FLAGS:
+    _edges = _NATION[: _NATION.index(",\nnodes")].replace("WHERE ", f"WHERE l_returnflag = '{_f}' AND ")
+    GRAPHS[f"nation_{_f}"] = f"{_edges},\nnodes AS MATERIALIZED (SELECT DISTINCT id FROM (SELECT CAST(a AS BIGINT) id FROM edges UNION ALL SELECT b FROM edges)),\n{_MIRROR}"
+
 
 def costs_sql(lo: int, hi: int, seed: int = 42) -> str:
     return f"CAST({lo} + floor({unit_draw_sql('least(src, dst)', 'greatest(src, dst)', seed=seed)} * {hi - lo + 1}) AS INTEGER)"

@@ -130,8 +130,9 @@ def by_flag(spark, d) -> DataFrame:
     return both
 
 
+_PER_FLAG = " UNION ALL ".join(f"SELECT '{f}' AS l_returnflag, * FROM ({O.greedy(f'nation_{f}', 'probability', 2, B)})" for f in O.FLAGS)
 for _name, _arrow in (("udf_greedy_per_group", False), ("udf_greedy_per_group_arrow", True)):
-    query(_name)(lambda spark, d, arrow=_arrow: udfs.greedy_per_group(by_flag(spark, d), "l_returnflag", 2, B, arrow).select("l_returnflag", "rank", "id", *r6("margin", "gain")))
+    query(_name, _PER_FLAG)(lambda spark, d, arrow=_arrow: udfs.greedy_per_group(by_flag(spark, d), "l_returnflag", 2, B, arrow).select("l_returnflag", "rank", "id", *r6("margin", "gain")))
 
 
 @query("src_adjacency_text", "SELECT 1::BIGINT AS src, 2::BIGINT AS dst, 2.5::DOUBLE AS weight UNION ALL SELECT 1, 3, 1.0 UNION ALL SELECT 2, 3, 4.0")
