@@ -140,6 +140,17 @@ def test_neardup_matches_brute_force(spark, docs, empty):
     assert sorted(r["doc_id"] for r in kept.where("doc_id is not null").collect()) == sorted(set(want.values()))
 
 
+def test_neardup_stage_judges_rows_by_their_own_texts(spark):
+    """A doc_id that two texts share takes neither away, and copies without a doc_id are copies all the same."""
+    a, b, c = (" ".join(f"{w}{k}" for k in range(40)) for w in "abc")
+    rows = [(1, a, "x"), (2, a, "y"), (2, b, "z"), (3, c, None), (3, f"  {c} ", "row"), (None, b, "n"), (None, "d " * 9, "m"), (None, "d " * 9, "m"), (4, None, "p"), (4, "", "q"), (None, None, "r"), (None, " ", "s")]
+    d = spark.createDataFrame(rows, "doc_id bigint, text string, row_0 string").repartition(3)
+    kept = neardup.keep_one(spark, d)
+    assert kept.columns == d.columns
+    got = kept.collect()
+    assert sorted((r["doc_id"] or 0, " ".join((r["text"] or "").split())) for r in got) == sorted([(1, a), (2, b), (3, c), (0, ("d " * 9).strip()), (4, ""), (0, ""), (0, "")])
+
+
 def test_neardup_cells_lose_nothing(spark, docs, monkeypatch):
     """With chunks of two members, every group is dealt over many cells; the classes stay the same."""
     before = {(r["doc_id"], r["component_id"]) for r in neardup.classes(spark, docs).collect()}

@@ -353,10 +353,19 @@ def _classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
 
 def keep_one(spark: SparkSession, docs: DataFrame) -> DataFrame:
-    """One document of each component stays, the one with the least doc_id, once; all its columns stay."""
-    found = cut(spark, classes(spark, docs))
-    out = docs.join(found.where("not kept").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
-    twice = found.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    if twice.isEmpty():
-        return out
-    return out.join(twice, "doc_id", "left_anti").select(*docs.columns).unionByName(out.join(twice, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns))
+    """One document of each component stays, the one with the least doc_id; all its columns stay.
+
+    Rows that share a doc_id, or have none, are judged by their own texts: the table is written once with a number for each row, and the numbers are linked.
+    Of wordless rows, which are linked with nothing, one of each doc_id stays, and all without a doc_id.
+    """
+    odd = docs.groupBy("doc_id").agg(F.count("*").alias("n")).where("doc_id is null or n > 1")
+    if odd.isEmpty():
+        return docs.join(classes(spark, docs).where("not kept").select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+    row = next(name for name in (f"row_{k}" for k in range(len(docs.columns) + 1)) if name not in docs.columns)
+    rows = cut(spark, docs.withColumn(row, F.monotonically_increasing_id()))
+    found = classes(spark, rows.select(F.col(row).alias("doc_id"), "text")).select(F.col("doc_id").alias(row), "n_shingles", "component_id")
+    bare = F.col("n_shingles") == 0
+    group = [F.when(~bare, F.col("component_id")), F.when(bare, F.col("doc_id")), F.when(bare & F.col("doc_id").isNull(), F.col(row))]
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", row)
+    first = rows.select("doc_id", row).join(found, row).groupBy(*[g.alias(f"by{k}") for k, g in enumerate(group)]).agg(F.min(order).alias("least")).select(F.col(f"least.{row}").alias(row))
+    return rows.join(first, row, "left_semi").select(*docs.columns)
