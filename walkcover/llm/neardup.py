@@ -355,12 +355,14 @@ def _classes(spark: SparkSession, docs: DataFrame) -> DataFrame:
 def keep_one(spark: SparkSession, docs: DataFrame) -> DataFrame:
     """One document of each component stays, the one with the least doc_id; all its columns stay.
 
-    Rows that share a doc_id, or have none, are judged by their own texts: the table is written once with a number for each row, and the numbers are linked.
+    Rows that share a doc_id, or have none, are judged by their own texts: the table is then written once with a number for each row, and
+    the numbers are linked in a second search.
     Of wordless rows, which are linked with nothing, one of each doc_id stays, and all without a doc_id.
     """
-    odd = docs.groupBy("doc_id").agg(F.count("*").alias("n")).where("doc_id is null or n > 1")
+    found = cut(spark, classes(spark, docs))
+    odd = found.groupBy("doc_id").agg(F.count("*").alias("n")).where("doc_id is null or n > 1")
     if odd.isEmpty():
-        return docs.join(classes(spark, docs).where("not kept").select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+        return docs.join(found.where("not kept").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
     row = next(name for name in (f"row_{k}" for k in range(len(docs.columns) + 1)) if name not in docs.columns)
     rows = cut(spark, docs.withColumn(row, F.monotonically_increasing_id()))
     found = classes(spark, rows.select(F.col(row).alias("doc_id"), "text")).select(F.col("doc_id").alias(row), "n_shingles", "component_id")
