@@ -261,6 +261,27 @@ def test_quality_ratio_by_brute_force(spark):
     assert all(got[i]["kept"] == (i % 3 > 0) for i in range(60) if not got[i]["base_failed"])
 
 
+def test_quality_counts_every_label(spark):
+    """21,000 labelled documents, more than any bounded sample of them held."""
+    rng = random.Random(16)
+    kinds = [prose(rng, 30).upper(), *(prose(rng, 30) for _ in range(6))]
+    n, kept = 21_000, [i % 10 if i % 10 < 7 else 1 for i in range(21_000)]
+    d = spark.createDataFrame([(i, kinds[k]) for i, k in enumerate(kept)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(i, int(k > 0), 0) for i, k in enumerate(kept)], "doc_id bigint, quality int, toxic int")
+    model = quality.fit(d, labels)
+    raw, trusted = np.zeros(1 << quality.CELL_BITS), np.zeros(1 << quality.CELL_BITS)
+    for k, text in enumerate(kinds):
+        cells = quality.grams(*sliced([text]))[0]
+        np.add.at(raw, cells, kept.count(k))
+        np.add.at(trusted, cells, kept.count(k) * (k > 0))
+    prior = (raw + 0.5) / (raw.sum() + 0.5 * len(raw))
+    weight = trusted.sum() / 100
+    want = np.log((trusted + weight * prior) / (trusted.sum() + weight)) - np.log(prior)
+    assert n == len(kept) and np.abs(model.table - want).max() < 1e-9
+    junk, *clean = (model.score(*sliced([t]))[0] for t in kinds)
+    assert junk < model.threshold < min(clean)
+
+
 def test_sharding_by_brute_force(spark):
     rng = random.Random(15)
     rows = [(rng.randrange(10**6), prose(rng, rng.randint(0, 80))) for _ in range(700)]
