@@ -7,7 +7,18 @@ import tempfile
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import ship as ship
+from ..session import ship as ship_package
+
+#: Rows of a batch that goes to a Python worker, at most. A batch of texts is held several times over, by the JVM and by the worker.
+BATCH_ROWS = 2048
+
+
+def ship(spark: SparkSession) -> None:
+    """Sends the package to the Python workers, and keeps the session's batches within BATCH_ROWS."""
+    ship_package(spark)
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, BATCH_ROWS)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
