@@ -49,8 +49,8 @@ def graph_of(spark: SparkSession, d: str, name: str, model: str) -> Graph:
     return Graph(g.nodes, hash_weights(g.arcs, 1, 10), g.directed) if model == "cost" and "cost" not in g.arcs.columns else g
 
 
-def seeds_by(method: str, g: Graph, k: int, budget: int, model: str) -> DataFrame:
-    """A seeds frame by method name; rankings and samples are scored exactly."""
+def seeds_by(method: str, g: Graph, k: int, budget: int, model: str, arrays: bool = False) -> DataFrame:
+    """A seeds frame by method name; rankings and samples are scored exactly. With ``arrays``, vector and bounded sweep arrays, and no joined rows are counted."""
     if method == "degree":
         return greedy.rescore(g, rankers.ids(rankers.degree_rank(g, k)), budget, model)
     if method == "pagerank":
@@ -60,7 +60,7 @@ def seeds_by(method: str, g: Graph, k: int, budget: int, model: str) -> DataFram
     if method == "sampled":
         return sampling.sampled_greedy(g, k, budget, model, walks=SAMPLED)
     fn = {"recursive": greedy.recursive_greedy, "vector": greedy.vector_greedy, "lazy": greedy.lazy_greedy, "bounded": greedy.bounded_greedy}[method]
-    return fn(g, k, budget, model, **({"batch": 32} if method in ("lazy", "bounded") else {}))
+    return fn(g, k, budget, model, **({"batch": 32} if method in ("lazy", "bounded") else {}), **({"arrays": arrays} if method != "recursive" else {}))
 
 
 def work(method: str, n: int, m: int, k: int, budget: int, evaluations: int, lagged: bool) -> tuple[int, int]:
@@ -85,7 +85,7 @@ def gain_rows(spark: SparkSession, workload: str, name: str, g: Graph, model: st
             for run in ks if each else (max(ks),):
                 meter = measures.Meter(spark) if count else None
                 with meter or nullcontext():
-                    rows = seeds_by(m, g, run, budget, model).orderBy("rank").collect()
+                    rows = seeds_by(m, g, run, budget, model, arrays=not count).orderBy("rank").collect()
                 for k in (run,) if each else ks:
                     have = rows[: min(k, len(rows))]
                     asked = sum(r["evaluations"] for r in have)
