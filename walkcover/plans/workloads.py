@@ -49,18 +49,18 @@ def graph_of(spark: SparkSession, d: str, name: str, model: str) -> Graph:
     return Graph(g.nodes, hash_weights(g.arcs, 1, 10), g.directed) if model == "cost" and "cost" not in g.arcs.columns else g
 
 
-def seeds_by(method: str, g: Graph, k: int, budget: int, model: str, arrays: bool = False) -> DataFrame:
-    """A seeds frame by method name; rankings and samples are scored exactly. With ``arrays``, vector and bounded sweep arrays, and no joined rows are counted."""
+def seeds_by(method: str, g: Graph, k: int, budget: int, model: str, own: greedy.Ready | None = None) -> DataFrame:
+    """A seeds frame by method name; rankings and samples are scored exactly. ``own`` transitions are shared by methods and swept as arrays where they are held, and no joined rows are counted."""
     if method == "degree":
-        return greedy.rescore(g, rankers.ids(rankers.degree_rank(g, k)), budget, model)
+        return greedy.rescore(g, rankers.ids(rankers.degree_rank(g, k)), budget, model, own)
     if method == "pagerank":
-        return greedy.rescore(g, rankers.ids(rankers.pagerank_rank(g, k)), budget, model)
+        return greedy.rescore(g, rankers.ids(rankers.pagerank_rank(g, k, own=own)), budget, model, own)
     if method == "random":
-        return greedy.rescore(g, rankers.ids(rankers.random_rank(g, k)), budget, model)
+        return greedy.rescore(g, rankers.ids(rankers.random_rank(g, k)), budget, model, own)
     if method == "sampled":
-        return sampling.sampled_greedy(g, k, budget, model, walks=SAMPLED)
+        return sampling.sampled_greedy(g, k, budget, model, walks=SAMPLED, own=own)
     fn = {"recursive": greedy.recursive_greedy, "vector": greedy.vector_greedy, "lazy": greedy.lazy_greedy, "bounded": greedy.bounded_greedy}[method]
-    return fn(g, k, budget, model, **({"batch": 32} if method in ("lazy", "bounded") else {}), **({"arrays": arrays} if method != "recursive" else {}))
+    return fn(g, k, budget, model, **({"batch": 32} if method in ("lazy", "bounded") else {}), **({"own": own} if method != "recursive" else {}))
 
 
 def work(method: str, n: int, m: int, k: int, budget: int, evaluations: int, lagged: bool) -> tuple[int, int]:
@@ -79,13 +79,14 @@ def gain_rows(spark: SparkSession, workload: str, name: str, g: Graph, model: st
     """
     g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
     n, size = g.nodes.count(), g.arcs.agg(F.count("*").alias("m"), F.avg("cost" if "cost" in g.arcs.columns else F.lit(1.0)).alias("delta")).first()
+    own = None if count else greedy.ready(g, max(bs), model)
     out = []
     for budget in bs:
         for m in methods:
             for run in ks if each else (max(ks),):
                 meter = measures.Meter(spark) if count else None
                 with meter or nullcontext():
-                    rows = seeds_by(m, g, run, budget, model, arrays=not count).orderBy("rank").collect()
+                    rows = seeds_by(m, g, run, budget, model, own).orderBy("rank").collect()
                 for k in (run,) if each else ks:
                     have = rows[: min(k, len(rows))]
                     asked = sum(r["evaluations"] for r in have)
