@@ -67,3 +67,10 @@ def test_draws_equal_md5(monkeypatch):
     heads, tails = ["0", "-7", "12", "99", "12345", str(-(2**63))], ["4", "17|2", "999", "1000", "8|3", str(2**63 - 1)]
     want = [[int(hashlib.md5(f"{a}|{b}|42".encode()).hexdigest()[:8], 16) for b in tails] for a in heads]
     assert digests.Tails(tails).draws(heads).tolist() == want
+
+
+def test_rounds_of_choice_read_all_walks_at_once(spark, graph, monkeypatch):
+    held = greedy.ready(graph, 3, "uniform").held
+    paths = block.walk(held, spark, 20, 3)
+    monkeypatch.setattr(type(paths), "toLocalIterator", lambda *a, **b: pytest.fail("one partition after the other"))
+    assert len(block.sampled_select(held, paths, 2, 20, 3)) == 2
