@@ -7,6 +7,7 @@ import pytest
 
 from walkcover.functions import digests
 from walkcover.operators import block, graphs, greedy, rankers, sampling
+from walkcover.plans import workloads
 
 
 @pytest.fixture(scope="module")
@@ -74,3 +75,13 @@ def test_rounds_of_choice_read_all_walks_at_once(spark, graph, monkeypatch):
     paths = block.walk(held, spark, 20, 3)
     monkeypatch.setattr(type(paths), "toLocalIterator", lambda *a, **b: pytest.fail("one partition after the other"))
     assert len(block.sampled_select(held, paths, 2, 20, 3)) == 2
+
+
+def test_budgets_share_walks_and_transitions(graph, monkeypatch):
+    """Curves over several budgets write one set of transitions and the walks of the greatest budget."""
+    written = []
+    for module in (block, greedy):
+        monkeypatch.setattr(module, "cut", lambda df, plain=module.cut: (lambda out: written.append(out.columns) or out)(plain(df)))
+    rows = workloads.gain_rows(graph.nodes.sparkSession, "b", "g", graph, "uniform", ("degree", "sampled", "vector"), (2,), (2, 3, 4), count=False).collect()
+    assert len(rows) == 9
+    assert written.count(["starts", "path"]) == 1 and sum("p" in c for c in written) == 1
