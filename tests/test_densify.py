@@ -5,6 +5,7 @@ import hashlib
 import pytest
 
 from walkcover.operators import graphs
+from walkcover.plans import workloads
 
 
 def draw(a, b):
@@ -36,3 +37,13 @@ def test_densify_holds_few_pairs(spark, monkeypatch):
     g = graphs.Graph(spark.range(1200), spark.range(1199).selectExpr("id as src", "id + 1 as dst", "1.0D as weight"), True)
     assert graphs.densify(g, 1199 + 2000).arcs.count() == 3199
     assert held and max(held) < 5000
+
+
+def test_targets_share_the_draws_of_all_pairs(spark, monkeypatch):
+    """The denser workload draws for all pairs once, on arrays, and not once for each share in a join of all nodes with all nodes."""
+    calls = []
+    monkeypatch.setattr(graphs, "_absent", lambda g, share, seed, plain=graphs._absent: calls.append(share) or plain(g, share, seed))
+    g = graphs.Graph(spark.range(1, 201), spark.range(1, 200).selectExpr("id as src", "id + 1 as dst", "1.0D as weight"), True)
+    monkeypatch.setattr(graphs, "g_user", lambda spark, d: g)
+    assert sorted(r["arcs"] for r in workloads.QUERIES["w11_denser_graphs"](spark, "").collect()) == [199 + 49, 199 + 199]
+    assert len(calls) == 1

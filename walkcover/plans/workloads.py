@@ -234,8 +234,9 @@ def _(spark, d):
     g = graphs.g_user(spark, d)
     g = Graph(cut(g.nodes), cut(g.arcs), g.directed)
     parts = []
+    drawn = graphs.drawn_for(g, 1.0)
     for share in (0.25, 1.0):
-        own = graphs.denser(g, share)
+        own = graphs.denser(g, share, drawn)
         own = Graph(own.nodes, cut(own.arcs), own.directed)
         v = cost_vector(cut(transitions(own)), [1, 2], B, own.nodes, lagged=False)
         parts.append(v.agg(F.lit(own.arcs.count()).alias("arcs"), F.round(F.avg("cost"), 6).alias("mean_cost")))
